@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from . import common
 
 #: Rows that one task orders at a time.
-BLOCK_ROWS = 20_000
+BLOCK_ROWS = 2_000
 
 
 def source_targets(sizes: DataFrame, cycle: list[float], share: float, most: float) -> DataFrame:
@@ -58,16 +58,19 @@ def mix(
     text_col: str = "text",
     source_col: str = "source",
     weight_col: str | None = None,
+    size_col: str | None = None,
     seed: str = "mix-1",
 ) -> DataFrame:
-    """(id_col, mix_source, size, source_size, target, copies), one row for each row of docs."""
+    """size_col: word counts where they are known, so that texts need not be read or moved again.
+
+    (id_col, mix_source, size, source_size, target, copies), one row for each row of docs."""
     weight = F.coalesce(F.col(weight_col), F.lit(1.0)).cast("double") if weight_col else F.lit(1.0)
     u = common.unit_interval(F.col(id_col), seed)
     rows = docs.select(
         F.col(id_col).alias("mix_id"),
         F.col(source_col).cast("string").alias("mix_source"),
-        common.word_count(F.col(text_col)).alias("size"),
-        F.when(weight > 0, -F.log(u) / weight).otherwise(F.lit(float("inf")) ).alias("mix_key"),
+        (F.col(size_col) if size_col else common.word_count(F.col(text_col))).alias("size"),
+        F.when(weight > 0, -F.log(u) / weight).otherwise(F.lit(float("inf"))).alias("mix_key"),
     )
     rows = common.materialise(rows, "mix-rows")
     sources = common.materialise(source_targets(rows, list(cycle), share, most), "mix-sources")

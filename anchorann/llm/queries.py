@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import mixing, sharding
-from .common import load
+from .common import load, word_count
 
 
 def op6_minimax_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -25,8 +25,8 @@ def quality_weights(spark: SparkSession, sf_dir: str, docs: DataFrame) -> DataFr
 
 def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
-    slim = docs.withColumn("text", F.col("text"))
-    mixed = mixing.mix(quality_weights(spark, sf_dir, slim), weight_col="mix_weight")
+    slim = docs.select("doc_id", "source", word_count(F.col("text")).alias("mix_size"))
+    mixed = mixing.mix(quality_weights(spark, sf_dir, slim), weight_col="mix_weight", size_col="mix_size")
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
