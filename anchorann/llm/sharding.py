@@ -20,6 +20,8 @@ from . import common
 
 #: Runs of the order whose sums the driver holds at once (24 bytes each).
 RUNS = 1 << 16
+#: Ranges of the order that one round of sums asks for.
+RANGES = 64
 #: Bits of the order key.
 KEY_BITS = 63
 #: Rows of a shard that one task numbers at a time.
@@ -109,28 +111,26 @@ def minimax_cuts(rows: DataFrame, shards: int, runs_at_once: int = RUNS) -> tupl
             a = early[j] if j < len(early) else len(runs) - 1
             b = late[j] if j < len(late) else len(runs) - 1
             doubtful.update(range(max(0, min(a, b) - 1), min(len(runs), max(a, b) + 2)))
-        open_runs = [i for i in doubtful if runs[i].bits > 0]
-        if not open_runs:
+        # neighbouring runs of one width are asked for together: a cut takes a few ranges at most
+        ranges: list[list[int]] = []
+        for i in sorted(i for i in doubtful if runs[i].bits > 0):
+            if ranges and ranges[-1][-1] == i - 1 and runs[i].bits == runs[i - 1].bits:
+                ranges[-1].append(i)
+            else:
+                ranges.append([i])
+        if not ranges:
             break
-        # the largest runs first, as many as the driver's share allows
-        open_runs = sorted(open_runs, key=lambda i: -runs[i].size)[: max(1, runs_at_once // 16)]
-        keys = sum(1 << runs[i].bits for i in open_runs)
+        ranges.sort(key=lambda x: -sum(runs[i].size for i in x))
+        ranges = ranges[:RANGES]
+        picked = {i for x in ranges for i in x}
+        widest = max(runs[i].bits for i in picked)
         finer = 0
-        while keys >> finer > runs_at_once // 2:
+        while finer < widest - 1 and sum(1 << max(0, runs[i].bits - finer) for i in picked) > max(runs_at_once, 4 * len(picked)):
             finer += 1
-        finer = min(finer, max(runs[i].bits for i in open_runs) - 1)
-        asked: list[list[int]] = []
-        for i in sorted(open_runs):
-            first, end = runs[i].first, runs[i].first + (1 << runs[i].bits)
-            if asked and asked[-1][1] == first:
-                asked[-1][1] = end
-            else:
-                asked.append([first, end])
-        found = sums(rows, [tuple(x) for x in asked], finer)
-        picked = set(open_runs)
+        asked = [(runs[x[0]].first, runs[x[-1]].first + (1 << runs[x[-1]].bits)) for x in ranges if runs[x[0]].bits > finer]
+        found = sums(rows, asked, finer)
         runs = [r for i, r in enumerate(runs) if i not in picked or r.bits <= finer]
-        have = {r.first for r in runs}
-        runs += [Run(k << finer, finer, s) for k, s in found.items() if k << finer not in have]
+        runs += [Run(k << finer, finer, s) for k, s in found.items()]
         runs.sort(key=lambda r: r.first)
     capacity = least(runs, shards, True, low, max(high, low))
     return [runs[i].first for i in fill(runs, capacity, shards, True) or []], capacity
