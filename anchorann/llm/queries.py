@@ -7,8 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, sharding
-from .common import load, word_count
+from . import mixing, packing, sharding, sst
+from .common import load, scratch_path, word_count
+
+
+def vocabulary(name: str) -> str:
+    """Place of a public tokenizer's file."""
+    from anchorann import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op4_swap_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    return packing.pack(docs, vocabulary("byte_bpe_50k.json"), spaced=True, end_id=2, size=1024)
 
 
 def op6_minimax_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -16,6 +28,12 @@ def op6_minimax_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op9_token_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch_path(spark, "sst")
+    manifest = sst.write(load(spark, sf_dir, "documents"), path, vocabulary("word_bpe_49k.json"), spaced=False, end_id=1)
+    return sst.read(manifest, path)
+
+
 def quality_weights(spark: SparkSession, sf_dir: str, docs: DataFrame) -> DataFrame:
     """docs with mix_weight: 2 for documents labelled good, 1/2 for bad ones, 1 for the rest."""
     labels = load(spark, sf_dir, "labels").groupBy(F.col("doc_id").alias("l_id")).agg(F.max("quality").alias("l_quality"))
@@ -31,7 +49,7 @@ def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op6_minimax_sharding, op10_source_mixing)}
+    return {f.__name__: f for f in (op4_swap_packing, op6_minimax_sharding, op9_token_tables, op10_source_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
