@@ -4,13 +4,41 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, packing, sharding, sst
+from . import embedding_dedup, language_id, minhash_dedup, mixing, packing, quality, sharding, sst
 from .common import load, scratch_path, word_count
 
 
+#: Posterior probability of good quality from which a document is kept.
+KEEP_QUALITY = 0.2
+
+
+def op2_hamming_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash_dedup.near_duplicates(load(spark, sf_dir, "documents"), words=2, percent=80)
+
+
+def op3_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(load(spark, sf_dir, "embeddings"), cosine=0.98)
+
+
+def held_out() -> Column:
+    """The fifth of ids that classifiers don't learn from."""
+    return F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+
+
+def op5_rank_order_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    profiles = language_id.learn(docs.where(~held_out()), "doc_id", "text", "lang")
+    return language_id.predict(docs, profiles).select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
+
+
+def op7_site_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = quality.classify(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"), train_on=~held_out())
+    return out.withColumn("held_out", held_out()).withColumn("keep", F.col("posterior") >= KEEP_QUALITY)
+
+
 def vocabulary(name: str) -> str:
     """Place of a public tokenizer's file."""
     from anchorann import _tokenizer_assets
@@ -49,7 +77,7 @@ def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_swap_packing, op6_minimax_sharding, op9_token_tables, op10_source_mixing)}
+    return {f.__name__: f for f in (op2_hamming_dedup, op3_embedding_dedup, op4_swap_packing, op5_rank_order_language, op6_minimax_sharding, op7_site_quality, op9_token_tables, op10_source_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
