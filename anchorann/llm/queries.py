@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import embedding_dedup, language_id, minhash_dedup, mixing, packing, quality, sharding, sst
+from . import ann_additive, embedding_dedup, language_id, license_scan, minhash_dedup, mixing, packing, quality, sharding, sst
 from .common import load, scratch_path, word_count
 
 
@@ -15,6 +15,10 @@ from .common import load, scratch_path, word_count
 KEEP_QUALITY = 0.2
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan(load(spark, sf_dir, "documents"))
+
+
 def op2_hamming_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash_dedup.near_duplicates(load(spark, sf_dir, "documents"), words=2, percent=80)
 
@@ -56,6 +60,11 @@ def op6_minimax_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op8_additive_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = load(spark, sf_dir, "embeddings")
+    return ann_additive.search(rows, rows.where(F.col("vec_id") % 20 == 0), k=20)
+
+
 def op9_token_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch_path(spark, "sst")
     manifest = sst.write(load(spark, sf_dir, "documents"), path, vocabulary("word_bpe_49k.json"), spaced=False, end_id=1)
@@ -77,7 +86,7 @@ def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_hamming_dedup, op3_embedding_dedup, op4_swap_packing, op5_rank_order_language, op6_minimax_sharding, op7_site_quality, op9_token_tables, op10_source_mixing)}
+    return {f.__name__: f for f in (op1_license_scan, op2_hamming_dedup, op3_embedding_dedup, op4_swap_packing, op5_rank_order_language, op6_minimax_sharding, op7_site_quality, op8_additive_search, op9_token_tables, op10_source_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
