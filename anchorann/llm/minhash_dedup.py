@@ -8,9 +8,10 @@
    candidates, which takes in all pairs under the distance. A pair at the similarity asked for shares
    no entry with a probability of about 1e-6 (miss_rate()).
 3. Links. Every class is compared, on the full sets, with the smallest class in its entries that it shares
-   most entries with; components of these links are contracted. Then every entry that still holds more
-   than one component is compared in full, components against each other, in blocks of BLOCK classes.
-   Groups of near copies are one component by then, so their pairs are never listed.
+   most entries with; components of these links are contracted. Entries that still hold more than one
+   component say which classes have candidates elsewhere. Classes stay in blocks of about BLOCK that are
+   much alike; a class with candidates in a block visits it and is compared with all of it, on the full
+   sets. Neither step lists the pairs of a group of near copies, linked or just below the threshold.
 
 Texts: null, empty or without words have no shingles and link with nothing; shorter texts than a shingle
 are one shingle. Repeated rows and equal texts are one class. Empty tables give empty results.
@@ -111,10 +112,10 @@ def shingle_sets(texts: list[str | None], words: int) -> Iterator:
             if b - a >= words:
                 yield np.unique(run[a : b - words + 1])
             elif b > a:
-                whole = hashes[a]
+                whole = hashes[a : a + 1]
                 for k in range(1, b - a):
-                    whole = mixed(whole * step + hashes[a + k : a + k + 1])[0]
-                yield mixed(np.asarray([whole ^ np.uint64(b - a)]))
+                    whole = mixed(whole * step + hashes[a + k : a + k + 1])
+                yield mixed(whole ^ np.uint64(b - a))
             else:
                 yield np.zeros(0, np.uint64)
         at = end
@@ -232,35 +233,93 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Dat
     return both.mapInArrow(one, "a long, b long")
 
 
-def rest_pairs(entered: DataFrame, classes: DataFrame, found: DataFrame, percent: int) -> DataFrame:
-    """Candidate pairs within entries, between different components; in blocks, sizes and signatures checked."""
-    now = entered.join(found.select(F.col("node").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
-    per = now.groupBy("entry").agg(F.min("component").alias("c1"), F.max("component").alias("c2"), F.count("*").alias("members"))
-    mixed_entries = per.where("c1 <> c2").select("entry", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-    rows = now.join(mixed_entries, "entry").join(classes.select("id", "codes"), "id")
+def place_classes(classes: DataFrame, found: DataFrame, star: DataFrame) -> DataFrame:
+    """(id, n, codes, component, home, slot): a class's component so far, and the block in which it stays.
+
+    Home is the component of the hub that the class was compared with, so that classes which are much
+    alike but not linked share one; a home is dealt out into slots of about BLOCK classes."""
+    of = found.select(F.col("node").alias("id"), "component")
+    now = classes.join(of, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    hub = star.join(found.select(F.col("node").alias("b"), F.col("component").alias("hub")), "b", "left").select(F.col("a").alias("id"), F.coalesce("hub", "b").alias("hub"))
+    now = now.join(hub, "id", "left").withColumn("home", F.coalesce("hub", "component")).drop("hub")
+    sizes = now.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("slots"))
+    return now.join(sizes, "home").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), F.col("slots")).alias("slot"))
+
+
+def visits(entered: DataFrame, placed: DataFrame, percent: int) -> DataFrame:
+    """(id, home, slot): classes that have a candidate of another component in that block.
+
+    Within entries, by sizes and signatures; a pair is looked at in its first common entry only."""
+    rows = entered.select("entry", "id").join(placed, "id")
+    per = rows.groupBy("entry").agg(F.min("component").alias("c1"), F.max("component").alias("c2"), F.count("*").alias("members"))
+    open_entries = per.where("c1 <> c2").select("entry", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
+    rows = rows.join(open_entries, "entry")
     # every pair of blocks of an entry is a task's share; an entry that fits a block is one share
     rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = rows.select("entry", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "own", "id", "n", "component", "codes")
+    rows = rows.select("entry", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "own", "id", "n", "component", "home", "slot", "codes")
 
     def compare(frame):
         import numpy as np
         import pandas as pd
 
         codes = np.frombuffer(b"".join(frame["codes"]), "<u2").reshape(len(frame), CODES)
-        ids, n, comp, own = (frame[c].to_numpy() for c in ("id", "n", "component", "own"))
+        ids, n, comp, own, home, slot = (frame[c].to_numpy() for c in ("id", "n", "component", "own", "home", "slot"))
         p, q = frame["p"].iat[0], frame["q"].iat[0]
+        tag = int(frame["entry"].iat[0]) >> (16 * (CODES // CHUNKS - chunk_errors()))
+        chunk, first_choice = tag // 64, tag % 64 == (1 << (CODES // CHUNKS - chunk_errors())) - 1
         left, right = np.flatnonzero(own == p), np.flatnonzero(own == q)
-        out = []
+        out = set()
         for i in left:
-            far = (codes[right] != codes[i]).sum(1)
-            near = (comp[right] != comp[i]) & (far <= RADIUS + 3) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))
+            wrong = (codes[right] != codes[i]).reshape(len(right), CHUNKS, -1).sum(2)
+            near = (comp[right] != comp[i]) & (wrong.sum(1) <= RADIUS + 3) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))
+            near &= ((wrong <= chunk_errors()).argmax(1) == chunk) & (first_choice | (wrong[:, chunk] == chunk_errors()))
             if p == q:
                 near &= ids[right] > ids[i]
-            out += [(min(ids[i], ids[j]), max(ids[i], ids[j])) for j in right[near]]
+            for j in right[near]:
+                # the one of the smaller home number travels no farther than the other would
+                a, b = (i, j) if (home[i], slot[i], ids[i]) >= (home[j], slot[j], ids[j]) else (j, i)
+                out.add((ids[a], home[b], slot[b]))
+        return pd.DataFrame(list(out), columns=["id", "home", "slot"], dtype="int64")
+
+    return rows.groupBy("entry", "p", "q").applyInPandas(compare, "id long, home long, slot long").distinct()
+
+
+def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+    """Links (a, b) of visitors to classes of the block, on the full sets; one for each component linked to."""
+    runs = visiting.groupBy("home", "slot").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("runs"))
+    come = visiting.join(runs, ["home", "slot"]).withColumn("run", F.pmod(F.xxhash64("id"), F.col("runs")).cast("int"))
+    come = come.join(placed.select("id", "component"), "id").select("home", "slot", "run", "id", "component", F.lit(True).alias("comes"))
+    stay = placed.select("id", "component", "home", "slot").join(runs, ["home", "slot"])
+    stay = stay.withColumn("run", F.explode(F.sequence(F.lit(0), F.col("runs") - 1))).select("home", "slot", "run", "id", "component", F.lit(False).alias("comes"))
+    rows = come.unionByName(stay).join(texts, "id")
+
+    def compare(frame):
+        import numpy as np
+        import pandas as pd
+
+        stay, come = frame[~frame["comes"]], frame[frame["comes"]]
+        out: list[tuple[int, int]] = []
+        if len(stay) and len(come):
+            sets = list(shingle_sets(stay["t"].tolist(), words))
+            sizes = np.array([len(x) for x in sets])
+            known, at = np.unique(np.concatenate(sets), return_inverse=True)
+            starts = np.cumsum(sizes) - sizes
+            ids, comp = stay["id"].to_numpy(), stay["component"].to_numpy()
+            mark = np.zeros(len(known) + 1, np.int64)
+            for i, c, own in zip(come["id"].tolist(), come["component"].tolist(), shingle_sets(come["t"].tolist(), words), strict=True):
+                where = np.searchsorted(known, own)
+                where = np.where(known[np.minimum(where, len(known) - 1)] == own, where, len(known))
+                mark[where] = 1
+                mark[-1] = 0
+                common = np.add.reduceat(mark[at], starts)
+                mark[where] = 0
+                linked = np.flatnonzero((100 * common >= percent * (sizes + len(own) - common)) & (comp != c) & (ids != i))
+                for j in linked[np.unique(comp[linked], return_index=True)[1]]:
+                    out.append((i, ids[j]))
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
-    return rows.groupBy("entry", "p", "q").applyInPandas(compare, "a long, b long").distinct()
+    return rows.groupBy("home", "slot", "run").applyInPandas(compare, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -279,8 +338,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     links = materialise(confirm(wanted, texts, words, percent), "star-links")
     found = materialise(components(links), "star-components")
 
-    pairs = materialise(rest_pairs(entered, classes, found, percent), "rest")
-    more = materialise(confirm(pairs, texts, words, percent), "rest-links")
+    placed = materialise(place_classes(classes, found, wanted), "placed")
+    visiting = materialise(visits(entered, placed, percent), "visits")
+    more = materialise(rest_links(visiting, placed, texts, words, percent), "rest-links")
     if not more.isEmpty():
         found = components(links.unionByName(more))
     of_class = classes.join(found.select(F.col("node").alias("id"), "component"), "id", "left").select("set_1", "set_2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("c"))
