@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from .plans import core
+
 
 def queries() -> dict:
-    return {}
+    return dict(core.QUERIES)
 
 
-def oracle_sql() -> dict:
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return dict(core.TWINS)
