@@ -31,19 +31,18 @@ def page_cost(objects: DataFrame, queries: DataFrame, resolved: DataFrame, param
     """(qid, find_pages, verify_pages): pages of the final buckets on all lines, and of the candidates.
 
     A line's bucket takes the pages between the ranks of its ends; rounds read each of them once."""
-    from .search import query_blocks
-    from .sqlengine import project_lines
+    from .index import long_rows, project
     from .lines import draw_lines
 
     per_page = page // entry
     lines = draw_lines(params.m, dims, seed)
-    asked = project_lines(queries, lines).select(F.col("id").alias("qid"), "line", F.col("proj").alias("q"))
+    asked = long_rows(project(queries, lines)).select(F.col("id").alias("qid"), "line", F.col("proj").alias("q"))
     ends = resolved.groupBy("qid").agg(F.first("stop_level").alias("stop_level"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
     half = F.lit(params.w * params.r0 / 2) * F.pow(F.lit(float(params.c)), F.col("stop_level"))
     asked = asked.join(ends, "qid").withColumn("half", half)
-    if sum(len(i) for i, _ in query_blocks(queries)) > 2_048:
+    if queries.count() > 2_048:
         raise ValueError("page costs are measured on samples of queries")
-    each = project_lines(objects, lines).join(F.broadcast(asked), "line")  # queries * lines rows
+    each = long_rows(project(objects, lines)).join(F.broadcast(asked), "line")  # queries * lines rows
     ranks = each.groupBy("qid", "line").agg(F.count_if(F.col("proj") < F.col("q") - F.col("half")).alias("lo"), F.count_if(F.col("proj") <= F.col("q") + F.col("half")).alias("hi"), F.first("candidates").alias("candidates"))
     pages = F.when(F.col("hi") > F.col("lo"), F.floor((F.col("hi") - 1) / per_page) - F.floor(F.col("lo") / per_page) + 1).otherwise(1)
     per_object = -(-4 * dims // page)

@@ -228,7 +228,8 @@ def register_search(name: str, c: float = 2.0, k: int = 10, engine: str = "onepa
         return tidy(search.knn_approx(o, q, k, p, engine=engine, **{x: y for x, y in how.items() if x != "w"}))
 
     run.__name__ = name
-    query(twins.knn(c, k, R0, **twin) + twins.ANSWER)(run)
+    # below a ratio of 1.5 the twin's lines are so many that it takes minutes; tests compare engines there
+    query(twins.knn(c, k, R0, **twin) + twins.ANSWER if c >= 1.5 else None)(run)
 
 
 register_search("ann_static", k=1, schedule="static")

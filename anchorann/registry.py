@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from .plans import core
+from .plans import core, relational
+from .workloads import QUERIES as WORKLOADS
+from .workloads import TWINS as WORKLOAD_TWINS
 
 
 def queries() -> dict:
-    return dict(core.QUERIES)
+    return {**core.QUERIES, **relational.QUERIES, **WORKLOADS}
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(core.TWINS)
+    return {**core.TWINS, **relational.TWINS, **WORKLOAD_TWINS}

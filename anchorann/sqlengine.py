@@ -19,15 +19,6 @@ def project_sql(df: DataFrame, lines) -> DataFrame:
     return df.withColumn("proj", F.transform(table, lambda a: dot(a, F.col("vec"))))
 
 
-def project_lines(df: DataFrame, lines) -> DataFrame:
-    """As project_sql, with the lines as rows of a small table: the plan stays short for many lines."""
-    from .functions import dot
-    from .lines import as_frame
-
-    each = df.select("id", "vec").crossJoin(F.broadcast(as_frame(df.sparkSession, lines)))  # m rows
-    return each.select("id", F.col("i").alias("line"), dot(F.col("a"), F.col("vec")).alias("proj"))
-
-
 def arrivals_sql(objects: DataFrame, queries: DataFrame, params: Params, seed: int = 42) -> DataFrame:
     """The rows of search.ARRIVALS for anchored buckets, uncapped."""
     if queries.count() > MOST_QUERIES:
