@@ -56,6 +56,8 @@ def gap(kind: str, c: float, w: float) -> float:
 
 def auto_width_anchored(c: float) -> float:
     """The width with the largest gap, in closed form."""
+    if c <= 1:
+        raise ValueError("the ratio c must be above 1")
     return math.sqrt(8 * c * c * math.log(c) / (c * c - 1))
 
 
