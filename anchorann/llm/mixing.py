@@ -42,9 +42,10 @@ def source_targets(sizes: DataFrame, cycle: list[float], share: float, most: flo
         .withColumn("capped", F.coalesce(F.sum("cap").over(before), F.lit(0.0)))
         .withColumn("open_weight", F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(before), F.lit(0.0)))
         .withColumn("level", (F.col("budget") - F.col("capped")) / F.col("open_weight"))
+        .withColumn("turn", F.row_number().over(ramp))
     )
-    # the level of the first source that stays at or below its cap holds for all after it
-    per = per.withColumn("level", F.min(F.when(F.col("level") <= F.col("full_at"), F.struct("full_at", "level"))).over(everything)["level"])
+    # the level of the first source, in turn, that stays at or below its cap holds for all after it
+    per = per.withColumn("level", F.min(F.when(F.col("level") <= F.col("full_at"), F.struct("turn", "level"))).over(everything)["level"])
     target = F.when(F.col("level").isNull() | (F.col("full_at") <= F.col("level")), F.col("cap")).otherwise(F.col("weight") * F.col("level"))
     return per.select("mix_source", "source_size", "n_docs", target.alias("target"))
 
