@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann_additive, embedding_dedup, language_id, license_scan, minhash_dedup, mixing, packing, quality, sharding, sst
+from . import ann_additive, embedding_dedup, language_id, license_scan, minhash_dedup, mixing, packing, quality, sharding, sst, twins
 from .common import load, scratch_path, word_count
 
 
@@ -90,4 +90,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The other queries need hashes, tokenizers or fitted models that SQL lacks; tests hold them against brute force."""
+    return {
+        "op1_license_scan": twins.license_scan(license_scan.LICENSES),
+        "op2_hamming_dedup": twins.NEAR_DUPLICATES,
+        "op3_embedding_dedup": twins.EMBEDDINGS,
+        "op8_additive_search": twins.NEAREST,
+        "op10_source_mixing": twins.MIX,
+    }
