@@ -282,7 +282,7 @@ def knn_filtered_by_label(spark, sf_dir):
 
 @query()
 def knn_documents(spark, sf_dir):
-    rows = vectors.hashed_text(sources.load(spark, sf_dir, "documents"), "doc_id", "text", 512)
+    rows = vectors.hashed_text(sources.load(spark, sf_dir, "documents"), "doc_id", "text", 512).persist()
     o, q = sources.split_below(rows, 20)
     return tidy(search.knn_approx(o, q, 10, c=1.5))
 

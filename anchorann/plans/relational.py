@@ -217,7 +217,7 @@ def event_sessions(spark, sf_dir):
 @query()
 def knn_event_profiles(spark, sf_dir):
     rows = streaming.profiles(table(spark, sf_dir, "events"), "1 day")
-    rows = rows.select(F.xxhash64("user_id", F.col("window.start")).alias("id"), "vec")
+    rows = rows.select(F.xxhash64("user_id", F.col("window.start")).alias("id"), "vec").persist()
     o, q = sources.split_queries(rows, 20)
     return core.tidy(search.knn_approx(o, q, 10, r0=0.1))
 
@@ -227,7 +227,7 @@ def knn_lineitem_features(spark, sf_dir):
     rows = table(spark, sf_dir, "lineitem").withColumn("days", F.datediff("l_shipdate", F.lit("1995-01-01").cast("date")))
     # (order, line) is not unique: the id is a hash over all columns
     rows = rows.withColumn("id", F.xxhash64(*rows.columns)).dropDuplicates(["id"])
-    features = vectors.numeric_features(rows, "id", ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "days"])
+    features = vectors.numeric_features(rows, "id", ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "days"]).persist()
     o, q = sources.split_queries(features, 20)
     return core.tidy(search.knn_approx(o, q, 10, r0=0.01))
 
@@ -308,7 +308,7 @@ def sql_functions(spark, sf_dir):
 def near_duplicate_retrieval(spark, sf_dir):
     """For documents with a twin text: whether the twin is among the nearest."""
     docs = table(spark, sf_dir, "documents")
-    rows = vectors.hashed_text(docs, "doc_id", "text", 256)
+    rows = vectors.hashed_text(docs, "doc_id", "text", 256).persist()
     q = rows.where("id % 50 = 0")
     found = search.knn_approx(rows, q, 5, Params.anchored(rows.count(), 2.0))
     return found.where("qid <> id").withColumn("copy", F.col("dist") == 0).select("qid", "id", F.round("dist", 4).alias("dist"), "copy")
