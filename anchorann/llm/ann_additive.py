@@ -11,7 +11,7 @@ dealt out, nothing that grows with the data is broadcast.
 
 Equal vectors are one class of which the k + 1 smallest ids are kept: others can't be among the k nearest
 (ties go to smaller ids, and a query may itself be one of them). Vectors that are null, zero or hold null
-or non-finite components take no part; repeated rows count once an id. Empty tables give empty results.
+or non-finite components, and rows without an id, take no part; repeated rows count once an id. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -88,7 +88,7 @@ def build(rows: DataFrame, k: int, id_col: str, vector_col: str, sample: int = S
     """The index: one row a block (block, ids, copies' ids, codes, norms, vectors); its codebooks; the dimension; the number of blocks."""
     import numpy as np
 
-    usable = rows.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v"))).distinct()
+    usable = rows.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & F.col("id").isNotNull()).distinct()
     place = F.row_number().over(Window.partitionBy("v").orderBy("id"))
     kept = usable.withColumn("place", place).where(F.col("place") <= k + 1)
     classes = materialise(kept.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).withColumn("dims", F.size("v")), "ann-classes")
@@ -128,7 +128,7 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 20, shortlist: int = SH
     if index is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     coded, books, dims, blocks = index
-    asked = queries.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & (F.size("v") == dims)).distinct()
+    asked = queries.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & (F.size("v") == dims) & F.col("id").isNotNull()).distinct()
     asked = materialise(asked, "ann-queries")
     runs = max(1, -(-asked.count() // QUERIES))
     numbers = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))

@@ -10,8 +10,8 @@ that share of sampled neighbours at exactly that cosine has been met. Pairs are
 Within a cell, points and visitors are compared by double-precision cosines in blocks; what leaves a
 block is one row a vector (number of links, one link to each group of linked ones), never all pairs.
 
-Vectors that are null, zero or hold null or non-finite components, and those with a null label, link
-with nothing. Repeated rows are copies and link with one another. Empty tables give empty results.
+Vectors that are null, zero or hold null or non-finite components, and those with a null label or id,
+link with nothing. Repeated rows are copies and link with one another. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -98,7 +98,7 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.98, target_recall: float
     """(id_col, n_links, component_id, kept) for each row."""
     spark = rows.sparkSession
     all_rows = rows.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("v"))
-    usable = all_rows.where(valid(F.col("v")) & F.col("label").isNotNull())
+    usable = all_rows.where(valid(F.col("v")) & F.col("label").isNotNull() & F.col("id").isNotNull())
     classes = usable.groupBy("label", "v").agg(F.min("id").alias("id"), F.count("*").alias("copies"))
     # vectors of another length than most have no cosine with them; they meet only their own kind
     classes = materialise(classes.withColumn("dims", F.size("v")), "vector-classes")
@@ -189,9 +189,9 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.98, target_recall: float
     links = found.groupBy("id").agg(F.sum("links").alias("links"))
     per = classes.join(links, "id", "left").join(groups.withColumnRenamed("node", "id"), "id", "left")
     per = per.select(F.col("label").alias("c_label"), F.col("v").alias("c_v"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "id").alias("c"))
-    out = all_rows.join(per, (F.col("label") == F.col("c_label")) & (F.col("v") == F.col("c_v")), "left")
+    out = all_rows.join(per, (F.col("label") == F.col("c_label")) & (F.col("v") == F.col("c_v")) & F.col("id").isNotNull(), "left")
     component = F.coalesce("c", "id")
-    return out.select(F.col("id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (F.col("id") == component).alias("kept"))
+    return out.select(F.col("id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
 
 
 def brute(rows: DataFrame, cosine: float) -> DataFrame:

@@ -14,7 +14,8 @@
    sets. Neither step lists the pairs of a group of near copies, linked or just below the threshold.
 
 Texts: null, empty or without words have no shingles and link with nothing; shorter texts than a shingle
-are one shingle. Repeated rows and equal texts are one class. Empty tables give empty results.
+are one shingle. Repeated rows and equal texts are one class. A row without an id links with nothing and
+has no component; it is kept. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -325,7 +326,7 @@ def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words:
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id_col, n_shingles, component_id, kept) for each row of docs."""
     described = materialise(describe(docs, id_col, text_col, words), "shingled")
-    having = described.where("n_shingles > 0")
+    having = described.where("n_shingles > 0 AND id IS NOT NULL")
     classes = having.groupBy("set_1", "set_2", "n_shingles").agg(F.min("id").alias("id"), F.min("codes").alias("codes"))
     classes = materialise(classes.withColumnRenamed("n_shingles", "n"), "classes")
     entered = materialise(enter(classes), "entries")
@@ -345,5 +346,5 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
         found = components(links.unionByName(more))
     of_class = classes.join(found.select(F.col("node").alias("id"), "component"), "id", "left").select("set_1", "set_2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("c"))
     out = described.join(of_class, ["set_1", "set_2", "n_shingles"], "left")
-    component = F.when(F.col("n_shingles") > 0, F.coalesce("c", "id")).otherwise(F.col("id"))
-    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id")).withColumn("kept", F.col(id_col) == F.col("component_id"))
+    component = F.when((F.col("n_shingles") > 0) & F.col("id").isNotNull(), F.coalesce("c", "id")).otherwise(F.col("id"))
+    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True)))

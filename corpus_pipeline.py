@@ -35,8 +35,10 @@ def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as many times as the mix takes it."""
     slim = docs.select("doc_id", "source", word_count(F.col("text")).alias("mix_size"))
-    copies = mixing.mix(quality_weights(spark, sf_dir, slim), weight_col="mix_weight", size_col="mix_size").where("copies > 0")
-    taken = docs.join(copies.select(F.col("doc_id").alias("m_id"), "copies"), F.col("doc_id") == F.col("m_id"))
+    copies = mixing.mix(quality_weights(spark, sf_dir, slim), weight_col="mix_weight", size_col="mix_size")
+    # rows of one id share their copies, so that repeated rows don't multiply
+    copies = copies.groupBy(F.col("doc_id").alias("m_id")).agg(F.round(F.avg("copies")).cast("long").alias("copies")).where("copies > 0")
+    taken = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("m_id")))
     return taken.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*COLUMNS)
 
 
@@ -46,7 +48,8 @@ def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_ids(docs: DataFrame, kept: DataFrame) -> DataFrame:
-    return docs.join(kept.select(F.col("doc_id").alias("k_id")).distinct(), F.col("doc_id") == F.col("k_id"), "left_semi").select(*COLUMNS)
+    """The documents whose ids are in kept; documents without an id stay if one such is kept."""
+    return docs.join(kept.select(F.col("doc_id").alias("k_id")).distinct(), F.col("doc_id").eqNullSafe(F.col("k_id")), "left_semi").select(*COLUMNS)
 
 
 STAGES = [

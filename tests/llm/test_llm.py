@@ -190,8 +190,8 @@ def test_near_duplicates_of_documents(docs):
 
 
 def test_odd_rows_of_near_duplicates(odd):
-    rows = minhash_dedup.near_duplicates(odd.where("doc_id IS NOT NULL"), words=2).collect()
-    assert len(rows) == 9
+    rows = minhash_dedup.near_duplicates(odd, words=2).collect()
+    assert len(rows) == 10
     got = {r["doc_id"]: r for r in rows}
     assert got[4]["component_id"] == 3 and got[1]["n_shingles"] == got[2]["n_shingles"] == 0 and got[1]["kept"]
 
@@ -224,13 +224,13 @@ def vectors_with_copies(spark):
                 rows.append((i, [float(v) for v in np.float32(x * (step + 1))], label))
                 i += 1
                 x = x + 0.05 * rng.standard_normal(16)
-    rows += [(i, rows[0][1], 0), (i + 1, rows[0][1], 0), (i + 2, None, 0), (i + 3, [0.0] * 16, 0), (i + 4, [float("nan")] + [1.0] * 15, 0), (i + 5, [None] + [1.0] * 15, 0), (i + 6, [float("inf")] * 16, 0)]
+    rows += [(i, rows[0][1], 0), (i + 1, rows[0][1], 0), (i + 2, None, 0), (i + 3, [0.0] * 16, 0), (i + 4, [float("nan")] + [1.0] * 15, 0), (i + 5, [None] + [1.0] * 15, 0), (i + 6, [float("inf")] * 16, 0), (None, rows[0][1], 0)]
     return spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").withColumn("cell", F.lit(1)), rows
 
 
 def test_embedding_links_are_exact(spark):
     df, rows = vectors_with_copies(spark)
-    good = [(i, np.array(v, np.float64), lab) for i, v, lab in rows if v and lab is not None and None not in v and np.isfinite(v).all() and any(v)]
+    good = [(i, np.array(v, np.float64), lab) for i, v, lab in rows if i is not None and v and lab is not None and None not in v and np.isfinite(v).all() and any(v)]
     near = {i: set() for i, _, _ in rows}
     for i, v, a in good:
         for j, w, b in good:
@@ -250,7 +250,7 @@ def test_embedding_links_are_exact(spark):
 
 def test_additive_search(spark):
     df, rows = vectors_with_copies(spark)
-    good = {i: np.array(v, np.float64) for i, v, _ in rows if v and None not in v and np.isfinite(v).all() and any(v)}
+    good = {i: np.array(v, np.float64) for i, v, _ in rows if i is not None and v and None not in v and np.isfinite(v).all() and any(v)}
     asked = df.where("vec_id % 20 = 0")
     got = {}
     for r in ann_additive.search(df, asked, k=7, shortlist=1_000).collect():
