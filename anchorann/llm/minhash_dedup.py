@@ -32,8 +32,12 @@ from .common import materialise
 from .components import components
 
 CODES, CHUNKS, RADIUS = 32, 8, 15
-#: Classes of an entry that one task compares with as many others.
+#: Classes whose texts one call compares with as many others.
 BLOCK = 512
+#: Classes of an entry whose signatures one call compares with as many others.
+ENTRY_BLOCK = 4_096
+#: Rows of small groups that are handed to one call together.
+CALL_SIGNATURES, CALL_TEXTS = 16_384, 256
 #: Characters worked on at a time.
 PART = 1_000_000
 
@@ -247,14 +251,33 @@ def place_classes(classes: DataFrame, found: DataFrame, star: DataFrame) -> Data
     return now.join(sizes, "home").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), F.col("slots")).alias("slot"))
 
 
+def together(rows: DataFrame, keys: list[str], n: int, size: int) -> DataFrame:
+    """rows with `call`: groups of the keys, whole, dealt into calls of about `size` of the n rows."""
+    return rows.withColumn("call", F.pmod(F.xxhash64(*keys), F.lit(max(1, -(-n // size)))))
+
+
+def slices(frame, keys: list[str]):
+    """The groups of a call: arrays of row numbers."""
+    import numpy as np
+
+    columns = [frame[k].to_numpy() for k in reversed(keys)]
+    order = np.lexsort(columns)
+    change = np.zeros(len(order), bool)
+    for c in columns:
+        change[1:] |= c[order][1:] != c[order][:-1]
+    return np.split(order, np.flatnonzero(change))
+
+
 def visits(entered: DataFrame, placed: DataFrame, percent: int) -> DataFrame:
     """(id, home, slot): classes that have a candidate of another component in that block.
 
     Within entries, by sizes and signatures; a pair is looked at in its first common entry only."""
     rows = entered.select("entry", "id").join(placed, "id")
     per = rows.groupBy("entry").agg(F.min("component").alias("c1"), F.max("component").alias("c2"), F.count("*").alias("members"))
-    open_entries = per.where("c1 <> c2").select("entry", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-    rows = rows.join(open_entries, "entry")
+    open_entries = per.where("c1 <> c2").select("entry", F.ceil(F.col("members") / ENTRY_BLOCK).cast("int").alias("blocks"), "members")
+    open_entries = materialise(open_entries, "open-entries")
+    n = open_entries.agg(F.sum(F.col("members") * F.col("blocks"))).first()[0] or 0
+    rows = rows.join(open_entries.drop("members"), "entry")
     # every pair of blocks of an entry is a task's share; an entry that fits a block is one share
     rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
@@ -264,26 +287,31 @@ def visits(entered: DataFrame, placed: DataFrame, percent: int) -> DataFrame:
         import numpy as np
         import pandas as pd
 
-        codes = np.frombuffer(b"".join(frame["codes"]), "<u2").reshape(len(frame), CODES)
-        ids, n, comp, own, home, slot = (frame[c].to_numpy() for c in ("id", "n", "component", "own", "home", "slot"))
-        p, q = frame["p"].iat[0], frame["q"].iat[0]
-        tag = int(frame["entry"].iat[0]) >> (16 * (CODES // CHUNKS - chunk_errors()))
-        chunk, first_choice = tag // 64, tag % 64 == (1 << (CODES // CHUNKS - chunk_errors())) - 1
-        left, right = np.flatnonzero(own == p), np.flatnonzero(own == q)
+        all_codes = np.frombuffer(b"".join(frame["codes"]), "<u2").reshape(len(frame), CODES)
+        columns = [frame[c].to_numpy() for c in ("id", "n", "component", "own", "home", "slot", "entry", "p", "q")]
         out = set()
-        for i in left:
-            wrong = (codes[right] != codes[i]).reshape(len(right), CHUNKS, -1).sum(2)
-            near = (comp[right] != comp[i]) & (wrong.sum(1) <= RADIUS + 3) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))
-            near &= ((wrong <= chunk_errors()).argmax(1) == chunk) & (first_choice | (wrong[:, chunk] == chunk_errors()))
-            if p == q:
-                near &= ids[right] > ids[i]
-            for j in right[near]:
-                # the one of the smaller home number travels no farther than the other would
-                a, b = (i, j) if (home[i], slot[i], ids[i]) >= (home[j], slot[j], ids[j]) else (j, i)
-                out.add((ids[a], home[b], slot[b]))
+        for at in slices(frame, ["entry", "p", "q"]):
+            codes = all_codes[at]
+            ids, n, comp, own, home, slot, entry, p, q = (c[at] for c in columns)
+            tag = int(entry[0]) >> (16 * (CODES // CHUNKS - chunk_errors()))
+            chunk, first_choice = tag // 64, tag % 64 == (1 << (CODES // CHUNKS - chunk_errors())) - 1
+            left, right = np.flatnonzero(own == p[0]), np.flatnonzero(own == q[0])
+            for i in left:
+                other = comp[right] != comp[i]
+                if p[0] == q[0]:
+                    other &= ids[right] > ids[i]
+                others = right[other & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
+                if not len(others):
+                    continue
+                wrong = (codes[others] != codes[i]).reshape(len(others), CHUNKS, -1).sum(2)
+                near = (wrong.sum(1) <= RADIUS + 3) & ((wrong <= chunk_errors()).argmax(1) == chunk) & (first_choice | (wrong[:, chunk] == chunk_errors()))
+                for j in others[near]:
+                    # one of the two travels: that of the greater home number
+                    a, b = (i, j) if (home[i], slot[i], ids[i]) >= (home[j], slot[j], ids[j]) else (j, i)
+                    out.add((ids[a], home[b], slot[b]))
         return pd.DataFrame(list(out), columns=["id", "home", "slot"], dtype="int64")
 
-    return rows.groupBy("entry", "p", "q").applyInPandas(compare, "id long, home long, slot long").distinct()
+    return together(rows, ["entry", "p", "q"], n, CALL_SIGNATURES).groupBy("call").applyInPandas(compare, "id long, home long, slot long").distinct()
 
 
 def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -293,34 +321,39 @@ def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words:
     come = come.join(placed.select("id", "component"), "id").select("home", "slot", "run", "id", "component", F.lit(True).alias("comes"))
     stay = placed.select("id", "component", "home", "slot").join(runs, ["home", "slot"])
     stay = stay.withColumn("run", F.explode(F.sequence(F.lit(0), F.col("runs") - 1))).select("home", "slot", "run", "id", "component", F.lit(False).alias("comes"))
-    rows = come.unionByName(stay).join(texts, "id")
+    rows = materialise(come.unionByName(stay), "meetings")
+    n = rows.count()
+    rows = together(rows, ["home", "slot", "run"], n, CALL_TEXTS).join(texts, "id")
 
     def compare(frame):
         import numpy as np
         import pandas as pd
 
-        stay, come = frame[~frame["comes"]], frame[frame["comes"]]
         out: list[tuple[int, int]] = []
-        if len(stay) and len(come):
-            sets = list(shingle_sets(stay["t"].tolist(), words))
+        comes, all_ids, all_comps, texts = frame["comes"].to_numpy(), frame["id"].to_numpy(), frame["component"].to_numpy(), frame["t"].tolist()
+        for at in slices(frame, ["home", "slot", "run"]):
+            stay, come = at[~comes[at]], at[comes[at]]
+            if not len(stay) or not len(come):
+                continue
+            sets = list(shingle_sets([texts[i] for i in stay], words))
             sizes = np.array([len(x) for x in sets])
-            known, at = np.unique(np.concatenate(sets), return_inverse=True)
+            known, where_known = np.unique(np.concatenate(sets), return_inverse=True)
             starts = np.cumsum(sizes) - sizes
-            ids, comp = stay["id"].to_numpy(), stay["component"].to_numpy()
+            ids, comp = all_ids[stay], all_comps[stay]
             mark = np.zeros(len(known) + 1, np.int64)
-            for i, c, own in zip(come["id"].tolist(), come["component"].tolist(), shingle_sets(come["t"].tolist(), words), strict=True):
+            for i, own in zip(come, shingle_sets([texts[i] for i in come], words), strict=True):
                 where = np.searchsorted(known, own)
                 where = np.where(known[np.minimum(where, len(known) - 1)] == own, where, len(known))
                 mark[where] = 1
                 mark[-1] = 0
-                common = np.add.reduceat(mark[at], starts)
+                common = np.add.reduceat(mark[where_known], starts)
                 mark[where] = 0
-                linked = np.flatnonzero((100 * common >= percent * (sizes + len(own) - common)) & (comp != c) & (ids != i))
+                linked = np.flatnonzero((100 * common >= percent * (sizes + len(own) - common)) & (comp != all_comps[i]) & (ids != all_ids[i]))
                 for j in linked[np.unique(comp[linked], return_index=True)[1]]:
-                    out.append((i, ids[j]))
+                    out.append((all_ids[i], ids[j]))
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
-    return rows.groupBy("home", "slot", "run").applyInPandas(compare, "a long, b long")
+    return rows.groupBy("call").applyInPandas(compare, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
