@@ -84,3 +84,29 @@ def test_twins_agree(spark):
         want = con.execute(registry.oracle_sql()[name]).fetchall()
         names = [d[0] for d in con.description]
         assert sorted(map(tuple, df.select(*names).collect())) == sorted(want), name
+
+
+def test_standing_queries_keep_the_cap_in_state(spark, tmp_path):
+    from anchorann.plans import core
+
+    o, q, p = core.anchored(spark, DATA)
+    q = q.where("id < 2")
+    o.repartition(2).write.parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema("id long, vec array<double>").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    writer = streaming.standing_knn(stream, q, 5, p).writeStream.format("memory").queryName("standing_top").outputMode("update")
+    writer.option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start().awaitTermination()
+    rows = [r for r in spark.sql("SELECT * FROM standing_top").collect()]
+    last = {(r["qid"], r["rank"]): r["id"] for r in rows}  # later batches come after earlier ones
+    from anchorann import search
+
+    found = search.arrivals(o, q, p, 5).where("kind = 0").collect()
+    for qid in (0, 1):
+        first = sorted((r for r in found if r["qid"] == qid), key=lambda r: (r["a"], r["key"], r["id"]))[: p.cap(5)]
+        want = [r["id"] for r in sorted(first, key=lambda r: (r["dist"], r["id"]))[:5]]
+        assert [last[qid, k + 1] for k in range(5)] == want
+
+
+def test_stream_stream_interval_join_and_dedup_plan(spark):
+    a = spark.readStream.format("rate").load().selectExpr("timestamp AS ts", "value AS id")
+    assert streaming.interval_join(a, a.selectExpr("ts", "id"), "id", "1 hour", "2 hours").isStreaming
+    assert streaming.dedup_ids(a, "ts", "1 hour").isStreaming
