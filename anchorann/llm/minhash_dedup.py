@@ -323,7 +323,8 @@ def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words:
     stay = stay.withColumn("run", F.explode(F.sequence(F.lit(0), F.col("runs") - 1))).select("home", "slot", "run", "id", "component", F.lit(False).alias("comes"))
     rows = materialise(come.unionByName(stay), "meetings")
     n = rows.count()
-    rows = together(rows, ["home", "slot", "run"], n, CALL_TEXTS).join(texts, "id")
+    # one plan at every size: meetings grow with the input, so they are never broadcast, and hot ids are split as skew
+    rows = together(rows, ["home", "slot", "run"], n, CALL_TEXTS).join(texts.hint("merge"), "id")
 
     def compare(frame):
         import numpy as np
