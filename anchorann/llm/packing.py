@@ -2,10 +2,10 @@
 
 Documents longer than a sequence are cut into whole sequences, the first piece taking the rest. Whole
 pieces fill sequences of their own. The others are dealt into groups of about GROUP pieces; in a group
-each piece, longest first, goes to the fullest bin that still holds it. Then the emptiest bin gives:
-its pieces move to bins with room, or change places one for one, two for one or one for two, wherever
-that raises the sum of squared fills, until the bin is empty or nothing helps. A group stops at the
-least number of bins that its tokens need.
+each piece, longest first, goes to the fullest bin that still holds it. Then bins give, the emptiest
+first: their pieces move to fuller bins with room, or change places one for one, two for one or one for
+two, wherever that raises the sum of squared fills. A group ends at the least number of bins that its
+tokens need, or when no two underfull bins have such an exchange left.
 
 Null texts are empty documents (the end id alone). Repeated rows are packed as rows of their own;
 empty tables give empty results.
@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import zlib
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -23,8 +24,6 @@ from .tokens import WordEncoder, encode_arrow
 
 #: Pieces that one call packs.
 GROUP = 8_192
-#: Pairs of bins that the swaps of a group may look at.
-EFFORT = 50_000
 
 
 def best_fit(lengths: list[int], size: int) -> list[list[int]]:
@@ -50,52 +49,117 @@ def best_fit(lengths: list[int], size: int) -> list[list[int]]:
     return bins
 
 
-def exchange(giver: list[int], taker: list[int], lengths: list[int], size: int) -> tuple[tuple[int, ...], tuple[int, ...]] | None:
-    """What the giver gives and gets back so that the taker, the fuller bin, gains most; None if nothing fits."""
-    room = size - sum(lengths[i] for i in taker)
-    best, most = None, 0
-    gives = [(i,) for i in giver] + [(i, j) for x, i in enumerate(giver) for j in giver[x + 1 :]]
-    backs = [()] + [(i,) for i in taker] + [(i, j) for x, i in enumerate(taker) for j in taker[x + 1 :]]
-    for give in gives:
-        given = sum(lengths[i] for i in give)
-        for back in backs:
-            if len(give) + len(back) > 3 or (len(give) == 2 and not back):
-                continue  # moves, one for one, two for one, one for two
-            gain = given - sum(lengths[i] for i in back)
-            if most < gain <= room:
-                best, most = (give, back), gain
-    return best
-
-
-def improve(bins: list[list[int]], lengths: list[int], size: int, effort: int = EFFORT) -> list[list[int]]:
-    """Swaps between underfull bins until they no longer help, the effort is spent or no bin can go."""
-    least = -(-sum(lengths) // size)
-    fill = {b: sum(lengths[i] for i in x) for b, x in enumerate(bins)}
-    stuck: set[int] = set()
-    while len(fill) > least and effort > 0:
-        givers = [b for b in fill if fill[b] < size and b not in stuck]
-        if not givers:
-            break
-        giver = min(givers, key=lambda b: (fill[b], b))
-        changed = False
-        for taker in sorted((b for b in fill if b != giver and fill[giver] <= fill[b] < size), key=lambda b: (-fill[b], b)):
-            effort -= 1
-            while bins[giver] and fill[taker] < size and (found := exchange(bins[giver], bins[taker], lengths, size)):
-                give, back = found
-                bins[giver] = [i for i in bins[giver] if i not in give] + list(back)
-                bins[taker] = [i for i in bins[taker] if i not in back] + list(give)
-                moved = sum(lengths[i] for i in give) - sum(lengths[i] for i in back)
-                fill[giver] -= moved
-                fill[taker] += moved
-                changed = True
-            if not bins[giver] or effort <= 0:
-                break
-        if not bins[giver]:
-            del fill[giver]
-            stuck.clear()
-        elif not changed:
-            stuck.add(giver)
-    return [bins[b] for b in fill]
+class Underfull:
+    """Bins by the lengths that they can give back: one look over all takers finds what a giver can change."""
+
+    def __init__(self, bins: list[list[int]], lengths: list[int], size: int) -> None:
+        self.bins, self.lengths, self.size = bins, lengths, size
+        self.fill = np.array([sum(lengths[i] for i in x) for x in bins], np.int64)
+        self.least = -(-int(self.fill.sum()) // size)
+        kind = np.int16 if size < 16_000 else np.int32
+        self.none = np.iinfo(kind).max
+        # [b, v]: least length from v on that bin b can part with, as at most one piece and as two
+        self.one = np.full((len(bins), size + 1), self.none, kind)
+        self.two = np.full((len(bins), size + 1), self.none, kind)
+        self.changed = np.zeros(len(bins), np.int64)  # time of the last change of a bin
+        self.checked = np.full(len(bins), -1, np.int64)  # time at which the bin last found no taker
+        self.clock = 0
+        for b in range(len(bins)):
+            self.enter(b)
+
+    def pairs(self, b: int) -> np.ndarray:
+        """Sums of two pieces of the bin, each once."""
+        n = np.sort([self.lengths[i] for i in self.bins[b]])
+        kept, times = np.unique(n, return_counts=True)
+        x, y = np.triu_indices(len(kept), 1)
+        return np.unique(np.concatenate([kept[x] + kept[y], 2 * kept[times > 1]]))
+
+    def enter(self, b: int) -> None:
+        if self.fill[b] >= self.size:
+            return  # full bins take no part
+        ones = [0, *(self.lengths[i] for i in self.bins[b])]
+        for table, sums in ((self.one, ones), (self.two, self.pairs(b) if len(ones) > 2 else [])):
+            row = table[b]
+            row[:] = self.none
+            row[sums] = sums
+            table[b] = np.minimum.accumulate(row[::-1])[::-1]
+
+    def find(self, giver: int) -> tuple[int, int, int, int, int] | None:
+        """(taker, given, pieces given, got back, most pieces got back) that raises the sum of squared fills most; None if nothing does.
+
+        Only takers that changed since the giver last found none are looked at."""
+        new = (self.fill >= self.fill[giver]) & (self.fill < self.size) & (self.changed > self.checked[giver])
+        new[giver] = False
+        takers = np.flatnonzero(new)
+        if not len(takers):
+            return None
+        room = (self.size - self.fill[takers])[None, :]
+        ones = np.unique([self.lengths[i] for i in self.bins[giver]])
+        cases = [(ones, 1, self.one, 1), (ones, 1, self.two, 2)]
+        if len(self.bins[giver]) > 1:
+            cases.append((self.pairs(giver), 2, self.one, 1))
+        gains = []
+        for given, _, table, _ in cases:
+            low = np.maximum(given[:, None] - room, 0)
+            gains.append(given[:, None] - table[takers[None, :], low].astype(np.int64))
+        most = np.max([g.max(0) for g in gains], axis=0)
+        able = np.flatnonzero(most > 0)
+        if not len(able):
+            return None
+        t = able[np.argmax(most[able] * (self.fill[takers[able]] - self.fill[giver] + most[able]))]
+        for (given, n, _, m), gain in zip(cases, gains, strict=True):
+            g = int(gain[:, t].argmax())
+            if gain[g, t] == most[t]:
+                return int(takers[t]), int(given[g]), n, int(given[g] - most[t]), m
+        raise AssertionError("no case has the best gain")
+
+    def members(self, b: int, total: int, n: int) -> list[int]:
+        """Pieces of the bin, n of them or none, that come to total."""
+        if not total:
+            return []
+        if n == 1:
+            return [next(i for i in self.bins[b] if self.lengths[i] == total)]
+        seen: dict[int, int] = {}
+        for i in self.bins[b]:
+            if total - self.lengths[i] in seen:
+                return [seen[total - self.lengths[i]], i]
+            seen[self.lengths[i]] = i
+        raise AssertionError("no such pieces")
+
+    def give(self, giver: int) -> bool:
+        """Exchanges of one giver until it is empty or nothing helps; whether there was one."""
+        any_change = False
+        while self.bins[giver] and (found := self.find(giver)):
+            taker, given, n, back, m = found
+            out, into = self.members(giver, given, n), self.members(taker, back, m)
+            self.bins[giver] = [i for i in self.bins[giver] if i not in out] + into
+            self.bins[taker] = [i for i in self.bins[taker] if i not in into] + out
+            self.clock += 1
+            for b, more in ((giver, back - given), (taker, given - back)):
+                self.fill[b] += more
+                self.changed[b], self.checked[b] = self.clock, -1
+                self.enter(b)
+            any_change = True
+        self.checked[giver] = self.clock
+        return any_change
+
+
+def improve(bins: list[list[int]], lengths: list[int], size: int) -> list[list[int]]:
+    """Exchanges between underfull bins until none helps or no bin can go."""
+    at = Underfull([list(b) for b in bins], lengths, size)
+    left, helped = len(bins), True
+    while helped and left > at.least:
+        helped = False
+        for giver in np.lexsort((np.arange(len(bins)), at.fill)).tolist():
+            if not 0 < at.fill[giver] < size:
+                continue
+            if at.give(giver):
+                helped = True
+                if not at.bins[giver]:
+                    left -= 1
+                    if left <= at.least:
+                        break
+    return [b for b in at.bins if b]
 
 
 def cut(n: int, size: int) -> list[tuple[int, int]]:

@@ -143,6 +143,26 @@ def test_swaps_empty_bins():
     assert len(bins) <= 1.03 * (-(-sum(many) // 1024))
 
 
+def helps(giver: list[int], taker: list[int], size: int) -> bool:
+    """Whether a move or an exchange of at most three pieces fills the taker further."""
+    pairs = lambda x: [a + b for i, a in enumerate(x) for b in x[i + 1 :]]
+    cases = [(giver, [0, *taker, *pairs(taker)]), (pairs(giver), taker)]
+    return any(0 < g - b <= size - sum(taker) for gives, backs in cases for g in gives for b in backs)
+
+
+def test_swaps_end_at_a_local_optimum():
+    rng = np.random.default_rng(7)
+    for low, high, n, most in ((250, 521, 8_192, 3_300), (20, 60, 300, 300), (1, 90, 120, 120)):
+        size = 1024 if n > 1_000 else 100
+        lengths = rng.integers(low, high, n).tolist()
+        bins = packing.improve(packing.best_fit(lengths, size), lengths, size)
+        assert sorted(i for b in bins for i in b) == list(range(n))
+        assert len(bins) <= most
+        fills = [[lengths[i] for i in b] for b in bins if sum(lengths[i] for i in b) < size]
+        if len(bins) > -(-sum(lengths) // size) and n < 1_000:
+            assert not any(helps(g, t, size) for g in fills for t in fills if g is not t and sum(g) <= sum(t))
+
+
 # near duplicates ------------------------------------------------------------------------------------
 def brute_components(texts: dict, words: int):
     low = str.maketrans({chr(c): chr(c + 32) for c in range(65, 91)})
