@@ -50,3 +50,37 @@ def nearest(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, k: int) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(i), qid)), pa.array(i), pa.array(d)], names=["qid", "id", "dist"])
 
     return objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, "qid long, id long, dist double")
+
+
+def within(objects: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, id, dist): all objects within the queries' column reach, without a limit on their number."""
+    reach = {r["id"]: r["reach"] for r in queries.select(F.col("id").cast("long"), F.col("reach").cast("double")).toLocalIterator()}
+    out = None
+    for qids, qx in query_blocks(queries):
+        one = reached(objects, qids, qx, np.array([reach[i] for i in qids.tolist()]))
+        out = one if out is None else out.unionByName(one)
+    if out is None:
+        return objects.sparkSession.createDataFrame([], "qid long, id long, dist double")
+    return out
+
+
+def reached(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, reach: np.ndarray) -> DataFrame:
+    dims, norms = qx.shape[1], (qx * qx).sum(1)
+
+    def one(arrow):
+        import pyarrow as pa
+
+        for batch in arrow:
+            for start in range(0, batch.num_rows, 1_024):
+                part = batch.slice(start, 1_024)
+                ids, x = part.column(0).to_numpy(), as_matrix(part.column(1), dims)
+                squares = (x * x).sum(1)[:, None] + norms[None, :]
+                # a first cut by the fast form, with room for its rounding, then exact distances
+                i, j = np.nonzero(squares - 2 * x @ qx.T <= reach**2 + 1e-9 * (1 + squares))
+                for at in range(0, len(i), 65_536):
+                    a, b = i[at : at + 65_536], j[at : at + 65_536]
+                    d = distances(x[a], qx[b])
+                    keep = d <= reach[b]
+                    yield pa.RecordBatch.from_arrays([pa.array(qids[b][keep]), pa.array(ids[a][keep]), pa.array(d[keep])], names=["qid", "id", "dist"])
+
+    return objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, "qid long, id long, dist double")

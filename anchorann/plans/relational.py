@@ -50,15 +50,28 @@ def interval_join_events(spark, sf_dir):
     return operators.interval_join(clicks, buys, ["user_id"], "ts", "bought", 3_600, 86_400).select("event_id", "purchase_id")
 
 
-@query(core.STEPS + """, q AS (SELECT id AS qid, i, list_dot_product(v, a) AS h FROM queries, lines)
-SELECT qid, i::INTEGER AS line, round(h - (SELECT max(o.h) FROM op o WHERE o.i = q.i AND o.h <= q.h), 6) AS below, round((SELECT min(o.h) FROM op o WHERE o.i = q.i AND o.h >= q.h) - h, 6) AS above FROM q WHERE i < 3""")
-def asof_nearest(spark, sf_dir):
+ASOF = core.STEPS + """, q AS (SELECT id AS qid, i, list_dot_product(v, a) AS h FROM queries, lines)
+SELECT qid, i::INTEGER AS line, round(h - (SELECT max(o.h) FROM op o WHERE o.i = q.i AND o.h <= q.h), 6) AS below, round((SELECT min(o.h) FROM op o WHERE o.i = q.i AND o.h >= q.h) - h, 6) AS above FROM q"""
+
+
+def asof_on_lines(spark, sf_dir, lines: str = "true"):
     o, q, _ = core.long_index(spark, sf_dir)
-    left = q.where("line < 3").select(F.col("id").alias("qid"), "line", "proj")
-    near = operators.asof_nearest(left, o.where("line < 3"), ["line"], "proj", "id")
+    left = q.where(lines).select(F.col("id").alias("qid"), "line", "proj")
+    near = operators.asof_nearest(left, o.where(lines), ["line"], "proj", "id")
     return near.select("qid", "line", F.round(F.col("proj") - F.col("below.at"), 6).alias("below"), F.round(F.col("above.at") - F.col("proj"), 6).alias("above"))
 
 
+@query(ASOF + " WHERE i < 3")
+def asof_nearest(spark, sf_dir):
+    """The first three lines; asof_nearest_all has all of them."""
+    return asof_on_lines(spark, sf_dir, "line < 3")
+
+
+@query(ASOF)
+def asof_nearest_all(spark, sf_dir):
+    return asof_on_lines(spark, sf_dir)
+
+
 @query("SELECT d.doc_id FROM documents d WHERE EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
 def semi_holdout(spark, sf_dir):
     return table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id", "left_semi").select("doc_id")
@@ -131,11 +144,24 @@ def window_rank(spark, sf_dir):
     return table(spark, sf_dir, "customer").select("c_custkey", long(F.rank(), "r"), long(F.dense_rank(), "dr"), long(F.ntile(4), "q"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
 
 
-@query(core.STEPS + "\nSELECT i::INTEGER AS line, id, count(*) OVER (PARTITION BY i ORDER BY h RANGE BETWEEN 0.5 PRECEDING AND 0.5 FOLLOWING) AS n FROM op WHERE i < 4")
-def range_frame_density(spark, sf_dir):
+DENSITY = core.STEPS + "\nSELECT i::INTEGER AS line, id, count(*) OVER (PARTITION BY i ORDER BY h RANGE BETWEEN 0.5 PRECEDING AND 0.5 FOLLOWING) AS n FROM op"
+
+
+def density_on_lines(spark, sf_dir, lines: str = "true"):
     o, _, _ = core.long_index(spark, sf_dir)
     w = F.expr("count(*) OVER (PARTITION BY line ORDER BY proj RANGE BETWEEN 0.5D PRECEDING AND 0.5D FOLLOWING)")
-    return o.where("line < 4").select("line", "id", w.alias("n"))
+    return o.where(lines).select("line", "id", w.alias("n"))
+
+
+@query(DENSITY + " WHERE i < 4")
+def range_frame_density(spark, sf_dir):
+    """The first four lines; range_frame_density_all has all of them."""
+    return density_on_lines(spark, sf_dir, "line < 4")
+
+
+@query(DENSITY)
+def range_frame_density_all(spark, sf_dir):
+    return density_on_lines(spark, sf_dir)
 
 
 @query("SELECT user_id, event_id, rank::INTEGER AS rank FROM (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY value DESC, event_id) AS rank FROM events) WHERE rank <= 3")
@@ -306,9 +332,15 @@ def sql_functions(spark, sf_dir):
 
 @query()
 def near_duplicate_retrieval(spark, sf_dir):
-    """For documents with a twin text: whether the twin is among the nearest."""
+    """Documents with an id divisible by 20 and all their near copies, however many: those whose counts differ as if
+    up to about a tenth of the words were replaced, by an exact pass, and what a search for five returns.
+    found: whether the search returned the pair."""
     docs = table(spark, sf_dir, "documents")
     rows = vectors.hashed_text(docs, "doc_id", "text", 256).persist()
-    q = rows.where("id % 50 = 0")
-    found = search.knn_approx(rows, q, 5, Params.anchored(rows.count(), 2.0))
-    return found.where("qid <> id").withColumn("copy", F.col("dist") == 0).select("qid", "id", F.round("dist", 4).alias("dist"), "copy")
+    q = rows.where("id % 20 = 0")
+    found = search.knn_approx(rows, q, 5, Params.anchored(rows.count(), 2.0)).select("qid", "id", "dist", F.lit(True).alias("found"))
+    # a replaced word takes one from a count and adds one to another: 2 in the squared distance
+    reach = F.sqrt(F.aggregate("vec", F.lit(0.0), lambda s, x: s + x) / 5)
+    near = linear.within(rows, q.withColumn("reach", reach)).withColumn("found", F.lit(False))
+    pairs = found.unionByName(near).where("qid <> id").groupBy("qid", "id").agg(F.min("dist").alias("dist"), F.max("found").alias("found"))
+    return pairs.select("qid", "id", F.round("dist", 4).alias("dist"), (F.col("dist") == 0).alias("copy"), "found")

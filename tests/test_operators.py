@@ -110,3 +110,23 @@ def test_stream_stream_interval_join_and_dedup_plan(spark):
     a = spark.readStream.format("rate").load().selectExpr("timestamp AS ts", "value AS id")
     assert streaming.interval_join(a, a.selectExpr("ts", "id"), "id", "1 hour", "2 hours").isStreaming
     assert streaming.dedup_ids(a, "ts", "1 hour").isStreaming
+
+
+def test_near_copies_are_all_retrieved(spark, tmp_path):
+    words = [f"w{i}" for i in range(60)]
+    texts = {i: " ".join(words) for i in range(0, 12)}  # twelve copies
+    texts |= {i: " ".join(words[:-2] + [f"x{i}", f"y{i}"]) for i in range(12, 20)}  # near copies
+    texts |= {i: " ".join(f"z{i}_{j}" for j in range(60)) for i in range(20, 41)}
+    spark.createDataFrame(list(texts.items()), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    rows = registry.queries()["near_duplicate_retrieval"](spark, str(tmp_path)).collect()
+    assert {r["id"] for r in rows if r["qid"] == 0 and r["copy"]} == set(range(1, 12))
+    assert {r["id"] for r in rows if r["qid"] == 0} >= set(range(1, 20))
+    assert {r["qid"] for r in rows} == {0, 20, 40}
+
+
+def test_line_queries_take_all_lines(spark):
+    from anchorann.plans import core
+
+    m = core.anchored(spark, DATA)[2].m
+    for name in ("asof_nearest_all", "range_frame_density_all"):
+        assert {r["line"] for r in registry.queries()[name](spark, DATA).select("line").distinct().collect()} == set(range(m))
