@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -70,27 +72,66 @@ def trace(resolved: DataFrame, params: Params) -> DataFrame:
     return out.select("qid", "level", radius.alias("R"), "frequent_so_far", "good_so_far", F.when(F.col("level") == F.col("stop_level"), F.col("reason")).alias("stop_reason"))
 
 
+#: Seeds whose lines one pass over the objects draws; passes run side by side.
+SEEDS_A_PASS = 8
+
+
 def success_rate(objects: DataFrame, queries: DataFrame, c: float, seeds: range, truth: DataFrame) -> DataFrame:
     """(seed, p1, p2, joint, c_answers, c2_answers): shares of queries at the exact nearest distance as radius."""
-    from .search import arrivals, query_blocks
+    from .search import query_blocks
 
     n = objects.count()
     best = {r["qid"]: r["dist"] for r in truth.where("rank = 1").collect()}
-    out = []
-    for seed in seeds:
-        good = [0, 0, 0, 0, 0]
-        for qids, qx in query_blocks(queries):
-            for q, x in zip(qids.tolist(), qx.tolist(), strict=True):
-                params = Params.anchored(n, c, r0=best[q] or 1e-9)
-                one = queries.sparkSession.createDataFrame([(q, x)], "id long, vec array<double>")
-                rows = arrivals(objects, one, params, 1, stop="end_of_round", seed=seed).where("kind = 0")
-                got = rows.agg(F.count_if((F.col("a") == 0) & (F.col("dist") <= best[q] * (1 + 1e-9))).alias("hit"), F.count_if((F.col("a") == 0) & (F.col("dist") > c * best[q])).alias("false"), F.min(F.when(F.col("a") == 0, F.col("dist"))).alias("near")).first()
-                p1, p2 = got["hit"] > 0, got["false"] < params.beta * n
-                near = got["near"] if got["near"] is not None else float("inf")
-                for i, ok in enumerate((p1, p2, p1 and p2, near <= c * best[q] * (1 + 1e-9), near <= c * c * best[q] * (1 + 1e-9))):
-                    good[i] += ok
-        out.append((seed, *[g / max(1, len(best)) for g in good]))
-    return objects.sparkSession.createDataFrame(out, "seed int, p1 double, p2 double, joint double, c_answers double, c2_answers double")
+    params = Params.anchored(n, c)
+    trials = None
+    for qids, qx in query_blocks(queries):
+        nearest = np.array([best[q] for q in qids.tolist()])
+        for i in range(0, len(seeds), SEEDS_A_PASS):
+            one = frequent_at_nearest(objects, qids, qx, nearest, params, list(seeds[i : i + SEEDS_A_PASS]))
+            trials = one if trials is None else trials.unionByName(one)
+    if trials is None:
+        return objects.sparkSession.createDataFrame([], "seed int, p1 double, p2 double, joint double, c_answers double, c2_answers double")
+    per = trials.groupBy("seed", "qid").agg(F.max("hit").alias("hit"), F.sum("false").alias("false"), F.min("near").alias("near"), F.first("best").alias("best"))
+    p1, p2 = F.col("hit"), F.col("false") < params.beta * n
+    close = lambda times: F.coalesce(F.col("near") <= times * F.col("best") * (1 + 1e-9), F.lit(False))
+    share = lambda ok: F.avg(ok.cast("double"))
+    return per.groupBy("seed").agg(share(p1).alias("p1"), share(p2).alias("p2"), share(p1 & p2).alias("joint"), share(close(c)).alias("c_answers"), share(close(c * c)).alias("c2_answers"))
+
+
+def frequent_at_nearest(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, best: np.ndarray, params: Params, seeds: list[int]) -> DataFrame:
+    """(seed, qid, best, hit, false, near) of each task: frequent objects at the nearest distance as radius, by all seeds in one pass."""
+    from .lines import draw_lines
+    from .search import as_matrix, distances
+
+    dims = qx.shape[1]
+    # half the bucket's width at level 0
+    halves = np.array([replace(params, r0=b or 1e-9).half_widths(1)[0] for b in best.tolist()])
+
+    def one(arrow):
+        import pyarrow as pa
+
+        lines = [draw_lines(params.m, dims, seed) for seed in seeds]
+        hit = np.zeros((len(seeds), len(qids)), bool)
+        false = np.zeros((len(seeds), len(qids)), np.int64)
+        near = np.full((len(seeds), len(qids)), np.inf)
+        for batch in arrow:
+            for start in range(0, batch.num_rows, 1_024):
+                x = as_matrix(batch.slice(start, 1_024).column(1), dims)
+                for s, a in enumerate(lines):
+                    h, asked = x @ a.T, qx @ a.T
+                    for j, q in enumerate(qx):
+                        frequent = np.flatnonzero((np.abs(h - asked[j]) <= halves[j]).sum(1) >= params.l)
+                        if len(frequent):
+                            d = distances(x[frequent], q)
+                            hit[s, j] |= bool((d <= best[j] * (1 + 1e-9)).any())
+                            false[s, j] += int((d > params.c * best[j]).sum())
+                            near[s, j] = min(near[s, j], d.min())
+        for s, seed in enumerate(seeds):
+            k = len(qids)
+            columns = [np.full(k, seed, np.int32), qids, best, hit[s], false[s], near[s]]
+            yield pa.RecordBatch.from_arrays([pa.array(v) for v in columns], names=["seed", "qid", "best", "hit", "false", "near"])
+
+    return objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, "seed int, qid long, best double, hit boolean, false long, near double")
 
 
 def index_size(spark, path: str) -> int:

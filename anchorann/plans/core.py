@@ -508,8 +508,13 @@ def ratio_by_k(spark, sf_dir):
     return reduce(DataFrame.unionByName, [ratio_row(spark, sf_dir, c, k) for c, k in BY_K])
 
 
+#: Trials of the success probability.
+SEEDS = range(200)
+
+
 @query()
 def success_rate(spark, sf_dir):
-    o, q = s1(spark, sf_dir)
-    some = q.where("id < 2")
-    return metrics.success_rate(o, some, 1.2, range(2), linear.knn_exact(o, some, 1))
+    """All ids divisible by 20 against all other rows, by 200 draws of the lines."""
+    rows = vectors.from_embeddings(sources.load(spark, sf_dir, "embeddings"))
+    o, q = rows.where("id % 20 <> 0"), rows.where("id % 20 = 0")
+    return metrics.success_rate(o, q, 1.2, SEEDS, linear.knn_exact(o, q, 1))

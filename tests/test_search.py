@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from anchorann import index, metrics, search, sources, vectors
+from anchorann import index, metrics, registry, search, sources, vectors
 from anchorann.baselines import compound, fixed_grid, linear, zforest
 from anchorann.params import Params
 
@@ -151,3 +151,22 @@ def test_plans(sets, capsys):
     found = search.answer(search.resolve(search.arrivals(o, q, p, 5), p, 5), 5)
     found.explain()
     assert "WindowGroupLimit" in capsys.readouterr().out
+
+
+def test_success_rate_runs_all_queries_by_all_seeds(spark):
+    rows = vectors.from_embeddings(sources.load(spark, DATA, "embeddings"))
+    o, q = rows.where("id % 20 <> 0"), rows.where("id % 20 = 0")
+    got = [tuple(r) for r in registry.queries()["success_rate"](spark, DATA).collect()]
+    assert {r[0] for r in got} == set(range(200))
+    asked = q.count()
+    assert asked > 2 and all(abs(x * asked - round(x * asked)) < 1e-9 for r in got for x in r[1:])
+    # one seed by the search itself
+    some = q.where("id < 60")
+    truth = linear.knn_exact(o, some, 1)
+    best = {r["qid"]: r["dist"] for r in truth.collect()}
+    hits = 0
+    for qid in best:
+        params = Params.anchored(o.count(), 1.2, r0=best[qid])
+        found = search.arrivals(o, some.where(f"id = {qid}"), params, 1, stop="end_of_round", seed=3)
+        hits += found.where(f"kind = 0 and a = 0 and dist <= {best[qid]!r} * (1 + 1e-9)").count() > 0
+    assert len(best) == 3 and abs(metrics.success_rate(o, some, 1.2, range(3, 4), truth).first()["p1"] - hits / 3) < 1e-9
