@@ -57,7 +57,7 @@ class Run:
         start = time.perf_counter()
         find = verify = None
         if method == "forest":
-            trees = min(16, forest_size(self.n, self.dims, self.page))
+            trees = forest_size(self.n, self.dims, self.page)
             rows = zforest.candidates(self.o, self.q, k, trees, None, 12, 4.0, None, self.r0, self.page, 42)
             found = zforest.knn_approx(self.o, self.q, k, r0=self.r0, found=rows).persist()
             w, m, l, cap = 4.0, trees, 0, 0.0  # noqa: E741

@@ -170,3 +170,15 @@ def test_success_rate_runs_all_queries_by_all_seeds(spark):
         found = search.arrivals(o, some.where(f"id = {qid}"), params, 1, stop="end_of_round", seed=3)
         hits += found.where(f"kind = 0 and a = 0 and dist <= {best[qid]!r} * (1 + 1e-9)").count() > 0
     assert len(best) == 3 and abs(metrics.success_rate(o, some, 1.2, range(3, 4), truth).first()["p1"] - hits / 3) < 1e-9
+
+
+def test_forest_of_the_experiments_has_all_its_trees(spark, monkeypatch):
+    from anchorann import workloads
+
+    rng = np.random.default_rng(3)
+    rows = spark.createDataFrame([(i, rng.normal(size=64).tolist()) for i in range(320)], "id long, vec array<double>")
+    monkeypatch.setitem(workloads.CORPORA, "X", (64, 0.1, 64))
+    monkeypatch.setattr(workloads, "corpus", lambda *_: rows)
+    run = workloads.Run(spark, DATA, "X")
+    got = run.frame([run.measure("forest")]).first()
+    assert got["m"] == 35 and got["index_bytes"] == 35 * 300 * (4 * 64 + 12)
