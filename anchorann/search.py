@@ -165,6 +165,8 @@ def visited_levels(bits: list[int], stop: int, schedule: str, stat: str = "media
     while seen[-1] < stop:
         step = seen[-1] + 1 if schedule == "static" else next_level(bits, seen[-1], stat)
         if step is None:
+            if stop > LAST:  # the stop lies beyond the bitmaps: take all that is left
+                seen.append(NEVER)
             break
         seen.append(step)
     return seen

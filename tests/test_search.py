@@ -182,3 +182,12 @@ def test_forest_of_the_experiments_has_all_its_trees(spark, monkeypatch):
     run = workloads.Run(spark, DATA, "X")
     got = run.frame([run.measure("forest")]).first()
     assert got["m"] == 35 and got["index_bytes"] == 35 * 300 * (4 * 64 + 12)
+
+
+def test_far_objects_are_returned_at_a_ratio_near_1(spark):
+    assert search.visited_levels([1 << 62, 1 << 62, 1], 63, "skip")[-1] == 63
+    o = spark.createDataFrame([(i, [1000.0 + i, 0.0]) for i in range(1, 9)], "id long, vec array<double>")
+    q = spark.createDataFrame([(0, [0.0, 0.0])], "id long, vec array<double>")
+    for schedule in ("skip", "static"):
+        got = search.knn_approx(o, q, 5, c=1.05, r0=1.0, schedule=schedule).orderBy("rank")
+        assert [r["id"] for r in got.collect()] == [1, 2, 3, 4, 5]
