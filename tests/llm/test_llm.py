@@ -361,7 +361,40 @@ def test_license_scan(spark, odd):
     assert license_scan.scan(odd).count() == 0 and license_scan.scan(df.where("false")).count() == 0
     assert license_scan.band_probability(1.0) > 0.9999 and license_scan.band_probability(0.8) > 0.999
     with pytest.raises(ValueError):
-        license_scan.scan(df, {"short": "two words"})
+        license_scan.scan(df, {"none": " ... "})
+
+
+def test_license_templates_of_any_number_and_length(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    prose = lambda n: " ".join(f"v{x}" for x in rng.integers(0, 3_000, n))
+    long, other = prose(6_000), prose(1_500)
+    changed = long.split()
+    for i in rng.integers(0, 6_000, 120):
+        changed[i] = "changed"
+    texts = [prose(900) + " " + long + " " + prose(900), " ".join(changed), other + " SPDX-License-Identifier: MIT", " ".join(long.split()[:4_000]), "spdx license identifier apache"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    templates = {"long": long, "other": other, "spdx-mit": "SPDX-License-Identifier: MIT", "word": "changed"}
+    want = {(0, "long"): (900, 6_000), (1, "long"): None, (2, "other"): (0, 1_500), (2, "spdx-mit"): (1_500, 4), (1, "word"): None}
+    for most in (1_000, 1):
+        monkeypatch.setattr(license_scan, "PASS_TEMPLATES", most)
+        got = {(r["doc_id"], r["template_id"]): (r["start_word"], r["n_words"]) for r in license_scan.scan(df, templates).collect()}
+        assert set(got) == set(want) and all(v is None or got[k] == v for k, v in want.items())
+    # one line over and over, and a template within it: bounded work a place
+    line = "released under the mit license of the house "
+    again = spark.createDataFrame([(0, line * 20_000)], "doc_id long, text string")
+    assert [r["containment"] for r in license_scan.scan(again, {"line": line}).collect()] == [1.0]
+
+
+def test_full_license_texts(spark):
+    folder = "/usr/share/common-licenses"
+    try:
+        templates = {k: v for k, v in license_scan.read_templates(spark, f"file://{folder}/*-[23]*").items() if k in ("GPL-3", "Apache-2", "GPL-2")}
+    except Exception:  # noqa: BLE001
+        templates = {}
+    if not templates:
+        pytest.skip("no license texts on this machine")
+    df = spark.createDataFrame([(i, "before\n" + t + "\nafter it") for i, t in enumerate(templates.values())], "doc_id long, text string")
+    assert {(r["doc_id"], r["template_id"]) for r in license_scan.scan(df, templates).collect()} == set(enumerate(templates))
 
 
 def test_license_scan_against_all_windows(spark):
