@@ -12,10 +12,12 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share. Where the session names none: the warehouse, which they share as
+    well; a folder of this machine for sessions that run on it alone."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
-        found = "file:///tmp/anchorann-shared"
+        local = spark.sparkContext.master.startswith("local")
+        found = "file:///tmp/anchorann-shared" if local else spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_anchorann"
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
@@ -29,17 +31,17 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = scratch_path(spark, tag)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
 
 
-def discard(df: DataFrame) -> None:
-    """Delete the table that materialise() wrote for df."""
-    spark = df.sparkSession
-    root = shared_dir(spark).split(":", 1)[-1].lstrip("/")
-    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        if root in folder:
-            path = spark._jvm.org.apache.hadoop.fs.Path(folder)
-            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+def discard(*tables: DataFrame) -> None:
+    """Delete tables that materialise() wrote and nothing reads any more."""
+    for df in tables:
+        spark = df.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path(df.scratch_path)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def word_count(text: Column) -> Column:
