@@ -2,7 +2,8 @@
 
 A text's profile is the list of its TOP most frequent letter n-grams (1 to LONGEST letters, word borders
 count as a letter at either end), most frequent first, ties in the order of the n-grams' hashes. A
-language's profile is that of a bounded sample of its texts together. A text gets the language with the
+language's profile is that of a bounded sample of its texts together; of more than MOST_LANGUAGES distinct
+values of the language column (a dirty column) those with the most texts are learned. A text gets the language with the
 smallest sum, over its own profile, of the distances between an n-gram's two ranks, TOP for n-grams that
 the language lacks; ties go to the first language in order. The score is 1 - distance / largest distance.
 
@@ -20,7 +21,7 @@ TOP = 300
 LONGEST = 4
 #: Texts a language's profile is learned from, about, at most.
 SAMPLE = 1_000
-#: Languages that can be told apart; their profiles are held in memory (some 10 KB each).
+#: Languages that are learned, at most: those with the most texts; their profiles are held in memory (some 10 KB each).
 MOST_LANGUAGES = 2_000
 #: Letters worked on at a time.
 PART = 500_000
@@ -90,18 +91,13 @@ def profile(keys, counts):
 
 def learn(texts: DataFrame, id_col: str, text_col: str, lang_col: str, sample: int = SAMPLE) -> dict[str, list[int]]:
     """Profiles by language from rows with a language; sample: texts a language, about."""
-    rows = texts.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    known = {r[0]: r[1] for r in rows.groupBy(lang_col).count().orderBy(F.desc("count"), lang_col).limit(MOST_LANGUAGES + 1).collect()}
-    if len(known) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    rows = texts.select(F.col(id_col).alias("i"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where("lang IS NOT NULL AND text IS NOT NULL")
+    known = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MOST_LANGUAGES).collect()
     if not known:
         return {}
-    share = F.lit(1.0)
-    for lang, n in known.items():
-        if n > sample:
-            share = F.when(F.col(lang_col) == lang, sample / n).otherwise(share)
-    u = F.shiftrightunsigned(F.xxhash64(F.col(id_col), F.lit("language")), 11).cast("double") / float(1 << 53)
-    picked = rows.where(u < share).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
+    shares = texts.sparkSession.createDataFrame([(r["lang"], sample / r["count"]) for r in known], "lang string, share double")
+    u = F.shiftrightunsigned(F.xxhash64("i", F.lit("language")), 11).cast("double") / float(1 << 53)
+    picked = rows.join(F.broadcast(shares), "lang").where(u < F.col("share")).select("lang", "text")  # MOST_LANGUAGES rows
 
     def count(arrow):
         import numpy as np
@@ -119,9 +115,10 @@ def learn(texts: DataFrame, id_col: str, text_col: str, lang_col: str, sample: i
     from pyspark.sql import Window
 
     sums = picked.repartition(8).mapInArrow(count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
+    unsigned = F.col("gram").bitwiseXOR(F.lit(-(1 << 63)))
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), unsigned))
     best = sums.withColumn("rank", rank).where(F.col("rank") <= TOP).orderBy("lang", "rank").collect()
-    out: dict[str, list[int]] = {lang: [] for lang in sorted(known)}
+    out: dict[str, list[int]] = {lang: [] for lang in sorted(r["lang"] for r in known)}
     for r in best:
         out[r["lang"]].append(r["gram"])
     return {lang: p for lang, p in out.items() if p}
@@ -135,10 +132,13 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], id_col: str = "doc_
         import numpy as np
         import pyarrow as pa
 
-        codes = np.unique(np.concatenate([np.asarray(profiles[x], np.int64) for x in langs])) if langs else np.zeros(0, np.int64)
-        ranks = np.full((len(codes) + 1, len(langs)), TOP, np.int64)
-        for j, x in enumerate(langs):
-            ranks[np.searchsorted(codes, np.asarray(profiles[x], np.int64)), j] = np.arange(len(profiles[x]))
+        # all profiles as one list sorted by n-gram: where an n-gram's entries begin, their languages and ranks
+        grams_of = np.concatenate([np.asarray(profiles[x], np.int64) for x in langs]) if langs else np.zeros(0, np.int64)
+        lang_of = np.repeat(np.arange(len(langs)), [len(profiles[x]) for x in langs])
+        rank_of = np.concatenate([np.arange(len(profiles[x])) for x in langs]) if langs else np.zeros(0, np.int64)
+        order = np.argsort(grams_of, kind="stable")
+        lang_of, rank_of = lang_of[order], rank_of[order]
+        codes, begins, times = np.unique(grams_of[order], return_index=True, return_counts=True)
         for batch in arrow:
             for i in range(0, batch.num_rows, 1_000):
                 part = batch.slice(i, 1_000)
@@ -147,10 +147,12 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], id_col: str = "doc_
                     own = profile(*counted(text)).astype(np.int64) if text and langs else ()
                     if len(own):
                         at = np.minimum(np.searchsorted(codes, own), len(codes) - 1)
-                        at = np.where(codes[at] == own, at, len(codes))
-                        far = ranks[at]
-                        place = np.arange(len(own))[:, None]
-                        far = np.where(far == TOP, TOP, np.abs(far - place)).sum(0)
+                        place = np.flatnonzero(codes[at] == own)
+                        n = times[at[place]]
+                        entry = np.repeat(begins[at[place]] - np.cumsum(n) + n, n) + np.arange(n.sum())
+                        # an n-gram that a language lacks counts TOP; those that it has, the distance of the ranks
+                        nearer = np.abs(rank_of[entry] - np.repeat(place, n)) - TOP
+                        far = TOP * len(own) + np.bincount(lang_of[entry], nearer, len(langs))
                         best = int(far.argmin())
                         preds.append(langs[best])
                         scores.append(1.0 - float(far[best]) / (TOP * len(own)))
