@@ -5,7 +5,8 @@ sample of labelled documents. Sites: every document counts in its path with its
 else with its probability by the text alone. A path's rate is shrunk toward its site's rate, a site's
 toward the rate of all; the strengths of both priors follow from how much rates vary between sites, and
 between the paths of a site, beyond what counts of that size vary by chance (method of moments). Sparse
-sites therefore have the rate of all. A document's posterior log odds are its text's log likelihood ratio
+sites therefore have the rate of all. Where documents have addresses, site_and_path() gives host and first
+directory; without, any two columns that nest will do (source and language). A document's posterior log odds are its text's log likelihood ratio
 plus the log odds of its path's rate, in which the document itself is left out.
 
 Null or empty texts have evidence as any other (all counts 0); a null site or path is a site or path of
@@ -15,10 +16,10 @@ both kinds the evidence is 0 and everything rests on the prior 1/2.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 #: Labelled documents that the regression is fitted on, about, at most.
 FIT_ROWS = 10_000
@@ -61,8 +62,11 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_
     n = labels.count()
     u = F.shiftrightunsigned(F.xxhash64(F.col(id_col), F.lit("quality")), 11).cast("double") / float(1 << 53)
     sample = labels.where(u < fit_rows / max(1, n)).select(F.col(id_col).cast("long").alias("l_id"), F.col(label_col).cast("double").alias("y"))
-    sample = sample.limit(2 * fit_rows)  # bounds what is broadcast; the share above keeps well below
-    rows = docs.join(F.broadcast(sample), docs[id_col] == sample["l_id"]).select("y", F.col(text_col).alias("t"))
+    # labels hold an id once; the share above is exact in the mean, so the sample is about fit_rows
+    texts = docs.select(F.col(id_col).cast("long").alias("d_id"), F.col(text_col).alias("t"))
+    rows = texts.join(F.broadcast(sample), F.col("d_id") == F.col("l_id"))
+    # a repeated id gives one row, so that what comes to the driver is bounded by the sample
+    rows = rows.groupBy("l_id").agg(F.first("y").alias("y"), F.min("t").alias("t")).select("y", "t")
 
     def one(arrow):
         import pyarrow as pa
@@ -109,6 +113,17 @@ def strength(rate, n, centre):
     return F.greatest(F.lit(STRENGTH[0]), F.least(F.lit(STRENGTH[1]), F.coalesce(raw, F.lit(STRENGTH[1]))))
 
 
+def site_and_path(url: Column) -> tuple[Column, Column]:
+    """Host and path of an address: the host without user, port, a leading www and a final dot, in lower case; the path's
+    first directory, "/" where there is none. Both are null for a null address or one without a host."""
+    rest = F.regexp_replace(F.trim(url), r"^[A-Za-z][A-Za-z0-9+.\-]*://|^//", "")
+    authority = F.regexp_extract(rest, r"^([^/?#]*)", 1)
+    host = F.regexp_replace(F.lower(F.regexp_replace(authority, r"^.*@|:[0-9]*$", "")), r"^www\.|\.$", "")
+    found = F.when(host != "", host)
+    first = F.regexp_extract(rest, r"^[^/?#]*(/[^/?#]+/)", 1)
+    return found, F.when(found.isNotNull(), F.when(first != "", first).otherwise("/"))
+
+
 def classify(docs: DataFrame, labels: DataFrame, train_on=None, id_col: str = "doc_id", text_col: str = "text", site_col: str = "source", path_col: str = "lang", label_col: str = "quality", fit_rows: int = FIT_ROWS) -> DataFrame:
     """(id_col, evidence, site_rate, path_rate, posterior) for each row.
 
@@ -123,6 +138,7 @@ def classify(docs: DataFrame, labels: DataFrame, train_on=None, id_col: str = "d
     scored = scored.join(known.select(F.col(id_col).alias("l_id"), F.col(label_col).alias("l")), F.col(id_col) == F.col("l_id"), "left")
     p = 1 / (1 + F.exp(-F.col("logit")))
     scored = materialise(scored.select(id_col, "site", "path", "logit", F.coalesce(F.col("l").cast("double"), p).alias("vote")), "quality-scored")
+    discard(known)
 
     by_path = materialise(scored.groupBy("site", "path").agg(F.sum("vote").alias("s"), F.count("*").alias("n")), "quality-paths")
     by_site = by_path.groupBy("site").agg(F.sum("s").alias("s"), F.sum("n").alias("n"))
