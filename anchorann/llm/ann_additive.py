@@ -3,15 +3,17 @@
 Fitting (bounded sample): BOOKS codebooks of 256 full-dimensional entries, each k-means on what the ones
 before leave over. Encoding (every row): beam search keeps the BEAM best partial sums book by book. A
 vector is stored as BOOKS bytes, the squared norm of its reconstruction and the vector itself, in blocks
-of BLOCK rows. A query has a table of inner products with all entries; a candidate's score is the sum of
+of about BLOCK rows. A query has a table of inner products with all entries; a candidate's score is the sum of
 BOOKS look-ups (the inner product with the reconstruction; stored norms turn it into a distance where
-that is asked for). Of every block, the `shortlist` best by score are reranked by exact double-precision
-inner products; the k best of all blocks win. Queries meet candidates block by block: both sides are
+that is asked for). Of every block, the best by score are reranked by exact double-precision inner
+products: the same share of every block, at least LEAST_OF_K times k; the k best of all blocks win. Queries meet candidates block by block: both sides are
 dealt out, nothing that grows with the data is broadcast.
 
 Equal vectors are one class of which the k + 1 smallest ids are kept: others can't be among the k nearest
 (ties go to smaller ids, and a query may itself be one of them). Vectors that are null, zero or hold null
-or non-finite components, and rows without an id, take no part; repeated rows count once an id. Empty tables give empty results.
+or non-finite components, and rows without an id, take no part; repeated rows count once an id. Vectors of
+another length than most have no inner product with them: they meet those of their own length, by an exact
+join. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -28,8 +30,8 @@ SAMPLE = 16_384
 BLOCK = 16_384
 #: Queries that one task takes at a time.
 QUERIES = 4_096
-#: Candidates of a block that are reranked exactly.
-SHORTLIST = 600
+#: Share of a block's candidates that are reranked exactly, and the least number as a multiple of k.
+SHORTLIST, LEAST_OF_K = 0.04, 5
 
 
 def centres_of(x, k: int, rounds: int, rng):
@@ -84,20 +86,20 @@ def encode(x, books, beam: int = BEAM):
     return codes[rows, top], (final * final).sum(1)
 
 
-def build(rows: DataFrame, k: int, id_col: str, vector_col: str, sample: int = SAMPLE) -> tuple[DataFrame, object, int, int] | None:
-    """The index: one row a block (block, ids, copies' ids, codes, norms, vectors); its codebooks; the dimension; the number of blocks."""
+def build(rows: DataFrame, k: int, id_col: str, vector_col: str, sample: int = SAMPLE) -> tuple[DataFrame, object, int, int, DataFrame] | None:
+    """The index: one row a block (block, ids, copies' ids, codes, norms, vectors); its codebooks; the dimension; the number of blocks; classes of other dimensions."""
     import numpy as np
 
     usable = rows.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & F.col("id").isNotNull()).distinct()
     place = F.row_number().over(Window.partitionBy("v").orderBy("id"))
     kept = usable.withColumn("place", place).where(F.col("place") <= k + 1)
     classes = materialise(kept.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).withColumn("dims", F.size("v")), "ann-classes")
-    common = classes.groupBy("dims").count().orderBy(F.desc("count")).limit(1).collect()
-    if not common:
+    most = classes.groupBy("dims").count().orderBy(F.desc("count"), "dims").limit(1).collect()
+    if not most:
         return None
-    dims = common[0]["dims"]
-    if classes.where(F.col("dims") != dims).limit(1).count():
-        raise ValueError("vectors of different lengths have no inner product")
+    dims = most[0]["dims"]
+    odd = classes.where(F.col("dims") != dims)
+    classes = classes.where(F.col("dims") == dims)
     fit_on = classes.orderBy(F.xxhash64("v")).limit(sample).select("v").toArrow().column(0).combine_chunks()
     books = fit(fit_on.flatten().to_numpy(zero_copy_only=False).reshape(len(fit_on), dims).astype(np.float32))
     blocks = max(1, -(-classes.count() // BLOCK))
@@ -118,18 +120,27 @@ def build(rows: DataFrame, k: int, id_col: str, vector_col: str, sample: int = S
                 )
 
     coded = shares.repartition("share").select((F.col("share") % blocks).alias("block"), "ids", "v").mapInArrow(one, "block long, ids array<long>, code binary, norm float, x binary")
-    return materialise(coded, "ann-index"), books, dims, blocks
+    return materialise(coded, "ann-index"), books, dims, blocks, odd
 
 
-def search(rows: DataFrame, queries: DataFrame, k: int = 20, shortlist: int = SHORTLIST, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+def exact_of_odd(odd: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """(query_id, vec_id, score) among vectors of rare lengths: each length meets itself by a join on it."""
+    inner = F.aggregate(F.zip_with("q", "v", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    asked = queries.select(F.col("id").alias("query_id"), F.col("v").alias("q"), F.size("v").alias("dims"))
+    met = asked.join(odd, "dims").select("query_id", F.explode("ids").alias("vec_id"), inner.alias("score"))
+    return met.where("query_id <> vec_id")
+
+
+def search(rows: DataFrame, queries: DataFrame, k: int = 20, shortlist: float = SHORTLIST, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """(query_id, rank, vec_id, score) of each query's k nearest rows but itself; queries: rows of the same columns."""
     spark = rows.sparkSession
     index = build(rows, k, id_col, vector_col)
     if index is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    coded, books, dims, blocks = index
-    asked = queries.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & (F.size("v") == dims) & F.col("id").isNotNull()).distinct()
-    asked = materialise(asked, "ann-queries")
+    coded, books, dims, blocks, odd = index
+    every = queries.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where(valid(F.col("v")) & F.col("id").isNotNull()).distinct()
+    every = materialise(every, "ann-queries")
+    asked = every.where(F.size("v") == dims)
     runs = max(1, -(-asked.count() // QUERIES))
     numbers = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
     # each run of queries meets each block of candidates
@@ -148,7 +159,7 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 20, shortlist: int = SH
         x = np.frombuffer(b"".join(right["x"]), np.float64).reshape(len(right), -1)
         ids = right["ids"].to_numpy()
         columns = [np.ascontiguousarray(codes[:, m]) for m in range(codes.shape[1])]
-        most = min(shortlist, len(x))
+        most = min(len(x), max(LEAST_OF_K * k, int(np.ceil(shortlist * len(x)))))
         out_q, out_v, out_s = [], [], []
         for i in range(0, len(q), 64):
             part = q[i : i + 64]
@@ -173,5 +184,6 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 20, shortlist: int = SH
         return pd.DataFrame({"query_id": np.asarray(out_q, np.int64), "vec_id": np.asarray(out_v, np.int64), "score": np.asarray(out_s, np.float64)})
 
     met = asks.groupBy("block", "run").cogroup(held.groupBy("block", "run")).applyInPandas(compare, "query_id long, vec_id long, score double")
+    met = met.unionByName(exact_of_odd(odd, every.where(F.size("v") != dims), k))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return met.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -20,7 +20,7 @@ l AS (SELECT a.vec_id AS a, b.vec_id AS b FROM e a JOIN e b ON a.label = b.label
 r AS (SELECT vec_id AS id, vec_id AS r FROM embeddings UNION SELECT r.id, l.b FROM r JOIN l ON l.a = r.r)
 SELECT id AS vec_id, (SELECT count(*) FROM l WHERE l.a = id) AS n_links, min(r) AS component_id, id = min(r) AS kept FROM r GROUP BY id"""
 
-#: Exact neighbours: on tables this small the search's shortlists hold them all.
+#: Exact neighbours. On tables this small the codes tell vectors apart so well that the search, which reranks a fifth, finds them all.
 NEAREST = f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings WHERE {VALID})
 SELECT query_id, rank, vec_id, score FROM (SELECT q.vec_id AS query_id, e.vec_id, list_inner_product(q.v, e.v) AS score, row_number() OVER (PARTITION BY q.vec_id ORDER BY list_inner_product(q.v, e.v) DESC, e.vec_id)::INTEGER AS rank
  FROM e q JOIN e ON q.vec_id % 20 = 0 AND q.vec_id <> e.vec_id) WHERE rank <= 20"""
