@@ -44,5 +44,6 @@ def components(links: DataFrame) -> DataFrame:
     for step in pointed[1:]:
         out = out.join(step.select(F.col("node").alias("root"), "to"), "root", "left").select("node", F.coalesce("to", "root").alias("root"))
     out = materialise(out, "roots")
+    discard(links, *pointed)
     least = out.groupBy("root").agg(F.min("node").alias("component"))
     return out.join(least, "root").select("node", "component")

@@ -5,8 +5,8 @@
 2. Two signatures at a distance (number of differing codes) of at most RADIUS agree, by the pigeonhole
    principle, in one of the CHUNKS chunks up to RADIUS // CHUNKS codes. Each class is therefore entered
    under every chunk with every choice of allowed wrong codes left out; classes that share an entry are
-   candidates, which takes in all pairs under the distance. A pair at the similarity asked for shares
-   no entry with a probability of about 1e-6 (miss_rate()).
+   candidates, which takes in all pairs under the distance; those beyond WIDEST are not looked at. A pair at
+   the similarity asked for is missed by either with a probability of a few in a million (miss_rate()).
 3. Links. Every class is compared, on the full sets, with the smallest class in its entries that it shares
    most entries with; components of these links are contracted. Entries that still hold more than one
    component say which classes have candidates elsewhere. Classes stay in blocks of about BLOCK that are
@@ -15,7 +15,8 @@
 
 Texts: null, empty or without words have no shingles and link with nothing; shorter texts than a shingle
 are one shingle. Repeated rows and equal texts are one class. A row without an id links with nothing and
-has no component; it is kept. Empty tables give empty results.
+has no component; it is kept. Empty tables give empty results. Long texts are hashed PART bytes at a time
+and take some 40 bytes a word beyond their own size.
 """
 
 from __future__ import annotations
@@ -28,18 +29,22 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 from .components import components
 
 CODES, CHUNKS, RADIUS = 32, 8, 15
+#: Pairs that share an entry are looked at up to this distance.
+WIDEST = RADIUS + 4
 #: Classes whose texts one call compares with as many others.
 BLOCK = 512
 #: Classes of an entry whose signatures one call compares with as many others.
 ENTRY_BLOCK = 4_096
 #: Rows of small groups that are handed to one call together.
 CALL_SIGNATURES, CALL_TEXTS = 16_384, 256
-#: Characters worked on at a time.
+#: Bytes worked on at a time.
 PART = 1_000_000
+#: Base of the words' polynomials.
+BASE = 0x9E3779B97F4A7C15
 
 LOWER = {c: c + 32 for c in range(65, 91)}
 SPACES = re.compile("[\x20\x09-\x0d]+")
@@ -55,10 +60,11 @@ def entries_per_class() -> int:
 
 
 def miss_rate(similarity: float) -> float:
-    """Probability that a pair of this similarity shares no entry."""
+    """Bound on the probability that a pair of this similarity shares no entry or lies beyond the widest distance."""
     per = CODES // CHUNKS
     found = sum(math.comb(per, e) * (1 - similarity) ** e * similarity ** (per - e) for e in range(chunk_errors() + 1))
-    return (1 - found) ** CHUNKS
+    far = sum(math.comb(CODES, e) * (1 - similarity) ** e * similarity ** (CODES - e) for e in range(WIDEST + 1, CODES + 1))
+    return (1 - found) ** CHUNKS + far
 
 
 def mixed(x):
@@ -70,31 +76,89 @@ def mixed(x):
     return x ^ (x >> np.uint64(32))
 
 
-def word_hashes(texts: list[str | None]):
-    """64-bit hashes of all words of the texts, one after the other, and where each text's words begin.
+def is_space(data):
+    return (data == 32) | ((data >= 9) & (data <= 13))
 
-    Words are cut on the UTF-8 bytes; a word's hash is its polynomial in a fixed odd base, taken from
-    running sums over all bytes, then spread and mixed with the word's length."""
+
+def word_hashes(joined):
+    """64-bit hashes of all words in UTF-8 bytes, and where each word begins.
+
+    A word's hash is its polynomial in a fixed odd base, taken from running sums over all bytes, then spread
+    and mixed with the word's length. Takes some 50 bytes of memory a byte; hashes_of() keeps to PART bytes."""
     import numpy as np
 
-    data = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
-    joined = np.frombuffer(b" ".join(data) + b" ", np.uint8)
-    lengths = np.fromiter(map(len, data), np.int64, len(data))
-    begins = np.cumsum(lengths + 1) - lengths - 1
-    space = (joined == 32) | ((joined >= 9) & (joined <= 13))
-    upper = (joined >= 65) & (joined <= 90)
-    letters = joined + (upper * np.uint8(32))
+    space = is_space(joined)
     edge = np.flatnonzero(space[1:] != space[:-1]) + 1
-    if not space[0]:
+    if len(space) and not space[0]:
         edge = np.concatenate([np.zeros(1, edge.dtype), edge])
+    if len(space) and not space[-1]:
+        edge = np.append(edge, len(space))
     first, last = edge[0::2], edge[1::2]
-    base, inverse = np.uint64(0x9E3779B97F4A7C15), pow(0x9E3779B97F4A7C15, -1, 1 << 64)
+    base, inverse = np.uint64(BASE), pow(BASE, -1, 1 << 64)
     n = len(joined)
-    powers = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n - 1, base, np.uint64)]))
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((letters.astype(np.uint64) + np.uint64(1)) * powers)])
-    back = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(n - 1, np.uint64(inverse), np.uint64)]))
-    hashes = mixed((sums[last] - sums[first]) * back[first] + (last - first).astype(np.uint64))
-    return hashes, np.searchsorted(first, begins)
+    powers = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(max(0, n - 1), base, np.uint64)]))[:n]
+    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((lower_bytes(joined).astype(np.uint64) + np.uint64(1)) * powers)])
+    back = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(max(0, n - 1), np.uint64(inverse), np.uint64)]))[:n]
+    return mixed((sums[last] - sums[first]) * back[first] + (last - first).astype(np.uint64)), first
+
+
+def lower_bytes(data):
+    import numpy as np
+
+    return data + (((data >= 65) & (data <= 90)) * np.uint8(32))
+
+
+def long_word_hash(data) -> int:
+    """Hash of one word of any length, PART bytes at a time; equal to that of word_hashes()."""
+    import numpy as np
+
+    powers = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(PART - 1, np.uint64(BASE), np.uint64)]))
+    total, shift = 0, 1
+    for at in range(0, len(data), PART):
+        part = lower_bytes(data[at : at + PART]).astype(np.uint64) + np.uint64(1)
+        total += shift * int((part * powers[: len(part)]).sum(dtype=np.uint64))
+        shift = shift * pow(BASE, len(part), 1 << 64) % (1 << 64)
+    return int(mixed(np.asarray([(total + len(data)) % (1 << 64)], np.uint64))[0])
+
+
+def hashes_of(joined):
+    """word_hashes() of bytes of any number: cut at white space into parts of at most PART bytes, words longer than that alone."""
+    import numpy as np
+
+    if len(joined) <= PART:
+        return word_hashes(joined)
+    hashes, begins, at = [], [], 0
+    while at < len(joined):
+        end = min(at + PART, len(joined))
+        if end < len(joined):
+            gaps = np.flatnonzero(is_space(joined[at:end]))
+            if len(gaps):
+                end = at + int(gaps[-1]) + 1
+            else:  # a word longer than a part: to its end
+                while end < len(joined):
+                    gaps = np.flatnonzero(is_space(joined[end : end + PART]))
+                    end = end + int(gaps[0]) if len(gaps) else min(end + PART, len(joined))
+                    if len(gaps):
+                        break
+                hashes.append(np.asarray([long_word_hash(joined[at:end])], np.uint64))
+                begins.append(np.asarray([at], np.int64))
+                at = end
+                continue
+        h, first = word_hashes(joined[at:end])
+        hashes.append(h)
+        begins.append(first + at)
+        at = end
+    return np.concatenate(hashes), np.concatenate(begins)
+
+
+def hashes_by_text(texts: list[str | None]):
+    """Hashes of all words of the texts, one after the other, and where each text's words begin."""
+    import numpy as np
+
+    data = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+    lengths = np.fromiter(map(len, data), np.int64, len(data))
+    hashes, first = hashes_of(np.frombuffer(b" ".join(data) + b" ", np.uint8))
+    return hashes, np.searchsorted(first, np.cumsum(lengths + 1) - lengths - 1)
 
 
 def shingle_sets(texts: list[str | None], words: int) -> Iterator:
@@ -107,7 +171,7 @@ def shingle_sets(texts: list[str | None], words: int) -> Iterator:
         while end < len(texts) and (end == at or size + len(texts[end] or "") <= PART):
             size += len(texts[end] or "")
             end += 1
-        hashes, begins = word_hashes(texts[at:end])
+        hashes, begins = hashes_by_text(texts[at:end])
         ends = np.append(begins[1:], len(hashes))
         step = np.uint64(0xD6E8FEB86659FD93)
         run = hashes[: max(0, len(hashes) - words + 1)].copy()
@@ -247,8 +311,10 @@ def place_classes(classes: DataFrame, found: DataFrame, star: DataFrame) -> Data
     now = classes.join(of, "id", "left").withColumn("component", F.coalesce("component", "id"))
     hub = star.join(found.select(F.col("node").alias("b"), F.col("component").alias("hub")), "b", "left").select(F.col("a").alias("id"), F.coalesce("hub", "b").alias("hub"))
     now = now.join(hub, "id", "left").withColumn("home", F.coalesce("hub", "component")).drop("hub")
-    sizes = now.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("slots"))
-    return now.join(sizes, "home").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), F.col("slots")).alias("slot"))
+    # one row in BLOCK classes at most: homes of a single slot need no join partner
+    sizes = now.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("slots")).where("slots > 1")
+    slots = F.coalesce("slots", F.lit(1).cast("long"))
+    return now.join(sizes, "home", "left").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), slots).alias("slot"))
 
 
 def together(rows: DataFrame, keys: list[str], n: int, size: int) -> DataFrame:
@@ -304,7 +370,7 @@ def visits(entered: DataFrame, placed: DataFrame, percent: int) -> DataFrame:
                 if not len(others):
                     continue
                 wrong = (codes[others] != codes[i]).reshape(len(others), CHUNKS, -1).sum(2)
-                near = (wrong.sum(1) <= RADIUS + 3) & ((wrong <= chunk_errors()).argmax(1) == chunk) & (first_choice | (wrong[:, chunk] == chunk_errors()))
+                near = (wrong.sum(1) <= WIDEST) & ((wrong <= chunk_errors()).argmax(1) == chunk) & (first_choice | (wrong[:, chunk] == chunk_errors()))
                 for j in others[near]:
                     # one of the two travels: that of the greater home number
                     a, b = (i, j) if (home[i], slot[i], ids[i]) >= (home[j], slot[j], ids[j]) else (j, i)
@@ -377,7 +443,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     visiting = materialise(visits(entered, placed, percent), "visits")
     more = materialise(rest_links(visiting, placed, texts, words, percent), "rest-links")
     if not more.isEmpty():
-        found = components(links.unionByName(more))
+        star_found, found = found, components(links.unionByName(more))
+        discard(star_found)
+    discard(entered, wanted, links, placed, visiting, more)
     of_class = classes.join(found.select(F.col("node").alias("id"), "component"), "id", "left").select("set_1", "set_2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("c"))
     out = described.join(of_class, ["set_1", "set_2", "n_shingles"], "left")
     component = F.when((F.col("n_shingles") > 0) & F.col("id").isNotNull(), F.coalesce("c", "id")).otherwise(F.col("id"))
