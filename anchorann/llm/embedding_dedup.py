@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 from .components import components
 
 #: Rows that the codebooks are fitted on, at most.
@@ -182,6 +182,7 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.98, target_recall: float
         return pd.DataFrame(out).astype("int64")
 
     found = materialise(met.groupBy("label", "cell", "run", "block").applyInPandas(compare, "id long, links long, to long"), "vector-links")
+    discard(visits)
     odd = classes.where(F.col("dims") != dims[0]).select("label", "id", "copies", "v")
     if not odd.isEmpty():
         found = found.unionByName(brute(odd, cosine))
