@@ -97,6 +97,7 @@ def mix(
         .drop("run_start", "blocks")
     )
     ranked = common.materialise(ranked, "mix-ranked")
+    common.discard(rows, sources)
 
     gaps = ranked.groupBy("mix_source").agg((F.max("rest") - F.coalesce(F.max(F.when(F.col("inside"), F.col("upto"))), F.lit(0))).alias("gap"))
     gaps = gaps.withColumnRenamed("mix_source", "g_source")
