@@ -158,14 +158,14 @@ def shard(docs: DataFrame, shards: int = 8, id_col: str = "doc_id", text_col: st
     elif columns is not None:
         rows = rows.select(*dict.fromkeys([*columns, id_col, "size", "text_crc32", "order_key"]))
     rows = rows.withColumn("shard", at)
-    # slots: runs of a shard are numbered apart, after the rows of the runs before them
+    # slots: runs of a shard are numbered apart, after the rows of the runs before them; rows without an id are dealt by text
     blocks = max(1, -(-slim.count() // BLOCK_ROWS))
-    block = F.pmod(F.xxhash64(F.col(id_col)), F.lit(blocks)).cast("int")
-    slim = slim.withColumns({"shard": at, "block": block})
-    counts = slim.groupBy("shard", "block").agg(F.count("*").alias("n"))
-    before = Window.partitionBy("shard").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
-    counts = counts.select(F.col("shard").alias("c_shard"), F.col("block").alias("c_block"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"))
-    inside = Window.partitionBy("shard", "block").orderBy(id_col, "order_key")
-    placed = rows.withColumn("block", block).withColumn("nth", F.row_number().over(inside) - 1)
-    placed = placed.join(counts, (F.col("shard") == F.col("c_shard")) & (F.col("block") == F.col("c_block")), "left")
-    return placed.withColumn("slot", (F.col("first") + F.col("nth")).cast("long")).drop("c_shard", "c_block", "first", "nth", "block", "order_key")
+    block = F.pmod(F.xxhash64(F.col(id_col), F.when(F.col(id_col).isNull(), F.col("order_key"))), F.lit(blocks)).cast("int")
+    slim = slim.withColumns({"shard": at, "__block": block})
+    counts = slim.groupBy("shard", "__block").agg(F.count("*").alias("n"))
+    before = Window.partitionBy("shard").orderBy("__block").rowsBetween(Window.unboundedPreceding, -1)
+    counts = counts.select(F.col("shard").alias("__c_shard"), F.col("__block").alias("__c_block"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("__first"))
+    inside = Window.partitionBy("shard", "__block").orderBy(id_col, "order_key")
+    placed = rows.withColumn("__block", block).withColumn("__nth", F.row_number().over(inside) - 1)
+    placed = placed.join(counts, (F.col("shard") == F.col("__c_shard")) & (F.col("__block") == F.col("__c_block")), "left")
+    return placed.withColumn("slot", (F.col("__first") + F.col("__nth")).cast("long")).drop("__c_shard", "__c_block", "__first", "__nth", "__block", "order_key")
