@@ -10,10 +10,12 @@ A shard file holds documents in ascending key order:
 
 Keys are the ids as 9 bytes that sort as the ids do, null first. Values are ids as little-endian
 integers. A look-up asks the filter, searches the index, then a block's restart points. Shards follow
-one another in key order, so the manifest (one row a shard) is the index of the whole data set.
+one another in key order, so the manifest (one row a shard) is the index of the whole data set; the rows of an id
+that very many rows have may go on in the next shard.
 
 Files are written under another name and moved into place: a task that runs twice leaves one file.
-Null texts count as empty (the end id alone); repeated ids keep all their rows; empty tables give shards
+Null texts count as empty (the end id alone); repeated ids keep all their rows, in the order of their texts'
+hashes; empty tables give shards
 without entries or no shards.
 """
 
@@ -251,7 +253,10 @@ def write(docs: DataFrame, path: str, tokenizer: str, spaced: bool, end_id: int,
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(row, types, strict=True)], names=names)
 
     keyed = docs.select(F.col(id_col).cast("long").alias("k"), F.col(text_col).alias("v"))
-    ordered = keyed.repartitionByRange(F.col("k").asc_nulls_first()).sortWithinPartitions(F.col("k").asc_nulls_first())
+    # rows of one id follow in the order of their texts' hashes, so that every run writes the same; they may be dealt
+    # to several shards, as a repeated id is cut by the hash as well
+    order = [F.col("k").asc_nulls_first(), F.xxhash64("v")]
+    ordered = keyed.repartitionByRange(*order).sortWithinPartitions(*order)
     return common.materialise(ordered.mapInArrow(one_shard, MANIFEST), "sst-manifest")
 
 
