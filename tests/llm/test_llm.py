@@ -1,3 +1,4 @@
+import hashlib
 import re
 import zlib
 from collections import Counter
@@ -216,6 +217,16 @@ def test_odd_rows_of_near_duplicates(odd):
     assert got[4]["component_id"] == 3 and got[1]["n_shingles"] == got[2]["n_shingles"] == 0 and got[1]["kept"]
 
 
+def test_long_texts_are_hashed_in_parts(monkeypatch):
+    rng = np.random.default_rng(1)
+    text = " ".join("x" * int(n) + str(n) for n in rng.integers(1, 300, 500)) + "  " + "Ab" * 5_000 + " \n end" + "Z" * 3_000
+    whole = minhash_dedup.hashes_by_text(["a b", text, "", text + " "])
+    monkeypatch.setattr(minhash_dedup, "PART", 700)
+    parts = minhash_dedup.hashes_by_text(["a b", text, "", text + " "])
+    assert np.array_equal(whole[0], parts[0]) and np.array_equal(whole[1], parts[1])
+    assert [len(x) for x in minhash_dedup.shingle_sets(["a b", text, "", None], 2)] == [1, len(set(zip(word_list(text.lower()), word_list(text.lower())[1:], strict=False))), 0, 0]
+
+
 def test_signature_retrieval_is_guaranteed():
     assert minhash_dedup.miss_rate(0.8) < 2e-6
     rng = np.random.default_rng(3)
@@ -273,7 +284,7 @@ def test_additive_search(spark):
     good = {i: np.array(v, np.float64) for i, v, _ in rows if i is not None and v and None not in v and np.isfinite(v).all() and any(v)}
     asked = df.where("vec_id % 20 = 0")
     got = {}
-    for r in ann_additive.search(df, asked, k=7, shortlist=1_000).collect():
+    for r in ann_additive.search(df, asked, k=7, shortlist=1.0).collect():
         got.setdefault(r["query_id"], {})[r["rank"]] = (r["vec_id"], round(r["score"], 9))
     for q in (i for i in good if i % 20 == 0):
         want = sorted(((round(-(good[q] @ v), 9), j) for j, v in good.items() if j != q))[:7]
@@ -293,13 +304,44 @@ def test_additive_codes_and_recall(spark):
     assert ((x - back) ** 2).sum() <= ((x - greedy) ** 2).sum()
     ids = [r["vec_id"] for r in rows.collect()]
     found = {}
-    for r in ann_additive.search(rows, rows.where("vec_id % 20 = 0"), k=20, shortlist=100).collect():
+    for r in ann_additive.search(rows, rows.where("vec_id % 20 = 0"), k=20).collect():
         found.setdefault(r["query_id"], set()).add(r["vec_id"])
-    hit = 0
+    assert recall(found, ids, x) >= 0.9
+
+
+def recall(found, ids, x):
+    hit, ids, x = 0, np.array(ids), x.astype(float)
     for q, got in found.items():
-        s = x.astype(float) @ x[ids.index(q)].astype(float)
-        hit += len(got & {ids[j] for j in np.argsort(-s) if ids[j] != q and True} & set(np.array(ids)[np.argsort(-np.where(np.array(ids) == q, -9, s))[:20]].tolist()))
-    assert hit / (20 * len(found)) >= 0.9
+        near = ids[np.argsort(-np.where(ids == q, -np.inf, x @ x[ids == q][0]))[:20]]
+        hit += len(got & set(near.tolist()))
+    return hit / (20 * len(found))
+
+
+def test_additive_search_over_many_blocks(spark, monkeypatch):
+    """Recall of the shipped settings where vectors have no clusters and the codes are far from exact."""
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((6_000, 48)).astype(np.float32)
+    rows = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>").persist()
+    for block in (ann_additive.BLOCK, 1_000):
+        monkeypatch.setattr(ann_additive, "BLOCK", block)
+        found = {}
+        for r in ann_additive.search(rows, rows.where("vec_id % 20 = 0"), k=20).collect():
+            found.setdefault(r["query_id"], set()).add(r["vec_id"])
+        assert len(found) == 300 and recall(found, list(range(6_000)), x) >= 0.9
+
+
+def test_vectors_of_other_lengths_meet_their_own(spark):
+    rng = np.random.default_rng(9)
+    rows = [(i, rng.standard_normal(8).tolist()) for i in range(60)] + [(i, rng.standard_normal(3).tolist()) for i in range(60, 90)] + [(200, [1.0, 2.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {}
+    for r in ann_additive.search(df, df.where("vec_id % 20 = 0"), k=5, shortlist=1.0).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"]))
+    x = dict(rows)
+    for q in (0, 20, 40, 60, 80):
+        want = sorted((-float(np.dot(x[q], v)), j) for j, v in rows if j != q and len(v) == len(x[q]))[:5]
+        assert [v for _, v in sorted(got[q])] == [j for _, j in want]
+    assert 200 not in got
 
 
 # classifiers ----------------------------------------------------------------------------------------
@@ -315,6 +357,65 @@ def test_languages(docs, odd):
     assert language_id.learn(docs.where("false"), "doc_id", "text", "lang") == {}
 
 
+def brute_grams(text):
+    """n-grams and their counts; an n-gram is (length, hash), the hash from whole numbers alone."""
+    out = Counter()
+    word = ""
+    for ch in (text or "").lower() + " ":
+        if ch.isalpha():
+            word += ch
+            continue
+        codes = [0, *map(ord, word), 0]
+        spread = [(c + 1) * 0xD1B54A32D192ED03 % (1 << 64) for c in codes]
+        out.update(spread[1:-1])
+        for n in range(2, 5):
+            for i in range(len(codes) - n + 1) if word else ():
+                h = spread[i]
+                for x in spread[i + 1 : i + n]:
+                    h = (h * 0x9E3779B97F4A7C15 + x) % (1 << 64)
+                out[h ^ n] += 1
+        word = ""
+    return out
+
+
+def brute_languages(texts, learned_from):
+    """(language, score) of each text by distances of ranks, profiles as lists."""
+    top = lambda counts: [g for g, _ in sorted(counts.items(), key=lambda x: (-x[1], x[0]))[: language_id.TOP]]
+    sums: dict = {}
+    for lang, text in learned_from:
+        sums.setdefault(lang, Counter()).update(brute_grams(text))
+    profiles = {lang: {g: r for r, g in enumerate(top(c))} for lang, c in sorted(sums.items()) if c}
+    out = []
+    for text in texts:
+        own = top(brute_grams(text))
+        if not own or not profiles:
+            out.append(("und", 0.0))
+            continue
+        far = {lang: sum(abs(p[g] - r) if g in p else language_id.TOP for r, g in enumerate(own)) for lang, p in profiles.items()}
+        best = min(far, key=lambda x: (far[x], x))
+        out.append((best, 1 - far[best] / (language_id.TOP * len(own))))
+    return out
+
+
+def test_languages_against_brute_force(spark, docs, odd):
+    for df in (docs, odd.select("doc_id", "text", "lang")):
+        rows = df.select("doc_id", "text", "lang").collect()
+        profiles = language_id.learn(df, "doc_id", "text", "lang")
+        got = Counter((r["text"], r["lang_pred"], round(r["score"], 9)) for r in language_id.predict(df, profiles, keep=["text"]).collect())
+        want = brute_languages([r["text"] for r in rows], [(r["lang"], r["text"]) for r in rows if r["lang"] is not None and r["text"] is not None])
+        assert got == Counter((r["text"], lang, round(score, 9)) for r, (lang, score) in zip(rows, want, strict=True))
+
+
+def test_a_dirty_language_column_is_learned_from(spark, docs, monkeypatch):
+    noise = spark.range(300).select((F.col("id") + 10_000).alias("doc_id"), F.concat(F.lit("noise "), F.col("id")).alias("text"), F.concat(F.lit("x"), F.col("id")).alias("lang"))
+    dirty = docs.select("doc_id", "text", "lang").unionByName(noise)
+    monkeypatch.setattr(language_id, "MOST_LANGUAGES", 50)
+    profiles = language_id.learn(dirty, "doc_id", "text", "lang")
+    assert len(profiles) == 50 and set(profiles) > {"en", "fr", "de", "es"}
+    got = language_id.predict(docs, profiles, keep=["lang"]).collect()
+    assert np.mean([r["lang"] == r["lang_pred"] for r in got]) >= 0.95
+
+
 def test_long_texts_are_counted_whole(monkeypatch):
     text = "Some words, andmore wörds; " * 500
     whole = language_id.counted(text)
@@ -340,6 +441,79 @@ def test_quality(spark, docs, odd):
     assert quality.classify(big.where("false"), labels).count() == 0
 
 
+def brute_posteriors(rows, labels):
+    """rows (id, text, site, path), labels id -> 0 or 1; posteriors in the order of the rows."""
+    logit = lambda p: np.log(p / (1 - p))
+    texts: dict = {}
+    for i, t, *_ in rows:
+        if i in labels:
+            texts[i] = min([x for x in (t, texts.get(i, t)) if x is not None], default=None)
+    x = np.array([quality.features(t).astype(np.float32) for t in texts.values()], float)
+    y = np.array([labels[i] for i in texts], float)
+    weights, base = (quality.fit(x, y), y.mean()) if len(y) and 0 < y.sum() < len(y) else (np.zeros(263), 0.5)
+    raw = [float(np.clip(quality.features(t) @ weights, -30, 30)) for _, t, *_ in rows]
+    vote = [float(labels.get(i, 1 / (1 + np.exp(-z)))) for (i, *_), z in zip(rows, raw, strict=True)]
+    sites, paths = {}, {}
+    for (_, _, site, path), v in zip(rows, vote, strict=True):
+        for table, key in ((sites, site), (paths, (site, path))):
+            s, n = table.get(key, (0.0, 0))
+            table[key] = (s + v, n + 1)
+    rate = (sum(vote) + 1) / (len(vote) + 2)
+
+    def strength(groups):  # (s, n, centre)
+        spread = sum((n - 1) * (s / n - c) ** 2 for s, n, c in groups)
+        chance = sum((n - 1) * c * (1 - c) / n for s, n, c in groups)
+        total = sum((n - 1) * c * (1 - c) for s, n, c in groups)
+        between = (spread - chance) / total if total > 0 else 0
+        return min(max((1 - between) / between, 2), 2_000) if between > 0 else 2_000
+
+    k1 = strength([(s, n, rate) for s, n in sites.values()])
+    centre = {site: (k1 * rate + s) / (k1 + n) for site, (s, n) in sites.items()}
+    k2 = strength([(s, n, centre[site]) for (site, _), (s, n) in paths.items()])
+    out = []
+    for (_, _, site, path), z, v in zip(rows, raw, vote, strict=True):
+        s, n = sites[site]
+        of_site = (k1 * rate + s - v) / (k1 + n - 1)
+        s, n = paths[site, path]
+        of_path = min(max((k2 * of_site + s - v) / (k2 + n - 1), 1e-6), 1 - 1e-6)
+        out.append(1 / (1 + np.exp(-(z - logit(base) + logit(of_path)))))
+    return out
+
+
+def test_posteriors_against_brute_force(spark, docs):
+    labels = spark.read.parquet(f"{DATA}/labels.parquet")
+    known = {r["doc_id"]: r["quality"] for r in labels.collect()}
+    clash = docs.withColumn("y", F.lit(1)).withColumn("l_id", F.lit(2)).withColumn("t", F.lit("x")).withColumn("l", F.lit(0))
+    rows = docs.select("doc_id", "text", "source", "lang").collect()
+    got = {r["doc_id"]: r["posterior"] for r in quality.classify(clash, labels).collect()}
+    want = brute_posteriors([tuple(r) for r in rows], known)
+    assert max(abs(got[r["doc_id"]] - w) for r, w in zip(rows, want, strict=True)) < 1e-5
+    # repeated documents, null sites and labels of one kind
+    odd_rows = [(1, "a b", None, "p"), (1, "a b", None, "p"), (2, None, "s", None), (3, "", "s", "p"), (None, "x y", "s", "p")]
+    df = spark.createDataFrame(odd_rows, "doc_id long, text string, source string, lang string")
+    found = sorted(r["posterior"] for r in quality.classify(df, labels.where("false")).collect())
+    assert np.allclose(found, sorted(brute_posteriors(odd_rows, {})), atol=1e-9)
+
+
+def test_hosts_and_paths_of_pages(spark):
+    urls = {
+        "https://www.Example.com:8080/en/a/b?x=1#y": ("example.com", "/en/"),
+        "http://user:pw@m.example.net": ("m.example.net", "/"),
+        "//example.org./only": ("example.org", "/"),
+        "example.org/a/": ("example.org", "/a/"),
+        "https:///nothing": (None, None),
+        "": (None, None),
+        None: (None, None),
+    }
+    site, path = quality.site_and_path(F.col("url"))
+    got = spark.createDataFrame([(u,) for u in urls], "url string").select("url", site, path).collect()
+    assert {r[0]: (r[1], r[2]) for r in got} == urls
+    pages = spark.read.parquet(f"{DATA}/pages.parquet").select("page_id", F.col("html").alias("text"), site.alias("host"), path.alias("path"))
+    labels = pages.select("page_id", (F.col("page_id") % 2).alias("quality"))
+    out = quality.classify(pages, labels, id_col="page_id", site_col="host", path_col="path")
+    assert out.where("posterior > 0 AND posterior < 1").count() == pages.count() and pages.where("host IS NULL").count() == 0
+
+
 def test_sparse_sites_are_shrunk(spark):
     rows = [(i, f"text number {i}", "big" if i < 300 else f"s{i}", "p", 0) for i in range(320)]
     df = spark.createDataFrame(rows, DOCS.replace("n_chars", "n").replace("lang", "path").replace("source", "site")).select("doc_id", "text", F.col("path").alias("source"), F.col("site").alias("lang"))
@@ -490,17 +664,89 @@ def test_heavier_documents_come_first(spark):
 
 
 # pipeline -------------------------------------------------------------------------------------------
-def test_pipeline_stages(spark):
+def brute_copies(rows, weights):
+    """Copies of each row (id, source, size) in the mix of corpus_pipeline."""
+    sizes: dict = {}
+    for _, source, size in rows:
+        sizes[source] = sizes.get(source, 0) + size
+    order = sorted(s for s in sizes if s is not None) + [None] * (None in sizes)
+    weight = {s: (3, 1, 2)[i % 3] for i, s in enumerate(order)}
+    left, target, todo = 1.5 * sum(sizes.values()), {}, set(order)
+    while todo:
+        level = left / sum(weight[s] for s in todo)
+        full = {s for s in todo if weight[s] * level > 2 * sizes[s]}
+        target |= {s: 2.0 * sizes[s] for s in full} if full else {s: weight[s] * level for s in todo}
+        left -= sum(2.0 * sizes[s] for s in full)
+        todo = todo - full if full else set()
+    out = {}
+    for source in order:
+        own = []
+        for i, s, size in rows:
+            if s == source:
+                u = (int(hashlib.md5(f"{i}:mix-1".encode()).hexdigest()[:13], 16) + 0.5) / 2**52
+                own.append((-np.log(u) / weights.get(i, 1.0), i, size))
+        own.sort()
+        epochs = int(target[source] // sizes[source]) if sizes[source] else 0
+        rest, upto, gap, later = target[source] - epochs * sizes[source], 0, None, []
+        for _, i, size in own:
+            upto += size
+            inside = upto <= rest and rest > 0
+            gap = rest - upto if inside else gap
+            out[i] = epochs + inside
+            if not inside and size:
+                later.append((i, size))
+        gap = rest if gap is None else gap
+        close = [(abs(size - gap), n, i) for n, (i, size) in enumerate(later) if abs(size - gap) < gap]
+        if close:
+            out[min(close)[2]] += 1
+    return out
+
+
+def test_pipeline_against_brute_force(spark):
+    """Every stage's rows, each on what the stage before it kept."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{DATA}/documents.parquet")
-    extra = spark.createDataFrame([(100_001, None, None, None, None), (100_002, "123 456", "en", "src0", 7)], docs.schema)
-    first = corpus_pipeline.language(spark, docs.unionByName(extra), DATA)
-    assert first.columns == docs.columns and first.count() == docs.count()
-    kept = corpus_pipeline.distinct(spark, docs, DATA)
-    groups = {c for _, c in brute_components({r["doc_id"]: r["text"] for r in docs.collect()}, 5).values()}
-    assert {r["doc_id"] for r in kept.collect()} == groups
-    good = corpus_pipeline.good(spark, docs, DATA)
-    best = spark.read.parquet(f"{DATA}/labels.parquet").where("quality = 1")
-    assert good.join(best, "doc_id").count() >= 0.98 * docs.join(best, "doc_id").count()
+    extra = spark.createDataFrame([(100_001, None, None, None, None), (100_002, "123 456", "en", "src0", 7), (100_003, "", "en", "src0", 0)], docs.schema)
+    before = docs.unionByName(extra)
+    labels = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{DATA}/labels.parquet").collect()}
+    ids = lambda df: sorted(r["doc_id"] for r in df.collect())
+    stages = dict(corpus_pipeline.STAGES)
+
+    rows = before.collect()
+    told = brute_languages([r["text"] for r in rows], [(r["lang"], r["text"]) for r in rows if r["lang"] is not None and r["text"] is not None])
+    after = stages["language ID"](spark, before, DATA).persist()
+    assert ids(after) == sorted(r["doc_id"] for r, (lang, score) in zip(rows, told, strict=True) if lang != "und" and score >= corpus_pipeline.KEEP_LANGUAGE)
+    assert not {100_001, 100_002, 100_003} & set(ids(after)) and after.columns == docs.columns
+
+    rows = after.collect()
+    rated = brute_posteriors([(r["doc_id"], r["text"], r["source"], r["lang"]) for r in rows], labels)
+    after = stages["quality classifier"](spark, after, DATA).persist()
+    assert ids(after) == sorted(r["doc_id"] for r, p in zip(rows, rated, strict=True) if p >= corpus_pipeline.KEEP_QUALITY)
+
+    texts = {r["doc_id"]: r["text"] for r in after.collect()}
+    after = stages["MinHash near-dedup"](spark, after, DATA).persist()
+    assert ids(after) == sorted({c for _, c in brute_components(texts, 5).values()})
+
+    rows = [(r["doc_id"], r["source"], len(word_list(r["text"]))) for r in after.collect()]
+    copies = brute_copies(rows, {i: 2.0 if q == 1 else 0.5 for i, q in labels.items()})
+    after = stages["source mixing"](spark, after, DATA).persist()
+    assert ids(after) == sorted(i for i, n in copies.items() for _ in range(n)) and after.columns == docs.columns
+
+    encoder = tokens.WordEncoder(vocabulary("byte_bpe_50k.json"), True)
+    want: Counter = Counter()
+    for r in after.collect():
+        coded = encoder.tokenizer.encode(r["text"], add_special_tokens=False).ids + [2]
+        for p, (start, n) in enumerate(packing.cut(len(coded), 1024)):
+            want[r["doc_id"], p, start, n, zlib.crc32(np.array(coded[start : start + n], "<u4").tobytes())] += 1
+    got = stages["best-fit packing"](spark, after, DATA).collect()
+    assert Counter((r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in got) == want
+    bins: dict = {}
+    for r in got:
+        bins.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    for places in bins.values():
+        places.sort()
+        assert [o for o, _ in places] == np.cumsum([0, *(n for _, n in places)])[:-1].tolist() and sum(n for _, n in places) <= 1024
+    lengths = [n for b in bins.values() for _, n in b]
+    assert -(-sum(lengths) // 1024) <= len(bins) <= len(packing.best_fit(lengths, 1024))
     assert corpus_pipeline.run(spark, DATA).count() > 0
