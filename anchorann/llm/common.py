@@ -44,6 +44,12 @@ def discard(*tables: DataFrame) -> None:
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def meet(left: DataFrame, right: DataFrame, on, how: str = "inner") -> DataFrame:
+    """A join of two sides that both grow with the input: sorted and merged at every size, so that nothing is broadcast
+    that later won't fit and small runs foretell large ones; hot keys of the left are split as skew."""
+    return left.join(right.hint("merge"), on, how)
+
+
 def word_count(text: Column) -> Column:
     """Number of words; 0 for null."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")

@@ -29,7 +29,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialise
+from .common import discard, materialise, meet
 from .components import components
 
 CODES, CHUNKS, RADIUS = 32, 8, 15
@@ -297,8 +297,8 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Dat
                     keep.append(100 * common >= percent * (len(held[x]) + len(held[y]) - common))
                 yield part.select([0, 1]).filter(pa.array(keep))
 
-    left = pairs.join(texts.select(F.col("id").alias("a"), F.col("t").alias("t_a")), "a")
-    both = left.join(texts.select(F.col("id").alias("b"), F.col("t").alias("t_b")), "b").select("a", "b", "t_a", "t_b")
+    left = meet(pairs, texts.select(F.col("id").alias("a"), F.col("t").alias("t_a")), "a")
+    both = meet(left, texts.select(F.col("id").alias("b"), F.col("t").alias("t_b")), "b").select("a", "b", "t_a", "t_b")
     return both.mapInArrow(one, "a long, b long")
 
 
@@ -308,9 +308,9 @@ def place_classes(classes: DataFrame, found: DataFrame, star: DataFrame) -> Data
     Home is the component of the hub that the class was compared with, so that classes which are much
     alike but not linked share one; a home is dealt out into slots of about BLOCK classes."""
     of = found.select(F.col("node").alias("id"), "component")
-    now = classes.join(of, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    hub = star.join(found.select(F.col("node").alias("b"), F.col("component").alias("hub")), "b", "left").select(F.col("a").alias("id"), F.coalesce("hub", "b").alias("hub"))
-    now = now.join(hub, "id", "left").withColumn("home", F.coalesce("hub", "component")).drop("hub")
+    now = meet(classes, of, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    hub = meet(star, found.select(F.col("node").alias("b"), F.col("component").alias("hub")), "b", "left").select(F.col("a").alias("id"), F.coalesce("hub", "b").alias("hub"))
+    now = meet(now, hub, "id", "left").withColumn("home", F.coalesce("hub", "component")).drop("hub")
     # one row in BLOCK classes at most: homes of a single slot need no join partner
     sizes = now.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("slots")).where("slots > 1")
     slots = F.coalesce("slots", F.lit(1).cast("long"))
@@ -338,12 +338,12 @@ def visits(entered: DataFrame, placed: DataFrame, percent: int) -> DataFrame:
     """(id, home, slot): classes that have a candidate of another component in that block.
 
     Within entries, by sizes and signatures; a pair is looked at in its first common entry only."""
-    rows = entered.select("entry", "id").join(placed, "id")
+    rows = meet(entered.select("entry", "id"), placed, "id")
     per = rows.groupBy("entry").agg(F.min("component").alias("c1"), F.max("component").alias("c2"), F.count("*").alias("members"))
     open_entries = per.where("c1 <> c2").select("entry", F.ceil(F.col("members") / ENTRY_BLOCK).cast("int").alias("blocks"), "members")
     open_entries = materialise(open_entries, "open-entries")
     n = open_entries.agg(F.sum(F.col("members") * F.col("blocks"))).first()[0] or 0
-    rows = rows.join(open_entries.drop("members"), "entry")
+    rows = meet(rows, open_entries.drop("members"), "entry")
     # every pair of blocks of an entry is a task's share; an entry that fits a block is one share
     rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
@@ -384,13 +384,12 @@ def rest_links(visiting: DataFrame, placed: DataFrame, texts: DataFrame, words:
     """Links (a, b) of visitors to classes of the block, on the full sets; one for each component linked to."""
     runs = visiting.groupBy("home", "slot").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("runs"))
     come = visiting.join(runs, ["home", "slot"]).withColumn("run", F.pmod(F.xxhash64("id"), F.col("runs")).cast("int"))
-    come = come.join(placed.select("id", "component"), "id").select("home", "slot", "run", "id", "component", F.lit(True).alias("comes"))
+    come = meet(come, placed.select("id", "component"), "id").select("home", "slot", "run", "id", "component", F.lit(True).alias("comes"))
     stay = placed.select("id", "component", "home", "slot").join(runs, ["home", "slot"])
     stay = stay.withColumn("run", F.explode(F.sequence(F.lit(0), F.col("runs") - 1))).select("home", "slot", "run", "id", "component", F.lit(False).alias("comes"))
     rows = materialise(come.unionByName(stay), "meetings")
     n = rows.count()
-    # one plan at every size: meetings grow with the input, so they are never broadcast, and hot ids are split as skew
-    rows = together(rows, ["home", "slot", "run"], n, CALL_TEXTS).join(texts.hint("merge"), "id")
+    rows = meet(together(rows, ["home", "slot", "run"], n, CALL_TEXTS), texts, "id")
 
     def compare(frame):
         import numpy as np
@@ -432,7 +431,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     entered = materialise(enter(classes), "entries")
 
     hubs = entered.groupBy("entry").agg(F.min("id").alias("b"), F.min("n").alias("n1"), F.max("n").alias("n2"), F.count("*").alias("members")).where("members > 1").select("entry", "b")
-    shared = entered.join(hubs, "entry").where("id <> b").groupBy(F.col("id").alias("a"), "b").count()
+    shared = meet(entered, hubs, "entry").where("id <> b").groupBy(F.col("id").alias("a"), "b").count()
     star = shared.groupBy("a").agg(F.max_by("b", F.struct("count", -F.col("b"))).alias("b"))
     wanted = materialise(star, "star")
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("t"))
@@ -446,7 +445,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
         star_found, found = found, components(links.unionByName(more))
         discard(star_found)
     discard(entered, wanted, links, placed, visiting, more)
-    of_class = classes.join(found.select(F.col("node").alias("id"), "component"), "id", "left").select("set_1", "set_2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("c"))
-    out = described.join(of_class, ["set_1", "set_2", "n_shingles"], "left")
+    of_class = meet(classes, found.select(F.col("node").alias("id"), "component"), "id", "left").select("set_1", "set_2", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("c"))
+    out = meet(described, of_class, ["set_1", "set_2", "n_shingles"], "left")
     component = F.when((F.col("n_shingles") > 0) & F.col("id").isNotNull(), F.coalesce("c", "id")).otherwise(F.col("id"))
     return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id")).withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True)))
