@@ -1,10 +1,18 @@
-"""The stored index: sorted projections by line, with updates; buckets and rings as range filters."""
+"""The stored index: sorted projections by line, with updates; buckets and rings as range filters.
+
+long layout: a list (line, proj, id) in that order, cut into ranges, so that the files' and row groups' limits do
+what the upper levels of a tree do; vectors apart, in the order of their ids. Some places of each line, FENCES of
+them, are kept with the manifest: they bound the look-up of a line's next object and tell how full buckets are.
+wide layout: vectors with all their projections. Parts written later (deltas, tombstones) carry a growing number; of
+an id the newest part counts. One writer at a time."""
 
 from __future__ import annotations
 
 import json
+import re
 import uuid
 from dataclasses import asdict
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -13,6 +21,13 @@ from pyspark.sql import functions as F
 from .lines import draw_lines
 from .params import Params
 
+#: Places of a line that are kept with the manifest.
+FENCES = 1_024
+#: Ranges of a line, and of ids, that one filter asks for; nearer ones are joined.
+RANGES, ID_RANGES = 4, 64
+#: Bytes of a row group of a list.
+LIST_GROUP = 8 << 20
+
 
 def project(objects: DataFrame, lines: np.ndarray) -> DataFrame:
     """(id, vec, proj): projections on all lines, one matrix product a batch."""
@@ -56,6 +71,25 @@ def collision_counts(index: DataFrame, queries: DataFrame, w: float, radius: flo
     return range_join(index.select("id", "line", "proj"), q, "proj", "lo", "hi", 2 * half, ["line"]).groupBy("qid", "id").agg(F.count("*").alias("n"))
 
 
+def joined_ranges(lo: np.ndarray, hi: np.ndarray, most: int) -> list[tuple[float, float]]:
+    """At most `most` ranges that take in all of the given ones: those with the smallest gaps between them are joined."""
+    order = np.argsort(lo, kind="stable")
+    lo, hi = lo[order], np.maximum.accumulate(hi[order])
+    gaps = lo[1:] - hi[:-1]
+    cuts = np.flatnonzero(gaps > 0)
+    if len(cuts) >= most:
+        cuts = np.sort(cuts[np.argsort(-gaps[cuts], kind="stable")[: most - 1]])
+    begins, ends = np.concatenate([[0], cuts + 1]), np.concatenate([cuts, [len(lo) - 1]])
+    return [(lo[b].item(), hi[e].item()) for b, e in zip(begins, ends, strict=True)]
+
+
+def any_of(conditions: list) -> F.Column:
+    """Disjunction as a balanced tree."""
+    while len(conditions) > 1:
+        conditions = [a | b for a, b in zip(conditions[::2], conditions[1::2], strict=False)] + conditions[len(conditions) & ~1 :]
+    return conditions[0] if conditions else F.lit(False)
+
+
 def frequent(counts: DataFrame, l: int) -> DataFrame:  # noqa: E741
     return counts.where(F.col("n") >= l)
 
@@ -65,24 +99,28 @@ class AnchoredIndex:
 
     def __init__(self, spark: SparkSession, path: str) -> None:
         self.spark, self.path = spark, path.rstrip("/")
-        text = spark.read.text(f"{self.path}/manifest", wholetext=True).first()[0]
-        self.manifest = json.loads(text)
+        self.manifest = json.loads(spark.read.text(f"{self.path}/manifest", wholetext=True).first()[0])
         self.params = Params(**self.manifest["params"])
         self.lines = draw_lines(self.params.m, self.manifest["dims"], self.manifest["seed"])
 
     @classmethod
     def build(cls, objects: DataFrame, path: str, params: Params, layout: str = "wide", seed: int = 42, files_per_line: int = 1) -> AnchoredIndex:
-        spark, dims = objects.sparkSession, len(objects.first()["vec"])
+        """objects: (id, vec) with ids that don't repeat."""
+        spark, first = objects.sparkSession, objects.first()
+        dims = len(first["vec"]) if first else 1
         lines = draw_lines(params.m, dims, seed)
         projected = project(objects, lines)
         if layout == "wide":
             projected.write.parquet(f"{path}/wide/base")
         else:
-            projected.select("id", "vec").write.parquet(f"{path}/wide/base")
-            # sorted within ranges of (line, projection): files' and row groups' limits stand for the tree's top
+            # by id, so that candidates are looked up in a few row groups
+            projected.select("id", "vec").repartitionByRange("id").sortWithinPartitions("id").write.parquet(f"{path}/wide/base")
             ordered = long_rows(projected).repartitionByRange(params.m * files_per_line, "line", "proj").sortWithinPartitions("line", "proj", "id")
-            ordered.write.parquet(f"{path}/long/base")
-        manifest = {"params": asdict(params), "dims": dims, "seed": seed, "layout": layout, "n": objects.count()}
+            ordered.write.option("parquet.block.size", LIST_GROUP).parquet(f"{path}/long/base")
+            steps = F.array(*[F.lit(i / FENCES) for i in range(FENCES + 1)])
+            fences = spark.read.parquet(f"{path}/long/base").groupBy("line").agg(F.count("*").alias("n"), F.array_distinct(F.percentile_approx("proj", steps, 8 * FENCES)).alias("places"))
+            fences.coalesce(1).write.parquet(f"{path}/fences")
+        manifest = {"params": asdict(params), "dims": dims, "seed": seed, "layout": layout, "n": spark.read.parquet(f"{path}/wide/base").count()}
         cls.put(spark, path, manifest)
         return cls(spark, path)
 
@@ -90,55 +128,133 @@ class AnchoredIndex:
     def put(spark: SparkSession, path: str, manifest: dict) -> None:
         spark.createDataFrame([(json.dumps(manifest),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
-    def read(self, part: str) -> DataFrame:
-        return self.spark.read.option("recursiveFileLookup", "true").parquet(f"{self.path}/{part}")
-
-    def exists(self, part: str) -> bool:
-        p = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{part}")
-        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(p)
+    # parts ------------------------------------------------------------------------------------------
+    def parts(self, folder: str) -> dict[str, int]:
+        """Names of the parts of a folder that came after the base, and their numbers."""
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{folder}")
+        fs = p.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        found = [f.getPath().getName() for f in fs.listStatus(p)] if fs.exists(p) else []
+        return {m[2]: int(m[1]) for m in (re.fullmatch(r"(\d{9})-(.*)", name) for name in found) if m}
+
+    def number(self, name: str, folder: str) -> int:
+        """The number of a new part; a part of that name keeps its own, so that it replaces itself."""
+        known = {f: self.parts(f) for f in ("wide", "tombstones")}
+        return known[folder].get(name) or 1 + max([0, *(n for f in known.values() for n in f.values())])
+
+    def read(self, folder: str, parts: dict[str, int]) -> DataFrame:
+        return self.spark.read.parquet(*[f"{self.path}/{folder}/{n:09d}-{name}" for name, n in parts.items()])
+
+    def changes(self) -> DataFrame | None:
+        """(id, seq, live): for every id in a later part, the newest one's number and whether it has the object."""
+        late, gone = self.parts("wide"), self.parts("tombstones")
+        rows = [self.read(f, p).select("id", "seq", F.lit(live).alias("live")) for f, p, live in (("wide", late, True), ("tombstones", gone, False)) if p]
+        if not rows:
+            return None
+        return reduce(DataFrame.unionByName, rows).groupBy("id").agg(F.max("seq").alias("seq"), F.max_by("live", "seq").alias("live"))
+
+    def current(self, folder: str, where=None) -> DataFrame:
+        """The rows of a folder's base and later parts that count. where: a condition for all of them, for the files."""
+        keep = (lambda df: df if where is None else df.where(where))
+        base, changes = keep(self.spark.read.parquet(f"{self.path}/{folder}/base")), self.changes()
+        if changes is None:
+            return base
+        rows = base.join(changes, "id", "left_anti")
+        if late := self.parts(folder):
+            newest = changes.where("live").select("id", "seq")
+            rows = rows.unionByName(keep(self.read(folder, late)).join(newest, ["id", "seq"], "left_semi").drop("seq"))
+        return rows
 
     def objects(self) -> DataFrame:
         """(id, vec, ...) without deleted ones; of repeated ids the last one written counts."""
-        rows = self.read("wide")
-        if self.exists("tombstones"):
-            rows = rows.join(self.read("tombstones").select("id").distinct(), "id", "left_anti")
-        return rows
+        return self.current("wide")
 
-    def long(self) -> DataFrame:
-        rows = self.read("long") if self.manifest["layout"] == "long" else long_rows(self.read("wide"))
-        if self.exists("tombstones"):
-            rows = rows.join(self.read("tombstones").select("id").distinct(), "id", "left_anti")
-        return rows
+    def long(self, where=None) -> DataFrame:
+        """(line, proj, id) of the objects that count; where: a condition that reaches the files of a long layout."""
+        if self.manifest["layout"] == "long":
+            return self.current("long", where).select("line", "proj", "id")
+        rows = long_rows(self.objects()).select("line", "proj", "id")
+        return rows if where is None else rows.where(where)
 
     def append(self, objects: DataFrame, name: str | None = None) -> None:
-        """New objects as a delta; a delta of the same name replaces itself (replays change nothing)."""
+        """New objects, or new vectors of known ones, as a delta; of an id repeated in it the greatest vector counts. A
+        delta of the same name replaces itself (replays change nothing)."""
         name = name or uuid.uuid4().hex
-        projected = project(objects, self.lines)
+        seq = self.number(name, "wide")
+        once = objects.groupBy(F.col("id").cast("long").alias("id")).agg(F.max(F.col("vec").cast("array<double>")).alias("vec"))
+        projected = project(once, self.lines).withColumn("seq", F.lit(seq).cast("long"))
+        part = f"{seq:09d}-{name}"
         if self.manifest["layout"] == "wide":
-            projected.write.mode("overwrite").parquet(f"{self.path}/wide/delta-{name}")
+            projected.write.mode("overwrite").parquet(f"{self.path}/wide/{part}")
         else:
-            projected.select("id", "vec").write.mode("overwrite").parquet(f"{self.path}/wide/delta-{name}")
-            long_rows(projected).sortWithinPartitions("line", "proj", "id").write.mode("overwrite").parquet(f"{self.path}/long/delta-{name}")
+            lists = projected.select("id", F.posexplode("proj").alias("line", "proj"), "seq")
+            lists.sortWithinPartitions("line", "proj", "id").write.mode("overwrite").parquet(f"{self.path}/long/{part}")
+            # last, as its name makes the delta count
+            projected.select("id", "vec", "seq").write.mode("overwrite").parquet(f"{self.path}/wide/{part}")
 
     def delete(self, ids: DataFrame, name: str | None = None) -> None:
-        ids.select("id").write.mode("overwrite").parquet(f"{self.path}/tombstones/{name or uuid.uuid4().hex}")
+        """Objects that are there so far; one that is appended later counts again."""
+        name = name or uuid.uuid4().hex
+        seq = self.number(name, "tombstones")
+        ids.select(F.col("id").cast("long"), F.lit(seq).cast("long").alias("seq")).write.mode("overwrite").parquet(f"{self.path}/tombstones/{seq:09d}-{name}")
+
+    def drop(self) -> None:
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(self.path)
+        p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
+
+    def count(self) -> int:
+        return self.manifest["n"] if self.changes() is None else self.objects().count()
 
     def needs_refresh(self) -> bool:
         """Whether the number of objects has doubled, so that m and l should be derived anew."""
-        return self.objects().count() >= 2 * self.manifest["n"]
+        return self.count() >= 2 * self.manifest["n"]
 
     def compact(self, path: str, refresh: bool = True) -> AnchoredIndex:
         """The live objects as a new index; with new parameters if asked (more lines are drawn, old ones stay)."""
         rows = self.objects().select("id", "vec")
         params = self.params
         if refresh:
-            params = Params.derive(params.kind, rows.count(), params.c, params.w, params.delta, r0=params.r0)
+            params = Params.derive(params.kind, self.count(), params.c, params.w, params.delta, r0=params.r0)
         return AnchoredIndex.build(rows, path, params, self.manifest["layout"], self.manifest["seed"])
 
-    def knn_approx(self, queries: DataFrame, k: int, **more) -> DataFrame:
+    # look-ups in the lists --------------------------------------------------------------------------
+    def fences(self) -> list[np.ndarray]:
+        """Some places of each line, ascending; first and last object of the base included."""
+        rows = self.spark.read.parquet(f"{self.path}/fences").collect()  # m rows of FENCES numbers
+        out = [np.zeros(0)] * self.params.m
+        for r in rows:
+            out[r["line"]] = np.asarray(r["places"])
+        return out
+
+    def slices(self, lo: np.ndarray, hi: np.ndarray) -> DataFrame:
+        """List entries within ranges of each line (arrays of a row a range and a column a line; empty where lo > hi).
+
+        A line's ranges are joined to at most RANGES, whose bounds reach the files; more may be read than was asked."""
+        conditions = []
+        for i in range(lo.shape[1]):
+            some = lo[:, i] <= hi[:, i]
+            if some.any():
+                ranges = joined_ranges(lo[some, i], hi[some, i], RANGES)
+                conditions.append((F.col("line") == i) & any_of([F.col("proj").between(a, b) for a, b in ranges]))
+        return self.long(any_of(conditions))
+
+    def vectors(self, ids: np.ndarray) -> DataFrame:
+        """(id, vec) of the objects with ids in the ranges that the given ones make; join with the ids themselves."""
+        if not len(ids):
+            return self.objects().select("id", "vec").where("false")
+        ids = np.unique(ids)
+        return self.current("wide", any_of([F.col("id").between(a, b) for a, b in joined_ranges(ids, ids, ID_RANGES)])).select("id", "vec")
+
+    # searches ---------------------------------------------------------------------------------------
+    def knn_approx(self, queries: DataFrame, k: int, engine: str = "auto", **more) -> DataFrame:
+        """As search.knn_approx. engine: rounds (buckets and rings of the lists), onepass (all vectors), or auto."""
+        from .rounds import knn_from_lists
         from .search import knn_approx
 
-        return knn_approx(self.objects(), queries, k, self.params, seed=self.manifest["seed"], **more)
+        if engine == "auto":
+            engine = self.choose_engine(queries, k) if not set(more) - {"schedule", "skip_stat", "stop"} else "onepass"
+        if engine == "rounds":
+            return knn_from_lists(self, queries, k, **more)
+        return knn_approx(self.objects(), queries, k, self.params, seed=self.manifest["seed"], engine=engine, **more)
 
     def decide(self, queries: DataFrame, radius: float) -> DataFrame:
         from .search import decide_rc_nn
@@ -149,14 +265,30 @@ class AnchoredIndex:
         """(line, n, min, max, sketch): a KLL sketch of each line's projections."""
         return self.long().groupBy("line").agg(F.count("*").alias("n"), F.min("proj").alias("min"), F.max("proj").alias("max"), F.kll_sketch_agg_double("proj").alias("sketch"))
 
+    def bucket_shares(self, queries: DataFrame, radii: list[float]) -> list[float]:
+        """Mean share of a line's objects in the queries' buckets at each radius, as the kept places tell."""
+        from .search import query_blocks
+
+        blocks, fences = query_blocks(queries), self.fences()
+        if not blocks:
+            return [0.0] * len(radii)
+        qh = np.concatenate([qx for _, qx in blocks]) @ self.lines.T
+        share = lambda places, x, side: np.searchsorted(places, x, side) / max(1, len(places))
+        out = []
+        for radius in radii:
+            half = self.params.w * radius / 2
+            out.append(float(np.mean([share(p, qh[:, i] + half, "right") - share(p, qh[:, i] - half, "left") for i, p in enumerate(fences)])))
+        return out
+
     def bucket_share(self, queries: DataFrame, radius: float) -> float:
-        """Mean share of a line's objects in the queries' buckets, from the sketches; tells which engine pays."""
-        half = self.params.w * radius / 2
-        asked = long_rows(project(queries, self.lines)).select("line", "proj")
-        met = asked.join(F.broadcast(self.line_statistics()), "line")  # m rows
-        rank = lambda x: F.kll_sketch_get_rank_double("sketch", x)
-        return float(met.agg(F.avg(rank(F.col("proj") + half) - rank(F.col("proj") - half))).first()[0] or 0.0)
-
-    def choose_engine(self, queries: DataFrame, radius: float, limit: float = 0.05) -> str:
-        """rounds where buckets stay narrow, else one pass."""
-        return "rounds" if self.bucket_share(queries, radius) < limit else "onepass"
+        return self.bucket_shares(queries, [radius])[0]
+
+    def choose_engine(self, queries: DataFrame, k: int = 1) -> str:
+        """rounds if the lists' buckets of the level at which as many objects as the cap lie in one, and of the next, take
+        fewer bytes than the vectors; else one pass over the vectors. A search can't end with emptier buckets."""
+        if self.manifest["layout"] != "long":
+            return "onepass"
+        p = self.params
+        shares = self.bucket_shares(queries, [p.r0 * p.c**j for j in range(64)])
+        level = next((j for j, s in enumerate(shares) if s * self.manifest["n"] >= p.cap(k)), 63)
+        return "rounds" if shares[min(63, level + 1)] * p.m * 12 < 8 * self.manifest["dims"] else "onepass"

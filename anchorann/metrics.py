@@ -29,26 +29,55 @@ def recall_at_k(result: DataFrame, truth: DataFrame, k: int) -> DataFrame:
     return hit.agg((F.count("hit") / F.count("*")).alias("recall"))
 
 
+def bucket_ranks(objects: DataFrame, asked: DataFrame, lines: np.ndarray) -> DataFrame:
+    """(ask, line, lo, hi): entries of a line before and up to the end of the bucket of half width `half` around the
+    projection of vec, for rows (ask, vec, half) of a set of queries. Counted in each task: rows are asks times lines times tasks."""
+    table = asked.select(F.col("ask").cast("long"), F.col("vec").cast("array<double>"), F.col("half").cast("double")).toArrow()
+    x = table.column(1).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, lines.shape[1])
+    shared = objects.sparkSession.sparkContext.broadcast((lines, table.column(0).to_numpy(), x @ lines.T, table.column(2).to_numpy()))
+
+    def one(arrow):
+        import pyarrow as pa
+
+        from .search import as_matrix
+
+        lines, asks, qh, half = shared.value
+        lo, hi = np.zeros(qh.shape, np.int64), np.zeros(qh.shape, np.int64)
+        for batch in arrow:
+            for start in range(0, batch.num_rows, 4_096):
+                h = np.sort(as_matrix(batch.slice(start, 4_096).column(1), lines.shape[1]) @ lines.T, axis=0)
+                for i in range(len(lines)):
+                    lo[:, i] += np.searchsorted(h[:, i], qh[:, i] - half, "left")
+                    hi[:, i] += np.searchsorted(h[:, i], qh[:, i] + half, "right")
+        for i in range(len(lines)):
+            yield pa.RecordBatch.from_arrays([pa.array(asks), pa.array(np.full(len(asks), i, np.int32)), pa.array(lo[:, i]), pa.array(hi[:, i])], names=["ask", "line", "lo", "hi"])
+
+    parts = objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, "ask long, line int, lo long, hi long")
+    return parts.groupBy("ask", "line").agg(F.sum("lo").alias("lo"), F.sum("hi").alias("hi"))
+
+
+def bucket_pages(ranks: DataFrame, per_page: int) -> DataFrame:
+    """(ask, pages): pages between the ranks of the buckets' ends, over all lines; an empty bucket takes one to find that out."""
+    pages = F.when(F.col("hi") > F.col("lo"), F.floor((F.col("hi") - 1) / per_page) - F.floor(F.col("lo") / per_page) + 1).otherwise(1)
+    return ranks.groupBy("ask").agg(F.sum(pages).alias("pages"))
+
+
+def half_width(params: Params, level: str):
+    return F.lit(params.w * params.r0 / 2) * F.pow(F.lit(float(params.c)), F.col(level))
+
+
 def page_cost(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
     """(qid, find_pages, verify_pages): pages of the final buckets on all lines, and of the candidates.
 
     A line's bucket takes the pages between the ranks of its ends; rounds read each of them once."""
-    from .index import long_rows, project
     from .lines import draw_lines
 
-    per_page = page // entry
-    lines = draw_lines(params.m, dims, seed)
-    asked = long_rows(project(queries, lines)).select(F.col("id").alias("qid"), "line", F.col("proj").alias("q"))
     ends = resolved.groupBy("qid").agg(F.first("stop_level").alias("stop_level"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
-    half = F.lit(params.w * params.r0 / 2) * F.pow(F.lit(float(params.c)), F.col("stop_level"))
-    asked = asked.join(ends, "qid").withColumn("half", half)
-    if queries.count() > 2_048:
-        raise ValueError("page costs are measured on samples of queries")
-    each = long_rows(project(objects, lines)).join(F.broadcast(asked), "line")  # queries * lines rows
-    ranks = each.groupBy("qid", "line").agg(F.count_if(F.col("proj") < F.col("q") - F.col("half")).alias("lo"), F.count_if(F.col("proj") <= F.col("q") + F.col("half")).alias("hi"), F.first("candidates").alias("candidates"))
-    pages = F.when(F.col("hi") > F.col("lo"), F.floor((F.col("hi") - 1) / per_page) - F.floor(F.col("lo") / per_page) + 1).otherwise(1)
+    asked = queries.select(F.col("id").alias("ask"), "vec").join(ends, F.col("ask") == F.col("qid"))
+    ranks = bucket_ranks(objects, asked.withColumn("half", half_width(params, "stop_level")), draw_lines(params.m, dims, seed))
     per_object = -(-4 * dims // page)
-    return ranks.groupBy("qid").agg(F.sum(pages).alias("find_pages"), (F.first("candidates") * per_object).alias("verify_pages"))
+    found = bucket_pages(ranks, page // entry).join(ends, F.col("ask") == F.col("qid"))
+    return found.select("qid", F.col("pages").alias("find_pages"), (F.col("candidates") * per_object).alias("verify_pages"))
 
 
 def false_positives(resolved: DataFrame, params: Params) -> DataFrame:
@@ -63,13 +92,22 @@ def rounds_visited(resolved: DataFrame) -> DataFrame:
     return resolved.groupBy("qid").agg(F.first("rounds").alias("rounds"), F.first("stop_level").alias("stop_level"), F.first("reason").alias("reason"))
 
 
-def trace(resolved: DataFrame, params: Params) -> DataFrame:
-    """A row a query and visited level: radius, frequent and good objects so far, the reason at the end."""
-    steps = resolved.select("qid", "levels", "stop_level", "reason").distinct().select("qid", F.explode("levels").alias("level"), "stop_level", "reason")
+def trace(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
+    """A row a query and visited level: radius, frequent and good objects so far, pages of the buckets and of the objects
+    verified so far, the reason at the end."""
+    from .lines import draw_lines
+
+    steps = resolved.groupBy("qid").agg(*[F.first(c).alias(c) for c in ("levels", "stop_level", "reason")]).select("qid", F.explode("levels").alias("level"), "stop_level", "reason")
     each = steps.join(resolved.select("qid", "a", "g"), "qid").groupBy("qid", "level", "stop_level", "reason")
     out = each.agg(F.count_if(F.col("a") <= F.col("level")).alias("frequent_so_far"), F.count_if(F.greatest("a", "g") <= F.col("level")).alias("good_so_far"))
+    ask = (F.col("qid") * 64 + F.col("level")).alias("ask")
+    asked = steps.join(queries.select(F.col("id").alias("qid"), "vec"), "qid").select(ask, "vec", half_width(params, "level").alias("half"))
+    pages = bucket_pages(bucket_ranks(objects, asked, draw_lines(params.m, dims, seed)), page // entry)
     radius = F.lit(params.r0) * F.pow(F.lit(float(params.c)), F.col("level"))
-    return out.select("qid", "level", radius.alias("R"), "frequent_so_far", "good_so_far", F.when(F.col("level") == F.col("stop_level"), F.col("reason")).alias("stop_reason"))
+    per_object = -(-4 * dims // page)
+    out = out.withColumn("at", F.col("qid") * 64 + F.col("level")).join(pages, F.col("at") == F.col("ask"))
+    reason = F.when(F.col("level") == F.col("stop_level"), F.col("reason")).alias("stop_reason")
+    return out.select("qid", "level", radius.alias("R"), "frequent_so_far", "good_so_far", F.col("pages").alias("pages_find"), (F.col("frequent_so_far") * per_object).alias("pages_verify"), reason)
 
 
 #: Seeds whose lines one pass over the objects draws; passes run side by side.

@@ -8,8 +8,6 @@ from dataclasses import dataclass, replace
 ERROR = 1 / math.e
 #: False positives allowed, as a number of objects: beta = FALSE_POSITIVES / n.
 FALSE_POSITIVES = 100
-#: The named width of the fixed grid at c = 2 (a fine search gives 2.208, with the same number of lines).
-GRID_WIDTH_PRESET = 2.184
 FOREST_WIDTH = 4.0
 
 

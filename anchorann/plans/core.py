@@ -20,6 +20,7 @@ from ..params import (
     sensitivity,
     threshold,
 )
+from ..session import scratch, written
 from . import twins
 
 R0 = 0.1
@@ -38,7 +39,8 @@ def query(twin: str | None = None):
 
 
 def s1(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    return sources.split_below(vectors.from_embeddings(sources.load(spark, sf_dir, "embeddings")), 20)
+    """Every vector with an id divisible by 20 asks all others."""
+    return sources.split_every(vectors.from_embeddings(sources.load(spark, sf_dir, "embeddings")))
 
 
 def tidy(df: DataFrame) -> DataFrame:
@@ -157,26 +159,38 @@ def long_index(spark, sf_dir):
     return index.long_rows(index.project(o, a)), index.long_rows(index.project(q, a)), p
 
 
+HELD: dict[tuple[str, str], str] = {}
+
+
+def stored(spark, sf_dir) -> index.AnchoredIndex:
+    """The index of the embeddings, written once a session and data set."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in HELD:
+        o, _, p = anchored(spark, sf_dir)
+        HELD[key] = index.AnchoredIndex.build(o, scratch(spark, "index"), p, "long").path
+    return index.AnchoredIndex(spark, HELD[key])
+
+
 @query(STEPS + "\nSELECT i::INTEGER AS line, id, (row_number() OVER (PARTITION BY i ORDER BY h, id) - 1)::INTEGER AS rank FROM op")
 def hash_table_sorted(spark, sf_dir):
     from pyspark.sql import Window
 
-    o, _, _ = long_index(spark, sf_dir)
+    o = stored(spark, sf_dir).long()
     return o.select("line", "id", (F.row_number().over(Window.partitionBy("line").orderBy("proj", "id")) - 1).alias("rank"))
 
 
 @query(STEPS + f"\nSELECT id FROM delta WHERE qid = 0 AND i = 0 AND x <= {auto_width_anchored(2)!r} * {R0!r} * 4 / 2")
 def anchor_bucket(spark, sf_dir):
-    o, q, p = long_index(spark, sf_dir)
+    _, q, p = long_index(spark, sf_dir)
     at = q.where("id = 0 and line = 0").first()["proj"]
-    return index.anchor_bucket(o, 0, at, p.w, p.r0 * 4).select("id")
+    return index.anchor_bucket(stored(spark, sf_dir).long(), 0, at, p.w, p.r0 * 4).select("id")
 
 
 @query(STEPS + f"\nSELECT id FROM delta WHERE qid = 0 AND i = 0 AND x <= {auto_width_anchored(2)!r} * {R0!r} * 8 / 2 AND x > {auto_width_anchored(2)!r} * {R0!r} * 4 / 2")
 def bucket_ring(spark, sf_dir):
-    o, q, p = long_index(spark, sf_dir)
+    _, q, p = long_index(spark, sf_dir)
     at = q.where("id = 0 and line = 0").first()["proj"]
-    return index.bucket_ring(o, 0, at, p.w, p.r0 * 4, p.r0 * 8).select("id")
+    return index.bucket_ring(stored(spark, sf_dir).long(), 0, at, p.w, p.r0 * 4, p.r0 * 8).select("id")
 
 
 @query(STEPS + f"\nSELECT qid, id, count(*) AS n FROM delta WHERE x <= {auto_width_anchored(2)!r} * {R0!r} * 4 / 2 GROUP BY qid, id")
@@ -228,8 +242,7 @@ def register_search(name: str, c: float = 2.0, k: int = 10, engine: str = "onepa
         return tidy(search.knn_approx(o, q, k, p, engine=engine, **{x: y for x, y in how.items() if x != "w"}))
 
     run.__name__ = name
-    # below a ratio of 1.5 the twin's lines are so many that it takes minutes; tests compare engines there
-    query(twins.knn(c, k, R0, **twin) + twins.ANSWER if c >= 1.5 else None)(run)
+    query(twins.knn(c, k, R0, **twin) + twins.ANSWER)(run)
 
 
 register_search("ann_static", k=1, schedule="static")
@@ -249,7 +262,7 @@ for width in (1.0, 2.0, 3.0, 4.0):
     register_search(f"knn_width_{width:.0f}", w=width)
 
 
-@query()
+@query(twins.knn(2.0, 10, R0, order="line_order") + twins.ANSWER)
 def knn_line_order(spark, sf_dir):
     o, q, p = anchored(spark, sf_dir)
     return tidy(search.knn_approx(o, q, 10, p, arrival="line_order"))
@@ -276,21 +289,31 @@ def knn_borrowed_params(spark, sf_dir):
 @query(twins.knn(2.0, 5, R0, source=twins.embeddings("label = 3")) + twins.ANSWER)
 def knn_filtered_by_label(spark, sf_dir):
     rows = sources.load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("vec"), "label")
-    o, q = sources.split_below(rows, 20)
+    o, q = sources.split_every(rows)
     return tidy(search.knn_approx(o, q, 5, r0=R0, where="label = 3"))
 
 
-@query()
+@query(twins.knn(1.5, 10, 1.0, source=twins.hashed_documents(512)) + twins.ANSWER)
 def knn_documents(spark, sf_dir):
-    rows = vectors.hashed_text(sources.load(spark, sf_dir, "documents"), "doc_id", "text", 512).persist()
-    o, q = sources.split_below(rows, 20)
+    rows = written(vectors.hashed_text(sources.load(spark, sf_dir, "documents"), "doc_id", "text", 512), "document-vectors")
+    o, q = sources.split_every(rows)
     return tidy(search.knn_approx(o, q, 10, c=1.5))
 
 
-@query()
+@query(twins.knn(2.0, 2, R0, source=twins.SELF) + twins.ANSWER)
 def ann_self_join(spark, sf_dir):
-    o, _ = s1(spark, sf_dir)
-    return tidy(search.ann_join(o, o, 2, r0=R0))
+    """All vectors ask all vectors, themselves included."""
+    rows = vectors.from_embeddings(sources.load(spark, sf_dir, "embeddings"))
+    return tidy(search.ann_join(rows, rows, 2, r0=R0))
+
+
+@query(twins.knn(2.0, 2, R0, schedule="static", stop="end_of_round", source=twins.SELF) + twins.ANSWER)
+def ann_band_join(spark, sf_dir):
+    """The same by joins on bands of the lines, round by round."""
+    from ..bandjoin import band_join
+
+    rows = vectors.from_embeddings(sources.load(spark, sf_dir, "embeddings"))
+    return tidy(band_join(rows, rows, 2, r0=R0))
 
 
 # baselines ------------------------------------------------------------------------------------------
@@ -348,7 +371,7 @@ for width in (1.0, 2.184, 2.0, 3.0, 4.0):
     query(twins.knn(2, 10, R0, "static", "static", w=width) + twins.ANSWER)(run)
 
 
-@query()
+@query(twins.knn(2, 10, R0, "static", "static", widths=2**10) + twins.ANSWER)
 def fixed_grid_wide_shift(spark, sf_dir):
     o, q, p = static(spark, sf_dir)
     return tidy(fixed_grid.knn_approx(o, q, 10, p, shift_span=p.w * 2**10))
@@ -372,9 +395,15 @@ def compound_knn(spark, sf_dir):
     return tidy(compound.knn_approx(*s1(spark, sf_dir), 10, K, TABLES, r0=0.25))
 
 
-@query()
+PROBES, RADIUS = 4, 0.3
+#: The queries themselves and points at a distance from them, all under the query's id.
+PERTURBED = f"""moves AS (SELECT p, list({RADIUS!r} * z / s ORDER BY j) AS mv FROM (SELECT p, j, z, sqrt(sum(z * z) OVER (PARTITION BY p)) AS s FROM (SELECT p, j, {twins.normal("43", "p || ':' || j")} AS z FROM (SELECT unnest(range(0, {PROBES})) AS p), (SELECT unnest(range(0, 64)) AS j))) GROUP BY p),
+asked AS (SELECT id, v FROM queries UNION ALL SELECT id, list_transform(list_zip(v, mv), lambda x: x[1] + x[2]) FROM queries, moves),"""
+
+
+@query(COMPOUND.replace("lines AS (", PERTURBED + "\nlines AS (", 1).replace("SELECT 1, * FROM queries", "SELECT 1, * FROM (SELECT row_number() OVER () * 1000000 + id AS id, v FROM asked)").replace("cand AS (SELECT DISTINCT q.id AS qid", "cand AS (SELECT DISTINCT q.id % 1000000 AS qid") + " SELECT qid, rank, id, round(dist, 4) AS dist FROM (SELECT qid, row_number() OVER (PARTITION BY qid ORDER BY dist, id)::INTEGER AS rank, id, dist FROM (SELECT qid, c.id, list_distance(o.v, q.v) AS dist FROM cand c JOIN corpus o ON o.id = c.id JOIN queries q ON q.id = c.qid)) WHERE rank <= 10")
 def perturbed_probing(spark, sf_dir):
-    return tidy(compound.knn_approx(*s1(spark, sf_dir), 10, K, TABLES, r0=0.25, probes=4, probe_radius=0.3))
+    return tidy(compound.knn_approx(*s1(spark, sf_dir), 10, K, TABLES, r0=0.25, probes=PROBES, probe_radius=RADIUS))
 
 
 @query()
@@ -390,12 +419,25 @@ def compound_mllib(spark, sf_dir):
 
 
 U, V = 5, 12
-FOREST = f"""WITH {twins.embeddings()},
-lines AS (SELECT i, list(z ORDER BY j) AS a FROM (SELECT i, j, {twins.normal("42", "i || ':' || j")} AS z FROM (SELECT unnest(range(0, {U * 4})) AS i), (SELECT unnest(range(0, 64)) AS j)) GROUP BY i),
-cell AS (SELECT side, id, i // {U} AS t, i % {U} AS u, greatest(0, least({2**V - 1}, floor((list_dot_product(v, a) / {R0!r} + round((('0x' || substr(md5('42:' || i || ':b:0'), 1, 13))::BIGINT + 0.5) / 4503599627370496 * 4.0, 6)) / 4.0)::BIGINT + {2 ** (V - 1)})) AS g FROM (SELECT 0 AS side, * FROM corpus UNION ALL SELECT 1, * FROM queries), lines),
-keys AS (SELECT side, id, t, string_agg(((g >> ({V - 1} - b)) & 1)::VARCHAR, '' ORDER BY b, u) AS key FROM cell, (SELECT unnest(range(0, {V})) AS b) GROUP BY side, id, t),
-pre AS (SELECT q.id AS qid, o.id, max((SELECT coalesce(min(s - 1), {U * V}) FROM (SELECT unnest(range(1, {U * V + 1})) AS s) WHERE substr(q.key, s, 1) <> substr(o.key, s, 1))) AS prefix FROM keys q JOIN keys o ON q.side = 1 AND o.side = 0 AND q.t = o.t GROUP BY q.id, o.id),
-placed AS (SELECT * FROM (SELECT qid, id, prefix, row_number() OVER (PARTITION BY qid ORDER BY prefix DESC, id)::INTEGER AS place FROM pre) WHERE place <= 60)"""
+
+
+def forest_sql(trees: str, u: int, v: int, budget: str) -> str:
+    return f"""WITH {twins.embeddings()},
+lines AS (SELECT i, list(z ORDER BY j) AS a FROM (SELECT i, j, {twins.normal("42", "i || ':' || j")} AS z FROM (SELECT unnest(range(0, {u} * {trees})) AS i), (SELECT unnest(range(0, 64)) AS j)) GROUP BY i),
+cell AS (SELECT side, id, i // {u} AS t, i % {u} AS u, greatest(0, least({2**v - 1}, floor((list_dot_product(v, a) / {R0!r} + round((('0x' || substr(md5('42:' || i || ':b:0'), 1, 13))::BIGINT + 0.5) / 4503599627370496 * 4.0, 6)) / 4.0)::BIGINT + {2 ** (v - 1)})) AS g FROM (SELECT 0 AS side, * FROM corpus UNION ALL SELECT 1, * FROM queries), lines),
+keys AS (SELECT side, id, t, string_agg(((g >> ({v - 1} - b)) & 1)::VARCHAR, '' ORDER BY b, u) AS key FROM cell, (SELECT unnest(range(0, {v})) AS b) GROUP BY side, id, t),
+pre AS (SELECT q.id AS qid, o.id, max((SELECT coalesce(min(s - 1), {u * v}) FROM (SELECT unnest(range(1, {u * v + 1})) AS s) WHERE substr(q.key, s, 1) <> substr(o.key, s, 1))) AS prefix FROM keys q JOIN keys o ON q.side = 1 AND o.side = 0 AND q.t = o.t GROUP BY q.id, o.id),
+placed AS (SELECT * FROM (SELECT qid, id, prefix, row_number() OVER (PARTITION BY qid ORDER BY prefix DESC, id)::INTEGER AS place FROM pre) WHERE place <= {budget})"""
+
+
+FOREST = forest_sql("4", U, V, "60")
+#: As many trees as the formula asks, 7 coordinates for 64 dimensions; the search ends where the k-th best is near enough.
+FOREST_TREES = "(SELECT ceil(sqrt(64 * count(*) / 1024.0))::INTEGER FROM corpus)"
+FOREST_KNN = forest_sql(FOREST_TREES, 7, V, f"greatest(20, 64 * {FOREST_TREES})") + f""",
+near AS (SELECT placed.*, list_distance(o.v, q.v) AS dist FROM placed JOIN corpus o ON o.id = placed.id JOIN queries q ON q.id = placed.qid),
+best AS (SELECT *, list_sort(list(dist) OVER (PARTITION BY qid ORDER BY place ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))[10] AS kth FROM near),
+over AS (SELECT qid, min(place) AS stop FROM best WHERE kth <= 2 * {R0!r} * 4.0 * power(2, {V} - prefix // 7) GROUP BY qid)
+SELECT qid, rank, id, round(dist, 4) AS dist FROM (SELECT n.qid, row_number() OVER (PARTITION BY n.qid ORDER BY dist, n.id)::INTEGER AS rank, n.id, dist FROM near n LEFT JOIN over ON over.qid = n.qid WHERE place < coalesce(stop, 1000000)) WHERE rank <= 10"""
 
 
 @query(FOREST + " SELECT id, t::INTEGER AS tree, key FROM keys WHERE side = 0")
@@ -422,7 +464,7 @@ def zforest_candidates(spark, sf_dir):
     return zforest.candidates(o, q, 10_000, 4, U, V, 4.0, 60, R0, 4096, 42).select("qid", "place", "id", "prefix")
 
 
-@query()
+@query(FOREST_KNN)
 def zforest_knn(spark, sf_dir):
     return tidy(zforest.knn_approx(*s1(spark, sf_dir), 10, r0=R0))
 
@@ -474,10 +516,17 @@ def false_positives(spark, sf_dir):
     return metrics.false_positives(r, p)
 
 
-@query()
+@query(
+    BASE
+    + f""", steps AS (SELECT walk.qid, walk.s AS level, stop_level, reason, {auto_width_anchored(2)!r} * {R0!r} / 2 * power(2.0, walk.s) AS half FROM walk JOIN stops USING (qid) JOIN ends USING (qid)),
+ranks AS (SELECT qid, level, i, count(*) FILTER (op.h < qp.h - half) AS lo, count(*) FILTER (op.h <= qp.h + half) AS hi FROM op JOIN qp USING (i) JOIN steps USING (qid) GROUP BY qid, level, i),
+pages AS (SELECT qid, level, sum(CASE WHEN hi > lo THEN (hi - 1) // 341 - lo // 341 + 1 ELSE 1 END)::BIGINT AS pages_find FROM ranks GROUP BY qid, level)
+SELECT s.qid, s.level::INTEGER AS level, {R0!r} * power(2.0, s.level) AS R, f AS frequent_so_far, g AS good_so_far, pages_find, f AS pages_verify, CASE WHEN s.level = stop_level THEN reason END AS stop_reason
+FROM (SELECT steps.*, (SELECT count(*) FROM placed x WHERE x.qid = steps.qid AND x.a <= steps.level) AS f, (SELECT count(*) FROM placed x WHERE x.qid = steps.qid AND greatest(x.a, x.g) <= steps.level) AS g FROM steps) s JOIN pages USING (qid, level)"""
+)
 def search_trace(spark, sf_dir):
-    _, _, p, r = resolved(spark, sf_dir)
-    return metrics.trace(r, p)
+    o, q, p, r = resolved(spark, sf_dir)
+    return metrics.trace(o, q, r, p, 64)
 
 
 def ratio_row(spark, sf_dir, c, k):

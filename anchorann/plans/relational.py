@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from .. import index, operators, search, sources, streaming, udtf, vectors
 from ..baselines import linear
 from ..params import Params
+from ..session import scratch, written
 from . import core
 
 QUERIES: dict = {}
@@ -54,24 +53,13 @@ ASOF = core.STEPS + """, q AS (SELECT id AS qid, i, list_dot_product(v, a) AS h
 SELECT qid, i::INTEGER AS line, round(h - (SELECT max(o.h) FROM op o WHERE o.i = q.i AND o.h <= q.h), 6) AS below, round((SELECT min(o.h) FROM op o WHERE o.i = q.i AND o.h >= q.h) - h, 6) AS above FROM q"""
 
 
-def asof_on_lines(spark, sf_dir, lines: str = "true"):
+@query(ASOF)
+def asof_nearest(spark, sf_dir):
     o, q, _ = core.long_index(spark, sf_dir)
-    left = q.where(lines).select(F.col("id").alias("qid"), "line", "proj")
-    near = operators.asof_nearest(left, o.where(lines), ["line"], "proj", "id")
+    near = operators.asof_nearest(q.select(F.col("id").alias("qid"), "line", "proj"), o, ["line"], "proj", "id")
     return near.select("qid", "line", F.round(F.col("proj") - F.col("below.at"), 6).alias("below"), F.round(F.col("above.at") - F.col("proj"), 6).alias("above"))
 
 
-@query(ASOF + " WHERE i < 3")
-def asof_nearest(spark, sf_dir):
-    """The first three lines; asof_nearest_all has all of them."""
-    return asof_on_lines(spark, sf_dir, "line < 3")
-
-
-@query(ASOF)
-def asof_nearest_all(spark, sf_dir):
-    return asof_on_lines(spark, sf_dir)
-
-
 @query("SELECT d.doc_id FROM documents d WHERE EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
 def semi_holdout(spark, sf_dir):
     return table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id", "left_semi").select("doc_id")
@@ -117,7 +105,7 @@ def rollup_events(spark, sf_dir):
 
 @query("SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}') AS {t}" for t in vectors.EVENT_TYPES) + " FROM events GROUP BY user_id")
 def pivot_events(spark, sf_dir):
-    rows = table(spark, sf_dir, "events").groupBy("user_id").pivot("event_type", vectors.EVENT_TYPES).agg(F.count("*"))
+    rows = table(spark, sf_dir, "events").groupBy("user_id").pivot("event_type", vectors.EVENT_TYPES).agg(F.count(F.lit(1)))
     return rows.select("user_id", *[F.coalesce(t, F.lit(0)).alias(t) for t in vectors.EVENT_TYPES])
 
 
@@ -147,21 +135,11 @@ def window_rank(spark, sf_dir):
 DENSITY = core.STEPS + "\nSELECT i::INTEGER AS line, id, count(*) OVER (PARTITION BY i ORDER BY h RANGE BETWEEN 0.5 PRECEDING AND 0.5 FOLLOWING) AS n FROM op"
 
 
-def density_on_lines(spark, sf_dir, lines: str = "true"):
+@query(DENSITY)
+def range_frame_density(spark, sf_dir):
     o, _, _ = core.long_index(spark, sf_dir)
     w = F.expr("count(*) OVER (PARTITION BY line ORDER BY proj RANGE BETWEEN 0.5D PRECEDING AND 0.5D FOLLOWING)")
-    return o.where(lines).select("line", "id", w.alias("n"))
-
-
-@query(DENSITY + " WHERE i < 4")
-def range_frame_density(spark, sf_dir):
-    """The first four lines; range_frame_density_all has all of them."""
-    return density_on_lines(spark, sf_dir, "line < 4")
-
-
-@query(DENSITY)
-def range_frame_density_all(spark, sf_dir):
-    return density_on_lines(spark, sf_dir)
+    return o.select("line", "id", w.alias("n"))
 
 
 @query("SELECT user_id, event_id, rank::INTEGER AS rank FROM (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY value DESC, event_id) AS rank FROM events) WHERE rank <= 3")
@@ -243,8 +221,9 @@ def event_sessions(spark, sf_dir):
 @query()
 def knn_event_profiles(spark, sf_dir):
     rows = streaming.profiles(table(spark, sf_dir, "events"), "1 day")
-    rows = rows.select(F.xxhash64("user_id", F.col("window.start")).alias("id"), "vec").persist()
-    o, q = sources.split_queries(rows, 20)
+    day = (F.col("window.start").cast("double") / 86_400).cast("long")
+    rows = written(rows.select((F.col("user_id") * 100_000 + day).alias("id"), "vec"), "profiles")
+    o, q = sources.split_every(rows)
     return core.tidy(search.knn_approx(o, q, 10, r0=0.1))
 
 
@@ -253,32 +232,50 @@ def knn_lineitem_features(spark, sf_dir):
     rows = table(spark, sf_dir, "lineitem").withColumn("days", F.datediff("l_shipdate", F.lit("1995-01-01").cast("date")))
     # (order, line) is not unique: the id is a hash over all columns
     rows = rows.withColumn("id", F.xxhash64(*rows.columns)).dropDuplicates(["id"])
-    features = vectors.numeric_features(rows, "id", ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "days"]).persist()
-    o, q = sources.split_queries(features, 20)
+    features = written(vectors.numeric_features(rows, "id", ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "days"]), "features")
+    o, q = sources.split_queries(features, 100)
     return core.tidy(search.knn_approx(o, q, 10, r0=0.01))
 
 
 # index, streams, SQL --------------------------------------------------------------------------------------
-def scratch(spark, name: str) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file://" + tempfile.gettempdir()
-    return tempfile.mktemp(prefix=name + "-", dir="/").replace("/", base.rstrip("/") + "/", 1)
-
-
-@query(TWINS.get("knn_skip_k10") or core.TWINS["knn_skip_k10"])
+@query(core.TWINS["knn_skip_k10"])
 def index_build_search(spark, sf_dir):
+    """Lists are written, then searched round by round."""
     o, q, p = core.anchored(spark, sf_dir)
-    return core.tidy(index.AnchoredIndex.build(o, scratch(spark, "index"), p, "long").knn_approx(q, 10))
+    held = index.AnchoredIndex.build(o, scratch(spark, "index"), p, "long")
+    out = held.knn_approx(q, 10, engine="rounds")
+    held.drop()
+    return core.tidy(out)
+
+
+@query(core.TWINS["knn_skip_k10"])
+def index_chosen_engine(spark, sf_dir):
+    """The engine that the kept places of the lists speak for."""
+    _, q, _ = core.anchored(spark, sf_dir)
+    return core.tidy(core.stored(spark, sf_dir).knn_approx(q, 10))
+
+
+@query(core.TWINS["decide_rc_nn"])
+def index_decision(spark, sf_dir):
+    _, q, _ = core.anchored(spark, sf_dir)
+    return core.tidy(core.stored(spark, sf_dir).decide(q, 0.55))
 
 
 @query(core.TWINS["knn_skip_k10"])
 def index_updates(spark, sf_dir):
+    """New and replaced objects, deletions, and objects that come back, in the lists."""
     o, q, p = core.anchored(spark, sf_dir)
-    held = index.AnchoredIndex.build(o.where("id % 3 <> 0"), scratch(spark, "index"), p)
-    held.append(o.where("id % 3 = 0"), "late")
-    held.append(o.where("id % 3 = 0"), "late")  # the same delta again changes nothing
-    held.append(q.select((F.col("id") + 1_000_000).alias("id"), "vec"), "wrong")
+    held = index.AnchoredIndex.build(o.where("id % 3 <> 0"), scratch(spark, "index"), p, "long")
+    moved = F.transform("vec", lambda x: x + 1)
+    held.append(o.where("id % 3 = 0 OR id % 7 = 0").withColumn("vec", moved), "wrong")
+    held.delete(o.where("id % 5 = 0").select("id"), "gone")
+    held.append(o.where("id % 3 = 0 OR id % 5 = 0 OR id % 7 = 0"), "late")
+    held.append(o.where("id % 3 = 0 OR id % 5 = 0 OR id % 7 = 0"), "late")  # the same delta again changes nothing
+    held.append(q.select((F.col("id") + 1_000_000).alias("id"), "vec"), "more")
     held.delete(q.select((F.col("id") + 1_000_000).alias("id")))
-    return core.tidy(held.knn_approx(q, 10))
+    out = held.knn_approx(q, 10, engine="rounds")
+    held.drop()
+    return core.tidy(out)
 
 
 @query(core.TWINS["knn_skip_k10"])
@@ -336,7 +333,7 @@ def near_duplicate_retrieval(spark, sf_dir):
     up to about a tenth of the words were replaced, by an exact pass, and what a search for five returns.
     found: whether the search returned the pair."""
     docs = table(spark, sf_dir, "documents")
-    rows = vectors.hashed_text(docs, "doc_id", "text", 256).persist()
+    rows = written(vectors.hashed_text(docs, "doc_id", "text", 256), "document-vectors")
     q = rows.where("id % 20 = 0")
     found = search.knn_approx(rows, q, 5, Params.anchored(rows.count(), 2.0)).select("qid", "id", "dist", F.lit(True).alias("found"))
     # a replaced word takes one from a count and adds one to another: 2 in the squared distance

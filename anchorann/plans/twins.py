@@ -11,11 +11,27 @@ LEVELS = 40
 
 
 def embeddings(where: str = "TRUE") -> str:
-    return f"""corpus AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id >= 20 AND {where}),
-queries AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id < 20),
+    return f"""corpus AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id % 20 <> 0 AND {where}),
+queries AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id % 20 = 0),
 dims AS (SELECT 64 AS d)"""
 
 
+#: All rows ask all rows.
+SELF = """corpus AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings),
+queries AS (SELECT * FROM corpus),
+dims AS (SELECT 64 AS d)"""
+
+
+def hashed_documents(dim: int) -> str:
+    """Documents as counts of words in dim buckets; ids divisible by 20 ask the others."""
+    return f"""words AS (SELECT doc_id AS id, unnest(list_filter(string_split_regex(lower(text), '[^\\p{{L}}\\p{{N}}]+'), lambda x: x <> '')) AS word FROM documents),
+counts AS (SELECT id, ('0x' || substr(md5(word), 1, 8))::BIGINT % {dim} AS b, count(*) AS n FROM words GROUP BY 1, 2),
+vecs AS (SELECT id, list(coalesce(n, 0)::DOUBLE ORDER BY b) AS v FROM (SELECT i.id, i.b, n FROM (SELECT id, unnest(range(0, {dim})) AS b FROM (SELECT DISTINCT id FROM words)) i LEFT JOIN counts c ON c.id = i.id AND c.b = i.b) GROUP BY id),
+corpus AS (SELECT * FROM vecs WHERE id % 20 <> 0),
+queries AS (SELECT * FROM vecs WHERE id % 20 = 0),
+dims AS (SELECT {dim} AS d)"""
+
+
 def normal(seed: str, t: str) -> str:
     u = lambda n: f"(('0x' || substr(md5('{seed}:' || {t} || ':{n}'), 1, 13))::BIGINT + 0.5) / 4503599627370496"
     return f"round(sqrt(-2 * ln({u(0)})) * cos(2 * pi() * {u(1)}), 6)"
@@ -33,21 +49,28 @@ lines AS (SELECT i, list(z ORDER BY j) AS a FROM (SELECT i, j, {normal("42", "i
   FROM (SELECT unnest(range(0, (SELECT m FROM p))) AS i), (SELECT unnest(range(0, (SELECT d FROM dims))) AS j)) GROUP BY i)"""
 
 
-def anchored_arrivals(c: float, r0: float, w: float | None = None) -> str:
+def anchored_arrivals(c: float, r0: float, w: float | None = None, order: str = "closest") -> str:
     w = w or auto_width_anchored(c)
+    arr, more = "arr", ""
+    if order == "line_order":  # the line of the l-th hit at the arrival level
+        arr = "arr0"
+        more = """,
+lk AS (SELECT d.qid, d.id, list_sort(list(d.i))[(SELECT l FROM p)]::DOUBLE AS key FROM delta d JOIN arr0 ON arr0.qid = d.qid AND arr0.id = d.id JOIN lv ON lv.j = arr0.a WHERE d.x <= lv.half GROUP BY d.qid, d.id),
+arr AS (SELECT arr0.* REPLACE (lk.key AS key) FROM arr0 JOIN lk USING (qid, id))"""
     return f"""op AS (SELECT id, i, list_dot_product(v, a) AS h FROM corpus, lines),
 qp AS (SELECT id AS qid, i, list_dot_product(v, a) AS h FROM queries, lines),
 delta AS (SELECT qid, op.id, i, abs(op.h - qp.h) AS x FROM op JOIN qp USING (i)),
 lv AS (SELECT j, {w!r} * {r0!r} * power({float(c)!r}, j) / 2 AS half, {float(c)!r} * {r0!r} * power({float(c)!r}, j) AS far FROM (SELECT unnest(range(0, {LEVELS})) AS j)),
 rho AS (SELECT qid, id, list_sort(list(x))[(SELECT l FROM p)] AS k0 FROM delta GROUP BY qid, id),
 dist AS (SELECT q.id AS qid, o.id, list_distance(o.v, q.v) AS dist FROM corpus o, queries q),
-arr AS (SELECT qid, id, k0 AS key, dist, (SELECT min(j) FROM lv WHERE half >= k0)::INTEGER AS a, (SELECT min(j) FROM lv WHERE far >= dist)::INTEGER AS g FROM rho JOIN dist USING (qid, id)),
-occ AS (SELECT DISTINCT qid, i, (SELECT min(j) FROM lv WHERE half >= x)::INTEGER AS j FROM delta)"""
+{arr} AS (SELECT qid, id, k0 AS key, dist, (SELECT min(j) FROM lv WHERE half >= k0)::INTEGER AS a, (SELECT min(j) FROM lv WHERE far >= dist)::INTEGER AS g FROM rho JOIN dist USING (qid, id)),
+occ AS (SELECT DISTINCT qid, i, (SELECT min(j) FROM lv WHERE half >= x)::INTEGER AS j FROM delta){more}"""
 
 
-def grid_arrivals(c: int, r0: float, w: float | None = None) -> str:
+def grid_arrivals(c: int, r0: float, w: float | None = None, widths: int = 1) -> str:
+    """widths: the shifts' span as a multiple of the width."""
     w = w or auto_width_static(c)
-    shift = f"round((('0x' || substr(md5('42:' || i || ':b:0'), 1, 13))::BIGINT + 0.5) / 4503599627370496 * {w!r}, 6)"
+    shift = f"round((('0x' || substr(md5('42:' || i || ':b:0'), 1, 13))::BIGINT + 0.5) / 4503599627370496 * {w * widths!r}, 6)"
     cell = f"floor((list_dot_product(v, a) / {r0!r} + {shift}) / {w!r})"
     return f"""op AS (SELECT id, i, {cell} AS h FROM corpus, lines),
 qp AS (SELECT id AS qid, i, {cell} AS h FROM queries, lines),
@@ -80,9 +103,9 @@ answer AS (SELECT * FROM (SELECT qid, row_number() OVER (PARTITION BY qid ORDER
 truth AS (SELECT * FROM (SELECT qid, row_number() OVER (PARTITION BY qid ORDER BY dist, id)::INTEGER AS rank, id, dist FROM dist) WHERE rank <= {k})"""
 
 
-def knn(c: float, k: int, r0: float, kind: str = "anchored", schedule: str = "skip", stop: str = "mid_round", stat: str = "median", w: float | None = None, m: str | None = None, l: str | None = None, source: str | None = None) -> str:  # noqa: E741
+def knn(c: float, k: int, r0: float, kind: str = "anchored", schedule: str = "skip", stop: str = "mid_round", stat: str = "median", w: float | None = None, m: str | None = None, l: str | None = None, source: str | None = None, order: str = "closest", widths: int = 1) -> str:  # noqa: E741
     """The WITH clause; select from answer, cand, stops, truth, p, ..."""
-    arr = anchored_arrivals(c, r0, w) if kind == "anchored" else grid_arrivals(int(c), r0, w)
+    arr = anchored_arrivals(c, r0, w, order) if kind == "anchored" else grid_arrivals(int(c), r0, w, widths)
     return "WITH RECURSIVE " + ",\n".join([source or embeddings(), parameters(kind, c, k, w, m, l), arr, resolved(k, stop, schedule, stat)])
 
 

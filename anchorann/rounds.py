@@ -1,97 +1,310 @@
-"""The literal engine: one job a visited round, over stored projections, for the queries still open."""
+"""The literal engine: round by round from the stored lists, for the queries still open.
+
+A round reads, on every line, the two half-rings that it adds to the query's bucket; nothing is read twice. Entries
+are counted by query and object and added to the counts of the rounds before. Objects that have become frequent are
+looked up by id and verified; queries with enough good ones, or with as many candidates as the cap, are done. Where
+the schedule skips, the next object outside the bucket is looked up on every line between two kept places.
+
+The driver holds what belongs to queries: their projections and levels, and the candidates of a search, which the
+cap bounds. Counts are a table in the shared folder. Queries come MOST_QUERIES at a time.
+"""
 
 from __future__ import annotations
 
+from dataclasses import dataclass, field
+
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
+from .index import AnchoredIndex
 from .params import Params
-from .search import LAST, Kernel, answer, arrivals, query_blocks, resolve
-
-
-def round_state(projected: DataFrame, kernel: Kernel, qids: np.ndarray, qx: np.ndarray, qh: np.ndarray, levels: np.ndarray) -> dict[int, tuple[int, int, np.ndarray]]:
-    """By query: frequent objects, good ones among them, and each line's least distance outside the bucket."""
-    halves, good, l = kernel.halves, kernel.good, kernel.params.l  # noqa: E741
-
-    def one(arrow):
-        import pyarrow as pa
-
-        n_freq, n_good = np.zeros(len(qids), np.int64), np.zeros(len(qids), np.int64)
-        outside = np.full((len(qids), kernel.params.m), np.inf)
-        for batch in arrow:
-            if not batch.num_rows:
-                continue
-            x = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
-            h = batch.column(2).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
-            for i in range(len(qids)):
-                delta = np.abs(h - qh[i])
-                hit = delta <= halves[levels[i]]
-                freq = hit.sum(1) >= l
-                n_freq[i] += freq.sum()
-                n_good[i] += (np.sqrt(((x[freq] - qx[i]) ** 2).sum(1)) <= good[levels[i]]).sum()
-                outside[i] = np.minimum(outside[i], np.where(hit, np.inf, delta).min(0))
-        yield pa.RecordBatch.from_arrays([pa.array(qids), pa.array(n_freq), pa.array(n_good), pa.array(list(outside))], names=["qid", "f", "g", "outside"])
-
-    parts = projected.mapInArrow(one, "qid long, f long, g long, outside array<double>")
-    each = parts.select("qid", "f", "g", F.posexplode("outside").alias("line", "d")).groupBy("qid", "line").agg(F.sum("f").alias("f"), F.sum("g").alias("g"), F.min("d").alias("d"))
-    out: dict[int, tuple[int, int, np.ndarray]] = {}
-    for r in each.groupBy("qid").agg(F.first("f").alias("f"), F.first("g").alias("g"), F.sort_array(F.collect_list(F.struct("line", "d"))).alias("d")).collect():
-        out[r["qid"]] = (r["f"], r["g"], np.array([x["d"] for x in r["d"]]))
-    return out
+from .search import LAST, NEVER, Kernel, as_matrix, distances, query_blocks
+from .session import scratch, written
 
+#: A little more than a half width is read, and what was read is compared exactly.
+SLACK = 1e-9
 
-def walk(objects: DataFrame, queries: DataFrame, k: int, params: Params, schedule: str, stat: str, seed: int = 42) -> dict[int, list[int]]:
-    """Visited levels of each query, round by round with early termination."""
-    seen: dict[int, list[int]] = {}
-    for qids, qx in query_blocks(queries):
-        kernel = Kernel(params, qx.shape[1], seed)
-        qh = kernel.project(qx)
 
-        def project(arrow, kernel=kernel):
+@dataclass
+class Walk:
+    """State of a search for one query."""
+
+    level: int = 0
+    seen: list[int] = field(default_factory=lambda: [0])
+    #: (arrival level, key, id, distance, goodness level) of the candidates; of searches that end with their round the nearest.
+    found: list[tuple] = field(default_factory=list)
+    frequent: int = 0
+
+
+class Rounds:
+    """One block of queries against an index of long layout."""
+
+    def __init__(self, held: AnchoredIndex, qids: np.ndarray, qx: np.ndarray, k: int, schedule: str, stat: str, stop: str) -> None:
+        self.held, self.qids, self.qx, self.k, self.schedule, self.stat, self.stop = held, qids, qx, k, schedule, stat, stop
+        self.params, self.spark = held.params, held.spark
+        self.kernel = Kernel(held.params, qx.shape[1], held.manifest["seed"])
+        self.qh = self.kernel.project(qx)
+        self.ends = np.append(self.kernel.halves, np.inf)
+        self.walks = [Walk() for _ in qids]
+        self.cap = held.params.cap(k)
+        #: One row a round: open queries, entries read, objects verified.
+        self.report: list[tuple[int, int, int]] = []
+        self.counts: DataFrame | None = None
+
+    def run(self) -> None:
+        open_, n = list(range(len(self.qids))), self.held.count()
+        fences = self.held.fences() if self.schedule != "static" else None
+        before = np.full(len(self.qids), -1.0)  # half widths that have been read
+        while open_:
+            half = np.array([self.ends[self.walks[i].level] for i in open_])
+            newly = self.advance(open_, before[open_], half)
+            before[open_] = half
+            for i in open_:
+                self.add(i, newly.get(int(self.qids[i])))
+            open_ = [i for i in open_ if not self.done(self.walks[i], n)]
+            if open_:
+                self.next_levels(open_, fences)
+                open_ = [i for i in open_ if self.walks[i].level >= 0]
+
+    def advance(self, open_: list[int], inner: np.ndarray, outer: np.ndarray) -> dict:
+        """Reads the rings, adds to the counts and verifies what has become frequent: (number, rows) by query."""
+        seen = Observation()
+        hits = self.hits(open_, inner, outer, seen)
+        asked = self.spark.createDataFrame([(int(self.qids[i]),) for i in open_], "qid long")
+        new = hits.groupBy("qid", "id").agg(F.count("*").alias("n"), F.lit(0).cast("long").alias("old"))
+        if self.counts is not None:
+            old = self.counts.join(F.broadcast(asked), "qid", "left_semi")  # MOST_QUERIES rows
+            new = new.unionByName(old.select("qid", "id", "n", F.col("n").alias("old"))).groupBy("qid", "id").agg(F.sum("n").alias("n"), F.sum("old").alias("old"))
+        last, self.counts = self.counts, written(new, "round-counts")
+        if last is not None:
+            last.discard()
+        arrived = self.counts.where((F.col("n") >= self.params.l) & (F.col("old") < self.params.l)).select("qid", "id")
+        out = self.verify(arrived)
+        self.report.append((len(open_), int(seen.get["entries"]), sum(n for n, _ in out.values())))
+        return out
+
+    def hits(self, open_: list[int], inner: np.ndarray, outer: np.ndarray, seen: Observation) -> DataFrame:
+        """(qid, id) a line on which the object lies within the outer and not the inner half width of the query."""
+        qids, qh = self.qids[open_], self.qh[open_]
+        reach = SLACK * (1 + np.abs(qh))
+        a, b = np.maximum(inner, 0)[:, None], outer[:, None]
+        left, right = (qh - b - reach, qh - a + reach), (qh + a - reach, qh + b + reach)
+        rows = self.held.slices(np.concatenate([left[0], right[0]]), np.concatenate([left[1], right[1]]))
+        shared = self.spark.sparkContext.broadcast((qids, qh, inner, outer, left, right))
+
+        def one(arrow):
+            import pyarrow as pa
+
+            qids, qh, inner, outer, left, right = shared.value
+            for line, proj, ids in by_line(arrow):
+                # where both halves overlap, as in the first round, the second begins where the first ends
+                first = np.searchsorted(proj, left[0][:, line], "left")
+                mid = np.searchsorted(proj, left[1][:, line], "right")
+                again = np.maximum(np.searchsorted(proj, right[0][:, line], "left"), mid)
+                last = np.maximum(np.searchsorted(proj, right[1][:, line], "right"), again)
+                for begin, end in ((first, np.maximum(mid, first)), (again, last)):
+                    for i in range(0, len(qids), 64):
+                        n = (end - begin)[i : i + 64]
+                        q = np.repeat(np.arange(i, i + len(n)), n)
+                        at = np.repeat(begin[i : i + 64] - np.cumsum(n) + n, n) + np.arange(n.sum())
+                        delta = np.abs(proj[at] - qh[q, line])
+                        inside = (delta > inner[q]) & (delta <= outer[q])
+                        if inside.any():
+                            yield pa.RecordBatch.from_arrays([pa.array(qids[q[inside]]), pa.array(ids[at[inside]])], names=["qid", "id"])
+
+        return rows.observe(seen, F.count("*").alias("entries")).mapInArrow(one, "qid long, id long")
+
+    def verify(self, arrived: DataFrame) -> dict:
+        """By query: the number of objects and (arrival level, key, id, distance, goodness level) of those that may count."""
+        asked = arrived.groupBy("id").agg(F.collect_list("qid").alias("qids"))  # MOST_QUERIES ids at most
+        ids = np.array([r["id"] for r in asked.select("id").limit(10_001).collect()], np.int64)
+        if not len(ids):
+            return {}
+        # a few candidates are looked up in the ranges of their ids, many by a pass over the vectors
+        rows = self.held.vectors(ids) if len(ids) <= 10_000 else self.held.objects().select("id", "vec")
+        kernel, l = self.kernel, self.params.l  # noqa: E741
+        shared = self.spark.sparkContext.broadcast((kernel, self.qids, self.qx, self.qh))
+
+        def one(arrow):
             import pyarrow as pa
 
+            kernel, qids, qx, qh = shared.value
+            order = np.argsort(qids)
             for batch in arrow:
-                x = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(list(kernel.project(x)), pa.list_(pa.float64()))], names=["id", "vec", "proj"])
-
-        projected = objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(project, "id long, vec array<double>, proj array<double>").persist()
-        n = projected.count()
-        level = {int(q): 0 for q in qids}
-        place = {int(q): i for i, q in enumerate(qids)}
-        seen |= {q: [0] for q in level}
-        while level:
-            at = np.array([place[q] for q in level])
-            state = round_state(projected, kernel, qids[at], qx[at], qh[at], np.array(list(level.values())))
-            for q, (freq, good, outside) in state.items():
-                if good >= k or freq >= params.cap(k) or freq >= n or level[q] >= LAST:
-                    del level[q]
-                    continue
-                if schedule == "static":
-                    level[q] += 1
-                else:
-                    further = np.sort(outside)
-                    pick = further[{"median": -(-len(further) // 2) - 1, "min": 0, "max": -1}[stat]]
-                    if not np.isfinite(pick):
-                        # the farthest objects of all lines, found by the farthest level that is occupied
-                        pick = farthest(projected, qh[place[q]])
-                    level[q] = min(LAST, max(level[q] + 1, int(np.searchsorted(kernel.halves, pick))))
-                seen[q].append(level[q])
-        projected.unpersist()
-    return seen
-
-
-def farthest(projected: DataFrame, qh: np.ndarray) -> float:
-    far = F.array_max(F.zip_with("proj", F.array(*[F.lit(float(x)) for x in qh]), lambda a, b: F.abs(a - b)))
-    return float(projected.agg(F.max(far)).first()[0])
+                for start in range(0, batch.num_rows, 1_024):
+                    part = batch.slice(start, 1_024)
+                    x = as_matrix(part.column(1), kernel.dims)
+                    sizes = np.diff(part.column(2).offsets.to_numpy())
+                    q = order[np.searchsorted(qids[order], part.column(2).flatten().to_numpy())]
+                    at = np.repeat(np.arange(len(x)), sizes)
+                    h = kernel.project(x)
+                    for i in range(0, len(q), 4_096):
+                        a, b = at[i : i + 4_096], q[i : i + 4_096]
+                        rho = np.partition(np.abs(h[a] - qh[b]), l - 1, axis=1)[:, l - 1]
+                        yield pa.RecordBatch.from_arrays([pa.array(qids[b]), pa.array(part.column(0).to_numpy()[a]), pa.array(rho), pa.array(distances(x[a], qx[b]))], names=["qid", "id", "key", "dist"])
 
+        each = rows.join(asked, "id").select("id", "vec", "qids").mapInArrow(one, "qid long, id long, key double, dist double")
+        first, most = (["key", "id"], self.cap) if self.stop == "mid_round" else (["dist", "id"], self.k)
+        all_of = Window.partitionBy("qid")
+        kept = each.withColumn("place", F.row_number().over(all_of.orderBy(*first))).withColumn("n", F.count("*").over(all_of)).where(F.col("place") <= most)
+        got = kept.select("qid", "n", "id", "key", "dist").toArrow()  # queries times the cap
+        out: dict = {}
+        for qid, n, i, key, dist in zip(*(got.column(c).to_pylist() for c in range(5)), strict=True):
+            level, good = int(np.searchsorted(kernel.halves, key)), int(np.searchsorted(kernel.good, dist))
+            out.setdefault(qid, (n, []))[1].append((level, key, i, dist, good))
+        return out
 
-def knn_rounds(objects: DataFrame, queries: DataFrame, k: int, params: Params, schedule: str = "skip", stat: str = "median", stop: str = "mid_round", seed: int = 42) -> DataFrame:
-    """The answer at the levels where the rounds ended."""
-    seen = walk(objects, queries, k, params, schedule, stat, seed)
-    spark = objects.sparkSession
-    found = arrivals(objects, queries, params, k, stop, seed=seed)
-    ends = spark.createDataFrame([(q, v[-1]) for q, v in seen.items()], "qid long, stop_level int")
-    rows = resolve(found, params, k, stop, schedule, stat).drop("stop_level").join(F.broadcast(ends), "qid")
-    return answer(rows, k)
+    def add(self, i: int, newly: tuple[int, list] | None) -> None:
+        if newly is None:
+            return
+        walk = self.walks[i]
+        walk.frequent += newly[0]
+        if self.stop == "mid_round":
+            walk.found = sorted(walk.found + newly[1])[: self.cap]
+        else:
+            walk.found = sorted(walk.found + newly[1], key=lambda r: (r[3], r[2]))[: self.k]
+
+    def done(self, walk: Walk, n: int) -> bool:
+        good = sum(max(r[0], r[4]) <= walk.level for r in walk.found)
+        return good >= self.k or walk.frequent >= self.cap or walk.level > LAST or n < self.k and walk.frequent >= n
 
+    def next_levels(self, open_: list[int], fences) -> None:
+        if self.schedule == "static":
+            for i in open_:
+                self.step(i, self.walks[i].level + 1)
+            return
+        outside = np.sort(self.outside(open_, fences), axis=1)
+        m = outside.shape[1]
+        pick = outside[:, {"median": -(-m // 2) - 1, "min": 0, "max": m - 1}[self.stat]]
+        ends = None
+        for i, x, nearest in zip(open_, pick, outside[:, 0], strict=True):
+            if np.isfinite(x):
+                self.step(i, int(np.searchsorted(self.kernel.halves, x)))
+            elif np.isfinite(nearest):  # too few lines have more: to the farthest object of all
+                if ends is None:
+                    rows = self.held.long().groupBy("line").agg(F.min("proj").alias("a"), F.max("proj").alias("b")).orderBy("line").collect()
+                    ends = np.array([(r["a"], r["b"]) for r in rows])
+                far = np.abs(ends.T - self.qh[i]).max()
+                self.step(i, max(self.walks[i].level + 1, min(LAST, int(np.searchsorted(self.kernel.halves, far)))))
+            else:
+                self.walks[i].level = -1  # nothing is left
+
+    def step(self, i: int, level: int) -> None:
+        self.walks[i].level = min(level, NEVER)
+        self.walks[i].seen.append(self.walks[i].level)
+
+    def outside(self, open_: list[int], fences) -> np.ndarray:
+        """Distance of the next object outside the bucket by query and line, inf where there is none.
+
+        Looked up from the bucket's ends to the next kept place, then, where nothing was there, to the one after twice as
+        many, and so on to the line's end."""
+        qh = self.qh[open_]
+        half = np.array([self.ends[self.walks[i].level] for i in open_])
+        out = np.full(qh.shape, np.inf)
+        todo, step = np.ones((2, *qh.shape), bool), 1  # above and below
+        while todo.any():
+            lo, hi = np.full(todo.shape, np.inf), np.full(todo.shape, -np.inf)
+            to_end = np.zeros(todo.shape, bool)
+            for line, places in enumerate(fences):
+                above, below = qh[:, line] + half, qh[:, line] - half
+                at = np.searchsorted(places, above, "right") + step - 1
+                to_end[0, :, line] = at >= len(places)
+                hi[0, :, line] = np.where(at < len(places), places[np.minimum(at, len(places) - 1)] if len(places) else np.inf, np.inf)
+                lo[0, :, line] = above - SLACK * (1 + np.abs(above))
+                at = np.searchsorted(places, below, "left") - step
+                to_end[1, :, line] = at < 0
+                lo[1, :, line] = np.where(at >= 0, places[np.maximum(at, 0)] if len(places) else -np.inf, -np.inf)
+                hi[1, :, line] = below + SLACK * (1 + np.abs(below))
+            lo, hi = np.where(todo, lo, np.inf), np.where(todo, hi, -np.inf)
+            found = self.nearest(qh, half, lo.reshape(-1, qh.shape[1]), hi.reshape(-1, qh.shape[1]))
+            out = np.minimum(out, found.min(0))
+            todo &= ~(np.isfinite(found) | to_end)
+            step *= 2
+        return out
+
+    def nearest(self, qh: np.ndarray, half: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """(side, query, line): least distance beyond the half width above and below among the entries within the ranges."""
+        rows = self.held.slices(lo, hi)
+        shared = self.spark.sparkContext.broadcast((qh, half))
+
+        def one(arrow):
+            import pyarrow as pa
+
+            qh, half = shared.value
+            best: dict[int, np.ndarray] = {}
+            for line, proj, _ in by_line(arrow):
+                q = qh[:, line]
+                up = np.searchsorted(proj, q + half, "right")
+                down = np.searchsorted(proj, q - half, "left") - 1
+                # the ends themselves are compared as distances
+                far = np.full((2, len(q)), np.inf)
+                for turn in range(-1, 2):
+                    for side, at in ((0, up + turn), (1, down + turn)):
+                        inside = (at >= 0) & (at < len(proj))
+                        delta = np.abs(np.where(inside, proj[np.clip(at, 0, len(proj) - 1)], np.inf) - q)
+                        on_side = np.where(inside, proj[np.clip(at, 0, len(proj) - 1)] > q, False) == (side == 0)
+                        far[side] = np.minimum(far[side], np.where(inside & on_side & (delta > half), delta, np.inf))
+                best[line] = np.minimum(best.get(line, np.inf), far)
+            for line, far in best.items():
+                side, q = np.nonzero(np.isfinite(far))
+                yield pa.RecordBatch.from_arrays([pa.array(side.astype(np.int32)), pa.array(q.astype(np.int32)), pa.array(np.full(len(q), line, np.int32)), pa.array(far[side, q])], names=["side", "q", "line", "d"])
+
+        got = rows.mapInArrow(one, "side int, q int, line int, d double").groupBy("side", "q", "line").agg(F.min("d").alias("d")).toArrow()
+        out = np.full((2, *qh.shape), np.inf)
+        out[tuple(got.column(c).to_numpy() for c in ("side", "q", "line"))] = got.column("d").to_numpy()
+        return out
+
+    def answers(self) -> list[tuple]:
+        """(qid, rank, id, dist, level) of all queries."""
+        out = []
+        for qid, walk in zip(self.qids.tolist(), self.walks, strict=True):
+            last = walk.seen[-1]
+            best = sorted((r[3], r[2]) for r in walk.found if r[0] <= last)[: self.k]
+            out += [(qid, rank + 1, i, dist, last) for rank, (dist, i) in enumerate(best)]
+        return out
+
+
+def by_line(arrow):
+    """(line, projections in ascending order, ids) for the runs of a line in batches of (line, proj, id)."""
+    for batch in arrow:
+        if not batch.num_rows:
+            continue
+        line, proj, ids = (batch.column(c).to_numpy(zero_copy_only=False) for c in range(3))
+        cuts = np.flatnonzero(np.diff(line)) + 1
+        for a, b in zip([0, *cuts], [*cuts, len(line)], strict=True):
+            p, i = proj[a:b], ids[a:b]
+            if (np.diff(p) < 0).any():
+                order = np.argsort(p, kind="stable")
+                p, i = p[order], i[order]
+            yield int(line[a]), p, i
+
+
+def rounds(held: AnchoredIndex, queries: DataFrame, k: int, schedule: str = "skip", skip_stat: str = "median", stop: str = "mid_round") -> list[Rounds]:
+    """The finished searches, a block of queries each."""
+    if held.manifest["layout"] != "long":
+        raise ValueError("rounds read the lists of a long layout")
+    if held.params.kind != "anchored":
+        raise ValueError("the lists hold projections, not pre-cut buckets")
+    out = []
+    for qids, qx in query_blocks(queries):
+        out.append(Rounds(held, qids, qx, k, schedule, skip_stat, stop))
+        out[-1].run()
+        if out[-1].counts is not None:
+            out[-1].counts.discard()
+    return out
+
+
+def knn_from_lists(held: AnchoredIndex, queries: DataFrame, k: int, schedule: str = "skip", skip_stat: str = "median", stop: str = "mid_round") -> DataFrame:
+    """(qid, rank, id, dist, level), as by search.knn_approx."""
+    rows = [r for done in rounds(held, queries, k, schedule, skip_stat, stop) for r in done.answers()]
+    return held.spark.createDataFrame(rows, "qid long, rank int, id long, dist double, level int")
+
+
+def knn_rounds(objects: DataFrame, queries: DataFrame, k: int, params: Params, schedule: str = "skip", stat: str = "median", stop: str = "mid_round", seed: int = 42) -> DataFrame:
+    """The same for objects without an index: lists are written for this search alone."""
+    held = AnchoredIndex.build(objects, scratch(objects.sparkSession, "lists"), params, "long", seed)
+    try:
+        return knn_from_lists(held, queries, k, schedule, stat, stop)
+    finally:
+        held.drop()

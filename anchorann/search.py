@@ -5,7 +5,8 @@ goodness level the first round whose radius, times c, reaches it. A search for k
 first visited round in which k candidates are good or the cap of candidates is reached. One pass over
 the objects therefore answers all rounds: each task keeps, for each query, the first arrivals that the
 cap allows and, for each line, a bitmap of the levels at which objects lie. Methods differ in their
-kernel, which gives arrival levels; the rest is shared.
+kernel, which gives arrival levels; the rest is shared. Rows of very many tasks meet in groups before
+they meet by query, so that no task holds more than FANOUT times the cap of a query's rows.
 """
 
 from __future__ import annotations
@@ -15,7 +16,6 @@ from collections.abc import Callable
 import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .lines import draw_lines, draw_shifts
 from .params import Params
@@ -27,10 +27,11 @@ MOST_QUERIES = 2_048
 NEVER = LAST + 1
 
 ARRIVALS = "kind int, qid long, id long, a int, key double, dist double, g int, line int, bits long"
+ARRIVAL_NAMES = [c.split()[0] for c in ARRIVALS.split(", ")]
 
 
 class Kernel:
-    """Arrival levels of a batch of objects for the queries; bits: occupied levels by query and line."""
+    """Arrival levels of a batch of objects for the queries."""
 
     def __init__(self, params: Params, dims: int, seed: int = 42, shift_span: float | None = None) -> None:
         self.params, self.dims, self.seed = params, dims, seed
@@ -42,38 +43,65 @@ class Kernel:
     def project(self, x: np.ndarray) -> np.ndarray:
         return x @ self.lines.T
 
-    def levels(self, h: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, np.ndarray | None]:
-        """First level of collision by object and line, and distances on the lines where they order arrivals."""
-        delta = np.abs(h - q)
-        return np.searchsorted(self.halves, delta), delta
-
-    def arrive(self, h: np.ndarray, q: np.ndarray, order: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(arrival level, key that orders arrivals within all levels, levels by line)."""
-        by_line, delta = self.levels(h, q)
+    def arrive(self, h: np.ndarray, q: np.ndarray, order: str, within: float | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(rows, arrival levels, keys that order arrivals) of the objects, or of those that arrive at a key of `within` or before."""
         l = self.params.l  # noqa: E741
-        level = np.partition(by_line, l - 1, axis=1)[:, l - 1]
+        delta = np.abs(h - q)
+        rows = np.arange(len(h)) if within is None else np.flatnonzero((delta <= within).sum(1) >= l)
+        delta = delta[rows]
+        rho = np.partition(delta, l - 1, axis=1)[:, l - 1]
+        level = np.searchsorted(self.halves, rho)
         if order == "line_order":  # lines are read one after the other: the line of the l-th hit decides
-            hit = np.cumsum(by_line <= level[:, None], axis=1)
-            return level, np.argmax(hit >= l, axis=1).astype(float), by_line
-        return level, np.partition(delta, l - 1, axis=1)[:, l - 1] if delta is not None else np.zeros(len(h)), by_line
+            reach = np.append(self.halves, np.inf)[level]
+            return rows, level, np.argmax(np.cumsum(delta <= reach[:, None], axis=1) >= l, axis=1).astype(float)
+        return rows, level, rho
+
+    def last_key(self, level: int, key: float, order: str) -> float:
+        """The largest distance on the l-th line at which an object can still come before one of this level and key."""
+        return key if order == "closest" else float(np.append(self.halves, np.inf)[level])
+
+    def occupied(self, h: np.ndarray, qh: np.ndarray) -> np.ndarray | None:
+        """(query, line): bitmap of the levels at which the objects lie, from the lines' sorted projections."""
+        s = np.sort(h, axis=0)
+        far = max(float(np.abs(s[-1] - qh).max()), float(np.abs(s[0] - qh).max()))
+        levels = min(LAST, int(np.searchsorted(self.halves, far)))  # from here on every bucket holds everything
+        ends = self.halves[:levels]
+        bits = np.zeros(qh.shape, np.int64)
+        for i in range(qh.shape[1]):
+            up = np.searchsorted(s[:, i], (qh[:, i, None] + ends).ravel(), "right")
+            down = np.searchsorted(s[:, i], (qh[:, i, None] - ends).ravel(), "left")
+            inside = (up - down).reshape(len(qh), levels)
+            more = np.diff(inside, axis=1, prepend=0, append=len(h)) > 0
+            bits[:, i] = (more.astype(np.int64) << np.arange(levels + 1)).sum(1)
+        return bits
 
 
 class GridKernel(Kernel):
-    """Pre-cut buckets: two objects collide at radius c**j if their bucket numbers, cut by it, are equal."""
+    """Pre-cut buckets: two objects collide at radius c**j if their bucket numbers, cut by it, are equal.
+
+    Every radius is visited in turn, so no bitmaps of occupied levels are needed."""
 
     def project(self, x: np.ndarray) -> np.ndarray:
         return np.floor((x @ self.lines.T / self.params.r0 + self.shifts) / self.params.w)
 
-    def levels(self, h: np.ndarray, q: np.ndarray) -> tuple[np.ndarray, np.ndarray | None]:
-        first = np.full(h.shape, NEVER)
-        a, b = h.copy(), q.copy()
+    def arrive(self, h: np.ndarray, q: np.ndarray, order: str, within: float | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        l = self.params.l  # noqa: E741
+        level = np.full(len(h), NEVER)
+        rows, a, b = np.arange(len(h)), h, q
         for j in range(LAST + 1):
-            same = (a == b) & (first == NEVER)
-            first[same] = j
-            if (first != NEVER).all():
+            there = (a == b).sum(1) >= l  # buckets that agree once agree at every larger radius
+            level[rows[there]] = j
+            rows, a = rows[~there], a[~there]
+            if not len(rows):
                 break
             a, b = np.floor(a / self.params.c), np.floor(b / self.params.c)
-        return first, None
+        return np.arange(len(h)), level, np.zeros(len(h))
+
+    def last_key(self, level: int, key: float, order: str) -> float | None:
+        return None
+
+    def occupied(self, h: np.ndarray, qh: np.ndarray) -> np.ndarray | None:
+        return None
 
 
 def distances(x: np.ndarray, q: np.ndarray) -> np.ndarray:
@@ -87,83 +115,128 @@ def as_matrix(column, dims: int) -> np.ndarray:
     return x.reshape(len(column), dims)
 
 
-def passes(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, kernel: Kernel, cap: int | None, order: str) -> DataFrame:
-    """Tagged rows of one pass: kind 0, arrivals; kind 1, occupied levels of a line. cap None: all that may count."""
-    qh = kernel.project(qx)
-
-    def one(arrow):
+class Collector:
+    """First arrivals of some queries among the objects added so far, and the levels occupied on the lines.
+
+    cap: arrivals that may count; None (a search that ends with its round): all up to the level beyond which
+    `steps`, the schedule and its statistic, cannot take the search, as far as the objects so far tell."""
+
+    def __init__(self, kernel: Kernel, qids: np.ndarray, qx: np.ndarray, qh: np.ndarray, cap: int | None, order: str = "closest", ends: tuple[int, str, str] | None = None) -> None:
+        self.kernel, self.qids, self.qx, self.qh, self.cap, self.order, self.ends = kernel, qids, qx, qh, cap, order, ends
+        self.kept: list[list[np.ndarray] | None] = [None] * len(qids)
+        self.bits = np.zeros(qh.shape, np.int64)
+        self.within: list[float | None] = [None] * len(qids)
+
+    def add(self, ids: np.ndarray, x: np.ndarray) -> None:
+        if not len(ids) or not len(self.qids):
+            return
+        h = self.kernel.project(x)
+        occupied = self.kernel.occupied(h, self.qh)
+        if occupied is not None:
+            self.bits |= occupied
+        for j in range(len(self.qids)):
+            at, level, key = self.kernel.arrive(h, self.qh[j], self.order, self.within[j])
+            rows = [level, key, ids[at], at]
+            if self.cap is not None and len(at) > self.cap:
+                first = np.lexsort((ids[at], key, level))[: self.cap]
+                rows = [r[first] for r in rows]
+            rows[3] = distances(x[rows[3]], self.qx[j])
+            if self.kept[j] is not None:
+                rows = [np.concatenate(p) for p in zip(self.kept[j], rows, strict=True)]
+            if self.cap is not None and len(rows[0]) >= self.cap:
+                first = np.lexsort((rows[2], rows[1], rows[0]))[: self.cap]
+                rows = [r[first] for r in rows]
+                self.within[j] = self.kernel.last_key(int(rows[0][-1]), float(rows[1][-1]), self.order)
+            elif self.cap is None:
+                rows = self.before_the_end(j, rows)
+            self.kept[j] = rows
+
+    def before_the_end(self, j: int, rows: list[np.ndarray]) -> list[np.ndarray]:
+        """Rows up to the last level that the search can reach: the one that it visits at or after the cap-th arrival's."""
+        if self.ends is None or len(rows[0]) < self.ends[0]:
+            return rows
+        cap, schedule, stat = self.ends
+        last = int(np.partition(rows[0], cap - 1)[cap - 1])
+        if schedule != "static" and last:
+            # more objects only bring occupied levels nearer
+            step = next_level([int(b) for b in self.bits[j]], last - 1, stat, beyond=False)
+            last = LAST if step is None else max(last, step)
+        keep = rows[0] <= last if last < LAST else np.ones(len(rows[0]), bool)
+        return [r[keep] for r in rows]
+
+    def batches(self):
+        """Record batches of ARRIVALS: kind 0, arrivals; kind 1, occupied levels of a line."""
         import pyarrow as pa
 
-        kept: list[list[np.ndarray] | None] = [None] * len(qids)
-        bits = np.zeros((len(qids), kernel.params.m), np.int64)
-        most = cap if cap is not None else kernel.params.cap(1) + 1_000_000_000
-        for batch in arrow:
-            for i in range(0, batch.num_rows, 4_096):
-                part = batch.slice(i, 4_096)
-                if not part.num_rows:
-                    continue
-                ids = part.column(0).to_numpy()
-                x = as_matrix(part.column(1), kernel.dims)
-                h = kernel.project(x)
-                for j in range(len(qids)):
-                    level, key, by_line = kernel.arrive(h, qh[j], order)
-                    held = np.minimum(by_line, LAST)
-                    bits[j] |= np.bitwise_or.reduce(np.int64(1) << held, axis=0)
-                    rows = [level, key, ids]
-                    if len(ids) > most:
-                        first = np.lexsort((ids, key, level))[:most]
-                        rows = [r[first] for r in rows]
-                        near = distances(x[first], qx[j])
-                    else:
-                        near = distances(x, qx[j])
-                    rows.append(near)
-                    if kept[j] is not None:
-                        rows = [np.concatenate(p) for p in zip(kept[j], rows, strict=True)]
-                    if len(rows[0]) > most:
-                        first = np.lexsort((rows[2], rows[1], rows[0]))[:most]
-                        rows = [r[first] for r in rows]
-                    kept[j] = rows
-        for j, rows in enumerate(kept):
+        for j, rows in enumerate(self.kept):
             if rows is None:
                 continue
             level, key, ids, near = rows
-            n, m = len(ids), kernel.params.m
-            good = np.searchsorted(kernel.good, near)
+            n, m = len(ids), 0 if isinstance(self.kernel, GridKernel) else self.kernel.params.m
+            good = np.searchsorted(self.kernel.good, near)
             none = np.zeros
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array(np.repeat([0, 1], [n, m]).astype(np.int32)),
-                    pa.array(np.full(n + m, qids[j])),
+                    pa.array(np.full(n + m, self.qids[j])),
                     pa.array(np.concatenate([ids, none(m, np.int64)])),
                     pa.array(np.concatenate([level, none(m)]).astype(np.int32)),
                     pa.array(np.concatenate([key, none(m)])),
                     pa.array(np.concatenate([near, none(m)])),
                     pa.array(np.concatenate([good, none(m)]).astype(np.int32)),
                     pa.array(np.concatenate([none(n), np.arange(m)]).astype(np.int32)),
-                    pa.array(np.concatenate([none(n, np.int64), bits[j]])),
+                    pa.array(np.concatenate([none(n, np.int64), self.bits[j][:m]])),
                 ],
-                names=[c.split()[0] for c in ARRIVALS.split(", ")],
+                names=ARRIVAL_NAMES,
             )
 
-    return objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, ARRIVALS)
 
+def empty_arrivals():
+    import pyarrow as pa
+
+    kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64()}
+    return pa.schema([(name, kinds[kind]) for name, kind in (c.split() for c in ARRIVALS.split(", "))]).empty_table()
 
-def next_level(bits: list[int], j: int, stat: str) -> int | None:
-    """The level that the skip rule goes to from level j; None if no line has objects farther out."""
+
+def passes(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, kernel: Kernel, cap: int | None, order: str, ends: tuple[int, str, str] | None = None) -> DataFrame:
+    """Tagged rows of one pass over the objects, a few a query and task; what is sent to the tasks is a broadcast variable."""
+    shared = objects.sparkSession.sparkContext.broadcast((kernel, qids, qx, kernel.project(qx)))
+
+    def one(arrow):
+        kernel, qids, qx, qh = shared.value
+        held = Collector(kernel, qids, qx, qh, cap, order, ends)
+        for batch in arrow:
+            for i in range(0, batch.num_rows, 4_096):
+                part = batch.slice(i, 4_096)
+                held.add(part.column(0).to_numpy(), as_matrix(part.column(1), kernel.dims))
+        yield from held.batches()
+
+    return plain(objects).mapInArrow(one, ARRIVALS)
+
+
+def plain(rows: DataFrame) -> DataFrame:
+    return rows.select(F.col("id").cast("long"), F.col("vec").cast("array<double>"))
+
+
+def next_level(bits: list[int], j: int, stat: str, beyond: bool = True) -> int | None:
+    """The level that the skip rule goes to from level j; None if no line has objects farther out. beyond: where too few
+    lines have more, to the farthest level of all."""
     further = sorted((b >> (j + 1) & -(b >> (j + 1))).bit_length() + j if b >> (j + 1) else NEVER + 1 for b in bits)
     at = {"median": -(-len(bits) // 2) - 1, "min": 0, "max": len(bits) - 1}[stat]
     if further[at] <= LAST:
         return further[at]
     top = max(b.bit_length() - 1 for b in bits)  # too few lines have more: take all that is left at once
-    return top if top > j else None
+    return top if top > j and beyond else None
 
 
 def visited_levels(bits: list[int], stop: int, schedule: str, stat: str = "median") -> list[int]:
     """Levels that a search visits when it would stop at the first one from `stop` on."""
+    if schedule == "static":
+        return list(range(stop + 1))
     bits = [int(b) & ((1 << (LAST + 1)) - 1) for b in bits]
     seen = [0]
     while seen[-1] < stop:
-        step = seen[-1] + 1 if schedule == "static" else next_level(bits, seen[-1], stat)
+        step = next_level(bits, seen[-1], stat)
         if step is None:
             if stop > LAST:  # the stop lies beyond the bitmaps: take all that is left
                 seen.append(NEVER)
@@ -172,37 +245,77 @@ def visited_levels(bits: list[int], stop: int, schedule: str, stat: str = "media
     return seen
 
 
+RESOLVED = "qid long, id long, a int, key double, dist double, g int, place int, good_place int, stop_level int, rounds int, levels array<int>, reason string"
+#: Tasks whose rows of a query meet in one task; with more tasks they meet in groups of so many first.
+FANOUT = 256
+
+
+def first_rows(table, cap: int | None):
+    """Of one query's arrivals: columns of the first `cap`, in order, and the union of the bitmaps by line."""
+    kind = table.column("kind").to_numpy()
+    level, key, ids = (table.column(c).to_numpy()[kind == 0] for c in ("a", "key", "id"))
+    order = np.lexsort((ids, key, level))[:cap]
+    columns = {c: table.column(c).to_numpy()[kind == 0][order] for c in ("id", "a", "key", "dist", "g")}
+    lines, bits = table.column("line").to_numpy()[kind == 1], table.column("bits").to_numpy()[kind == 1]
+    joined = np.zeros(int(lines.max()) + 1 if len(lines) else 0, np.int64)
+    np.bitwise_or.at(joined, lines, bits)
+    return columns, joined
+
+
+def merged(arrivals: DataFrame, cap: int | None, tasks: int) -> DataFrame:
+    """The arrivals of all tasks, those of groups of FANOUT tasks cut to the cap first where there are more tasks."""
+    while cap is not None and tasks > FANOUT:
+        tasks = -(-tasks // FANOUT)
+
+        def trim(key, table):
+            import pyarrow as pa
+
+            columns, bits = first_rows(table, cap)
+            n, m = len(columns["id"]), len(bits)
+            none = np.zeros
+            of = lambda c, t: np.concatenate([columns[c], none(m)]).astype(t)
+            out = [np.repeat([0, 1], [n, m]).astype(np.int32), np.full(n + m, key[0].as_py()), of("id", np.int64), of("a", np.int32), of("key", float), of("dist", float), of("g", np.int32)]
+            return pa.Table.from_arrays([*map(pa.array, out), pa.array(np.concatenate([none(n), np.arange(m)]).astype(np.int32)), pa.array(np.concatenate([none(n, np.int64), bits]))], names=ARRIVAL_NAMES)
+
+        arrivals = arrivals.groupBy("qid", F.pmod(F.spark_partition_id(), F.lit(tasks)).alias("part")).applyInArrow(trim, ARRIVALS)
+    return arrivals
+
+
+def tasks_of(objects: DataFrame) -> int:
+    """About the number of tasks of a scan, from the size that the optimiser expects."""
+    size = int(objects._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    part = objects.sparkSession._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
+    return max(1, min(size // int(part), 1 << 24))
+
+
 def resolve(arrivals: DataFrame, params: Params, k: int, stop: str = "mid_round", schedule: str = "skip", stat: str = "median") -> DataFrame:
-    """Arrivals with their place, the query's stop level and visited levels.
+    """Arrivals with their place, the query's stop level and visited levels; one shuffle by query.
 
-    Adds: place, stop_level, rounds (visited levels), reason (T1, T2, exhausted)."""
-    cap = params.cap(k)
-    place = F.row_number().over(Window.partitionBy("qid").orderBy("a", "key", "id"))
-    rows = arrivals.where("kind = 0").withColumn("place", place)
-    if stop == "mid_round":
-        rows = rows.where(F.col("place") <= cap)
-    # the k-th good one and the cap-th arrival: order statistics by row number, so no list per query
-    good = F.row_number().over(Window.partitionBy("qid").orderBy(F.greatest("a", "g"), "a", "key", "id"))
-    rows = rows.withColumn("good_place", good)
-    ends = rows.groupBy("qid").agg(
-        F.min(F.when(F.col("good_place") == k, F.greatest("a", "g"))).alias("t1"),
-        F.min(F.when(F.col("place") == cap, F.col("a"))).alias("t2"),
-        F.max("a").alias("t3"),
-    )
-    bitmaps = arrivals.where("kind = 1").groupBy("qid", "line").agg(F.expr("bit_or(bits)").alias("bits"))
-    lists = bitmaps.groupBy("qid").agg(F.collect_list("bits").alias("bits"))  # m numbers a query
-
-    @F.pandas_udf(T.ArrayType(T.IntegerType()))
-    def visited(bits, ends):
-        import pandas as pd
-
-        return pd.Series([visited_levels(list(b), int(e), schedule, stat) for b, e in zip(bits, ends, strict=True)])
-
-    end = F.least(F.coalesce("t1", F.lit(NEVER)), F.coalesce("t2", F.lit(NEVER)), F.when(F.col("t1").isNull() & F.col("t2").isNull(), F.col("t3")).otherwise(NEVER))
-    reason = F.when(F.col("t1").isNull() & F.col("t2").isNull(), "exhausted").when(F.coalesce("t1", F.lit(NEVER)) <= F.coalesce("t2", F.lit(NEVER)), "T1").otherwise("T2")
-    ends = ends.join(lists, "qid").withColumn("end", end).withColumn("levels", visited("bits", "end"))
-    ends = ends.select("qid", F.element_at("levels", -1).alias("stop_level"), F.size("levels").alias("rounds"), "levels", reason.alias("reason"))
-    return rows.join(ends, "qid").drop("kind", "line", "bits")
+    Adds: place, good_place, stop_level, rounds (visited levels), levels, reason (T1, T2, exhausted)."""
+    cap, mid = params.cap(k), stop == "mid_round"
+
+    def one(key, table):
+        import pyarrow as pa
+
+        got, bits = first_rows(table, cap if mid else None)
+        a, g, n = got["a"], got["g"], len(got["id"])
+        # the k-th good one and the cap-th arrival end the search
+        both = np.maximum(a, g)
+        by_good = np.lexsort((got["id"], got["key"], a, both))
+        good_place = np.empty(n, np.int32)
+        good_place[by_good] = np.arange(1, n + 1)
+        t1 = int(both[by_good[k - 1]]) if n >= k else None
+        t2 = int(a[cap - 1]) if n >= cap else None
+        end, reason = int(a.max()) if n else 0, "exhausted"
+        if t1 is not None or t2 is not None:
+            reason = "T1" if t2 is None or (t1 is not None and t1 <= t2) else "T2"
+            end = min(t for t in (t1, t2) if t is not None)
+        levels = visited_levels([int(b) for b in bits], end, schedule, stat)
+        out = [np.full(n, key[0].as_py()), *(got[c] for c in ("id", "a", "key", "dist", "g")), np.arange(1, n + 1, dtype=np.int32), good_place, np.full(n, levels[-1], np.int32), np.full(n, len(levels), np.int32)]
+        lists = pa.array([levels], pa.list_(pa.int32())).take(pa.array(np.zeros(n, np.int32)))
+        return pa.Table.from_arrays([*map(pa.array, out), lists, pa.array([reason] * n, pa.string())], names=[c.split()[0] for c in RESOLVED.split(", ")])
+
+    return arrivals.groupBy("qid").applyInArrow(one, RESOLVED)
 
 
 def candidates(resolved: DataFrame) -> DataFrame:
@@ -227,17 +340,17 @@ def query_blocks(queries: DataFrame) -> list[tuple[np.ndarray, np.ndarray]]:
     return out
 
 
-def arrivals(objects: DataFrame, queries: DataFrame, params: Params, k: int, stop: str = "mid_round", order: str = "closest", seed: int = 42, make: Callable | None = None, **kernel_args) -> DataFrame:
-    """All queries' passes together."""
+def arrivals(objects: DataFrame, queries: DataFrame, params: Params, k: int, stop: str = "mid_round", order: str = "closest", seed: int = 42, make: Callable | None = None, ends: tuple[str, str] | None = None, **kernel_args) -> DataFrame:
+    """All queries' passes together. ends: schedule and statistic, for searches that end with their round."""
     out = None
+    cap = params.cap(k)
     for qids, qx in query_blocks(queries):
         kernel = (make or (GridKernel if params.kind == "static" else Kernel))(params, qx.shape[1], seed, **kernel_args)
-        one = passes(objects, qids, qx, kernel, params.cap(k) if stop == "mid_round" else None, order)
+        one = passes(objects, qids, qx, kernel, cap if stop == "mid_round" else None, order, (cap, *ends) if ends else None)
         out = one if out is None else out.unionByName(one)
     if out is None:
         return objects.sparkSession.createDataFrame([], ARRIVALS)
-    # few rows a query and task, read three times: one pass over the objects
-    return out.persist()
+    return merged(out, cap if stop == "mid_round" else None, tasks_of(objects))
 
 
 def knn_approx(
@@ -269,7 +382,7 @@ def knn_approx(
 
         found = arrivals_sql(objects, queries, params, seed)
     else:
-        found = arrivals(objects, queries, params, k, stop, arrival, seed)
+        found = arrivals(objects, queries, params, k, stop, arrival, seed, ends=(schedule, skip_stat))
     return answer(resolve(found, params, k, stop, schedule, skip_stat), k)
 
 
@@ -290,13 +403,40 @@ def decide_rc_nn(objects: DataFrame, queries: DataFrame, radius: float, params:
     return out.select("qid", "found", F.when(F.col("found"), F.col("best.id")).alias("id"), F.when(F.col("found"), F.col("best.dist")).alias("dist"))
 
 
-def ann_join(left: DataFrame, right: DataFrame, k: int, block: int = MOST_QUERIES, **more) -> DataFrame:
-    """For every row of left its approximate neighbours in right, a block of queries a pass."""
-    n = left.count()
-    blocks = max(1, -(-n // block))
-    out = None
-    for b in range(blocks):
-        part = left.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b)
-        one = knn_approx(right, part, k, **more)
-        out = one if out is None else out.unionByName(one)
-    return out
+#: Bytes of vectors in a block of a join's side.
+JOIN_BLOCK = 1 << 24
+
+
+def ann_join(left: DataFrame, right: DataFrame, k: int, params: Params | None = None, c: float = 2.0, r0: float = 1.0, schedule: str = "skip", skip_stat: str = "median", seed: int = 42, block: int | None = None) -> DataFrame:
+    """For every row of left its approximate neighbours in right, as by knn_approx: (qid, rank, id, dist, level).
+
+    Both sides are dealt out into blocks and every pair of blocks is a task; nothing comes to the driver. For sets in
+    which near objects are much nearer than most, index.band_join does the same without meeting all blocks."""
+    first = right.first()
+    if first is None:
+        return right.sparkSession.createDataFrame([], "qid long, rank int, id long, dist double, level int")
+    dims, n = len(first["vec"]), right.count()
+    params = params or Params.anchored(n, c, r0=r0)
+    block = block or max(1, JOIN_BLOCK // (8 * dims))
+    kernel, cap = Kernel(params, dims, seed), params.cap(k)
+    shared = right.sparkSession.sparkContext.broadcast(kernel)
+    dealt = lambda rows, size: plain(rows).withColumn("own", F.pmod(F.xxhash64("id"), F.lit(max(1, -(-size // block)))).cast("int"))
+    runs, blocks = max(1, -(-left.count() // block)), max(1, -(-n // block))
+    numbers = lambda x: F.explode(F.sequence(F.lit(0), F.lit(x - 1)))
+    asked = dealt(left, left.count()).withColumnRenamed("own", "run").withColumn("block", numbers(blocks))
+    held = dealt(right, n).withColumnRenamed("own", "block").withColumn("run", numbers(runs))
+
+    def meet(one, other):
+        import pyarrow as pa
+
+        kernel = shared.value
+        matrix = lambda t: as_matrix(t.column("vec").combine_chunks(), kernel.dims) if len(t) else np.zeros((0, kernel.dims))
+        qx, x, ids = matrix(one), matrix(other), other.column("id").to_numpy()
+        found = Collector(kernel, one.column("id").to_numpy(), qx, kernel.project(qx), cap)
+        for i in range(0, len(ids), 4_096):
+            found.add(ids[i : i + 4_096], x[i : i + 4_096])
+        batches = list(found.batches())
+        return pa.Table.from_batches(batches) if batches else empty_arrivals()
+
+    met = asked.groupBy("run", "block").cogroup(held.groupBy("run", "block")).applyInArrow(meet, ARRIVALS)
+    return answer(resolve(merged(met, cap, blocks), params, k, schedule=schedule, stat=skip_stat), k)

@@ -11,11 +11,16 @@ def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None
     return df.select(*columns) if columns else df
 
 
-def read_text(spark: SparkSession, path: str, kind: str, schema: str) -> DataFrame:
-    """json or csv with a given schema (no inference pass)."""
+def read_text(spark: SparkSession, path: str, kind: str, schema: str = "value string") -> DataFrame:
+    """json, csv or text with a given schema (no inference pass)."""
     return spark.read.schema(schema).format(kind).load(path)
 
 
+def rate(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """A stream of (ts, id) that makes itself, for tests of streams."""
+    return spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load().select(F.col("timestamp").alias("ts"), F.col("value").alias("id"))
+
+
 def stream(spark: SparkSession, path: str, schema) -> DataFrame:
     return spark.readStream.schema(schema).parquet(path)
 
@@ -27,6 +32,6 @@ def split_queries(df: DataFrame, q: int, seed: int = 42, key: str = "id") -> tup
     return df.join(F.broadcast(queries.select(key)), key, "left_anti"), queries  # q rows
 
 
-def split_below(df: DataFrame, q: int, key: str = "id") -> tuple[DataFrame, DataFrame]:
-    """Queries are the rows with a key below q."""
-    return df.where(F.col(key) >= q), df.where(F.col(key) < q)
+def split_every(df: DataFrame, step: int = 20, key: str = "id") -> tuple[DataFrame, DataFrame]:
+    """(objects, queries): every row whose key is divisible by step asks all other rows."""
+    return df.where(F.col(key) % step != 0), df.where(F.col(key) % step == 0)

@@ -70,9 +70,15 @@ def stream_arrivals(stream: DataFrame, queries: DataFrame, params: Params, k: in
     """(qid, id, a, key, dist) of new vectors for standing queries; what a batch can't bring under the cap stays out."""
     from ..search import passes, query_blocks
 
-    ((qids, qx),) = query_blocks(queries)
-    kernel = Kernel(params, qx.shape[1], seed)
-    return passes(stream, qids, qx, kernel, params.cap(k), "closest").where("kind = 0").select("qid", "id", "a", "key", "dist")
+    out = None
+    for qids, qx in query_blocks(queries):
+        one = passes(stream, qids, qx, Kernel(params, qx.shape[1], seed), params.cap(k), "closest")
+        out = one if out is None else out.unionByName(one)
+    columns = ["qid", "id", "a", "key", "dist"]
+    if out is None:
+        none = [F.lit(None).cast(t).alias(c) for c, t in zip(columns, ("long", "long", "int", "double", "double"), strict=True)]
+        return stream.select(*none).where("false")
+    return out.where("kind = 0").select(*columns)
 
 
 def standing_knn(stream: DataFrame, queries: DataFrame, k: int, params: Params, seed: int = 42) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .. import index, metrics, search, sources, vectors
 from ..baselines import fixed_grid, linear, zforest
 from ..params import Params, auto_width_static, base_size, forest_size, index_bytes, scan_pages, sensitivity
+from ..session import scratch
 
 QUERIES: dict = {}
 TWINS: dict = {}
@@ -147,8 +148,6 @@ def w6_table_sizes(spark, sf_dir):
 
 @query
 def w7_indexing_time(spark, sf_dir):
-    from ..plans.relational import scratch
-
     o, rows = corpus(spark, sf_dir, "S5").persist(), []
     n = o.count()
     p, g = Params.anchored(n, 2, r0=0.01), Params.static(n, 2, r0=0.01)

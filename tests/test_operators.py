@@ -128,5 +128,5 @@ def test_line_queries_take_all_lines(spark):
     from anchorann.plans import core
 
     m = core.anchored(spark, DATA)[2].m
-    for name in ("asof_nearest_all", "range_frame_density_all"):
+    for name in ("asof_nearest", "range_frame_density"):
         assert {r["line"] for r in registry.queries()[name](spark, DATA).select("line").distinct().collect()} == set(range(m))

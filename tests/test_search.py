@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from anchorann import index, metrics, registry, search, sources, vectors
+from anchorann import bandjoin, index, metrics, registry, rounds, search, sources, vectors
 from anchorann.baselines import compound, fixed_grid, linear, zforest
 from anchorann.params import Params
 
@@ -11,7 +11,8 @@ from .conftest import DATA
 
 @pytest.fixture(scope="module")
 def sets(spark):
-    o, q = sources.split_below(vectors.from_embeddings(sources.load(spark, DATA, "embeddings")), 6)
+    rows = vectors.from_embeddings(sources.load(spark, DATA, "embeddings"))
+    o, q = rows.where("id >= 6"), rows.where("id < 6")
     return o.persist(), q.persist(), Params.anchored(494, 2.0, r0=0.1)
 
 
@@ -25,8 +26,7 @@ def test_engines_agree(sets, schedule, stop):
     o, q, p = sets
     one = [rows(search.knn_approx(o, q, 5, p, schedule=schedule, stop=stop, engine=e)) for e in ("onepass", "sql")]
     assert one[0] == one[1]
-    if stop == "mid_round":
-        assert rows(search.knn_approx(o, q, 5, p, schedule=schedule, engine="rounds")) == one[0]
+    assert rows(search.knn_approx(o, q, 5, p, schedule=schedule, stop=stop, engine="rounds")) == one[0]
 
 
 def test_one_pass_is_the_literal_definition(sets):
@@ -126,13 +126,91 @@ def test_baselines(sets):
 
 def test_index_updates_and_statistics(spark, sets, tmp_path):
     o, q, p = sets
-    held = index.AnchoredIndex.build(o.where("id % 2 = 0"), f"file://{tmp_path}/a", p, "long")
-    held.append(o.where("id % 2 = 1"), "x")
-    held.delete(spark.createDataFrame([(10,)], "id long"))
-    assert rows(held.knn_approx(q, 5)) == rows(search.knn_approx(o.where("id <> 10"), q, 5, p))
-    assert held.line_statistics().count() == p.m
-    assert 0 <= held.bucket_share(q, 0.4) <= 1
-    assert held.compact(f"file://{tmp_path}/b").objects().count() == 493
+    for layout in ("long", "wide"):
+        held = index.AnchoredIndex.build(o.where("id % 2 = 0"), f"file://{tmp_path}/{layout}", p, layout)
+        held.append(o.where("id % 2 = 1"), "x")
+        held.delete(spark.createDataFrame([(10,), (30,)], "id long"))
+        engines = ["rounds", "onepass"] if layout == "long" else ["onepass"]
+        for engine in engines:
+            assert rows(held.knn_approx(q, 5, engine=engine)) == rows(search.knn_approx(o.where("id NOT IN (10, 30)"), q, 5, p))
+        # back after deletion; an id that is there is replaced; a replayed part replaces itself
+        moved = o.where("id = 50").withColumn("vec", F.transform("vec", lambda x: x + 0.01))
+        for _ in range(2):
+            held.append(o.where("id = 30").unionByName(moved), "back")
+        want = o.where("id NOT IN (10, 50)").unionByName(moved)
+        assert held.objects().count() == held.count() == 493 and held.long().count() == 493 * p.m
+        for engine in engines:
+            assert rows(held.knn_approx(q, 5, engine=engine)) == rows(search.knn_approx(want, q, 5, p))
+        assert held.line_statistics().count() == p.m
+        again = held.compact(f"file://{tmp_path}/{layout}-b")
+        assert again.objects().count() == 493 and again.manifest["n"] == 493 and again.objects().where("id = 30").count() == 1
+
+
+def test_lists_are_read_by_ranges(spark, tmp_path, capsys):
+    """A narrow search reads a part of the entries, by filters that reach the files."""
+    rng = np.random.default_rng(2)
+    x = np.concatenate([rng.standard_normal((4_000, 16)) * 100, rng.standard_normal((12, 16)) * 0.01])
+    o = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>").persist()
+    q = spark.createDataFrame([(-1, [0.0] * 16), (-2, x[7].tolist())], "id long, vec array<double>")
+    p = Params.anchored(4_012, 2.0, r0=0.05)
+    held = index.AnchoredIndex.build(o, f"file://{tmp_path}/a", p, "long")
+    (done,) = rounds.rounds(held, q, 1)
+    entries = sum(r[1] for r in done.report)
+    assert 0 < entries < 0.2 * 4_012 * p.m
+    for schedule in ("skip", "static"):
+        assert rows(held.knn_approx(q, 1, engine="rounds", schedule=schedule)) == rows(search.knn_approx(o, q, 1, p, schedule=schedule))
+    index.anchor_bucket(held.long(), 3, 0.5, p.w, 1.0).explain("formatted")
+    text = capsys.readouterr().out
+    assert "PushedFilters" in text and "GreaterThanOrEqual(proj" in text and "EqualTo(line,3)" in text
+    held.slices(np.full((1, p.m), -1.0), np.full((1, p.m), 1.0)).explain("formatted")
+    assert "Or(" in capsys.readouterr().out
+    shares = held.bucket_shares(q, [0.05, 5.0, 1e6])
+    assert shares[0] < shares[1] < shares[2] == 1.0
+    assert held.choose_engine(q, 1) in ("rounds", "onepass")
+    # each round reads its rings alone: all of them together are the last bucket
+    (done,) = rounds.rounds(held, q.where("id = -2"), 3, "static")
+    h = np.abs(done.kernel.project(x) - done.qh)
+    last = done.kernel.halves[done.walks[0].seen[-1]]
+    assert sum(r[1] for r in done.report) <= (h <= last).sum() + 2 * p.m * len(done.report)
+
+
+def test_ranges_are_joined():
+    lo, hi = np.array([5.0, 0.0, 0.5, 9.0, 20.0]), np.array([6.0, 1.0, 2.0, 10.0, 21.0])
+    assert index.joined_ranges(lo, hi, 10) == [(0.0, 2.0), (5.0, 6.0), (9.0, 10.0), (20.0, 21.0)]
+    assert index.joined_ranges(lo, hi, 2) == [(0.0, 10.0), (20.0, 21.0)] and index.joined_ranges(lo, hi, 1) == [(0.0, 21.0)]
+
+
+def test_joins_agree_with_searches(sets, monkeypatch):
+    o, _, p = sets
+    want = rows(search.knn_approx(o, o, 3, p))
+    assert rows(search.ann_join(o, o, 3, p)) == want and rows(search.ann_join(o, o, 3, p, block=100)) == want
+    some = o.where("id < 40")
+    assert rows(bandjoin.band_join(some, o, 3, p)) == rows(search.knn_approx(o, some, 3, p, schedule="static", stop="end_of_round"))
+    assert search.ann_join(o.where("false"), o, 3, p).count() == 0 and bandjoin.band_join(o.where("false"), o, 3, p).count() == 0
+
+
+def test_many_tasks_meet_in_groups(sets, monkeypatch):
+    o, q, p = sets
+    want = rows(search.knn_approx(o, q, 5, p))
+    monkeypatch.setattr(search, "FANOUT", 2)
+    monkeypatch.setattr(search, "tasks_of", lambda _: 7)
+    assert rows(search.knn_approx(o.repartition(7), q, 5, p)) == want
+
+
+def test_searches_that_end_with_their_round_keep_what_can_count(sets):
+    o, q, p = sets
+    far = o.select((F.col("id") + 10_000).alias("id"), F.transform("vec", lambda x: x * 1_000).alias("vec"))
+    rows_of = search.arrivals(o.unionByName(far).repartition(3), q, p, 5, stop="end_of_round", ends=("skip", "median")).where("kind = 0")
+    assert rows_of.where("id >= 10000").count() == 0 and rows_of.count() > 0
+
+
+def test_bitmaps_are_those_of_all_distances():
+    rng = np.random.default_rng(4)
+    kernel = search.Kernel(Params.anchored(1_000, 2.0, r0=0.01), 6)
+    x, q = rng.standard_normal((700, 6)) * 5, rng.standard_normal((9, 6))
+    level = np.searchsorted(kernel.halves, np.abs(kernel.project(x)[:, None] - kernel.project(q)[None]))
+    want = np.bitwise_or.reduce(np.int64(1) << np.minimum(level, search.LAST), axis=0)
+    assert np.array_equal(kernel.occupied(kernel.project(x), kernel.project(q)), want)
 
 
 def test_success_and_collision_rates(sets):
