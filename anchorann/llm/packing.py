@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import WordEncoder, encode_arrow
+from .tokens import encode_arrow, encoder_of
 
 #: Pieces that one call packs.
 GROUP = 8_192
@@ -175,7 +175,7 @@ def pieces(docs: DataFrame, tokenizer: str, spaced: bool, end_id: int, size: int
         import numpy as np
         import pyarrow as pa
 
-        encoder = WordEncoder(tokenizer, spaced)
+        encoder = encoder_of(tokenizer, spaced)
         end = end_id.to_bytes(encoder.width, "little")
         names = ["k", "piece", "start", "length", "ids_crc32"] + ["ids"] * keep_ids
         types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()] + [pa.binary()] * keep_ids

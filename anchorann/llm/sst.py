@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import WordEncoder, encode_arrow
+from .tokens import encode_arrow, encoder_of
 
 MAGIC = b"ANCHSST1"
 FOOTER = "<QIQIQQBB8s"
@@ -222,7 +222,7 @@ def write(docs: DataFrame, path: str, tokenizer: str, spaced: bool, end_id: int,
         from pyspark import TaskContext
 
         task = TaskContext.get()
-        encoder = WordEncoder(tokenizer, spaced)
+        encoder = encoder_of(tokenizer, spaced)
         end = end_id.to_bytes(encoder.width, "little")
         files, folder = filesystem(path)
         files.create_dir(folder, recursive=True)

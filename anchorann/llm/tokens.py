@@ -11,8 +11,7 @@ from __future__ import annotations
 
 import re
 from array import array
-from collections.abc import Iterator
-from itertools import filterfalse
+from collections.abc import Callable, Iterator
 
 #: Entries of a worker's caches; beyond that they start anew (about 150 bytes each).
 CACHE_WORDS = 500_000
@@ -67,51 +66,64 @@ class WordEncoder:
         self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
         self.code = "H" if self.width == 2 else "I"
         self.letters = byte_letters()
-        self.words: dict[str, bytes] = {}
-        self.first: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
+        self.cut = (SPACED if spaced else PLAIN).findall
+        self.pieces = Known(self.piece)
+        self.words = Known(lambda word: self.word((" " if spaced else "") + word, word))
+        self.first = Known(lambda word: self.word(word, word))
 
     def whole(self, text: str) -> bytes:
         return array(self.code, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
     def piece(self, piece: str) -> bytes:
-        found = self.model.tokenize(piece.encode().decode("latin-1").translate(self.letters))
-        self.pieces[piece] = packed = array(self.code, [t.id for t in found]).tobytes()
-        return packed
-
-    def learn(self, into: dict[str, bytes], words: set[str], before: str) -> None:
-        known, cut = self.pieces.get, (SPACED if self.spaced else PLAIN).findall
-        for word in words:
-            if COMMON.fullmatch(word):
-                into[word] = b"".join([known(p) or self.piece(p) for p in cut(before + word)])
-            else:
-                into[word] = self.whole(before + word)
+        if piece.isascii() and piece.isprintable():  # only the space has a letter of its own
+            text = piece.replace(" ", self.letters[32])
+        else:
+            text = piece.encode().decode("latin-1").translate(self.letters)
+        found = self.model.tokenize(text)
+        return array(self.code, [t.id for t in found]).tobytes()
+
+    def word(self, text: str, word: str) -> bytes:
+        if word.isascii() and word.isalpha():  # one piece
+            return self.pieces[text]
+        if COMMON.fullmatch(word):
+            return b"".join(map(self.pieces.__getitem__, self.cut(text)))
+        return self.whole(text)
 
     def encode(self, texts: list[str]) -> Iterator[bytes]:
         """Packed ids of each text, in order; texts should be few megabytes together."""
         for cache in (self.words, self.pieces, self.first):
             if len(cache) > CACHE_WORDS:
                 cache.clear()
-        if self.spaced:
-            split = [None if doubtful(t, True) else t.split(" ") for t in texts]
-        else:
-            split = [None if doubtful(t, False) else (t.lower() if t.isascii() else lowered(t)).split() for t in texts]
-        known = self.words.__contains__
-        missing: set[str] = set()
-        for words in split:
-            if words:
-                missing.update(filterfalse(known, words[1:] if self.spaced else words))
-        self.learn(self.words, missing, " " if self.spaced else "")
-        if self.spaced:
-            self.learn(self.first, {w[0] for w in split if w} - self.first.keys(), "")
-        ids = self.words.__getitem__
-        for text, words in zip(texts, split, strict=True):
-            if words is None:
+        ids, first, join = self.words.__getitem__, self.first.__getitem__, b"".join
+        for text in texts:
+            if doubtful(text, self.spaced):
                 yield self.whole(text)
             elif self.spaced:
-                yield self.first[words[0]] + b"".join(map(ids, words[1:]))
+                words = text.split(" ")
+                yield first(words[0]) + join(map(ids, words[1:]))
             else:
-                yield b"".join(map(ids, words))
+                yield join(map(ids, (text.lower() if text.isascii() else lowered(text)).split()))
+
+
+class Known(dict):
+    """Ids by word; those asked for the first time are made."""
+
+    def __init__(self, make: Callable[[str], bytes]) -> None:
+        self.make = make
+
+    def __missing__(self, key: str) -> bytes:
+        found = self[key] = self.make(key)
+        return found
+
+
+_ENCODERS: dict[tuple[str, bool], WordEncoder] = {}
+
+
+def encoder_of(path: str, spaced: bool) -> WordEncoder:
+    """The worker's encoder: tasks that follow one another in a worker share the file once read and the caches."""
+    if (path, spaced) not in _ENCODERS:
+        _ENCODERS[path, spaced] = WordEncoder(path, spaced)
+    return _ENCODERS[path, spaced]
 
 
 def lowered(text: str) -> str:
