@@ -83,9 +83,12 @@ class WordEncoder:
         return array(self.code, [t.id for t in found]).tobytes()
 
     def word(self, text: str, word: str) -> bytes:
-        if word.isascii() and word.isalpha():  # one piece
+        common = COMMON.fullmatch(word)
+        if common and not self.spaced:
+            text = text.lower()  # in a text with letters whose case is the library's affair
+        if common and word.isascii() and word.isalpha():  # one piece
             return self.pieces[text]
-        if COMMON.fullmatch(word):
+        if common:
             return b"".join(map(self.pieces.__getitem__, self.cut(text)))
         return self.whole(text)
 

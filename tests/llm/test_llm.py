@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 import zlib
 from collections import Counter
@@ -67,6 +68,34 @@ def test_ids_are_the_library_s(docs, name, spaced):
         assert np.frombuffer(packed, f"<u{encoder.width}").tolist() == w.ids, text[:80]
 
 
+@pytest.mark.parametrize(("name", "spaced"), [("byte_bpe_50k.json", True), ("word_bpe_49k.json", False)])
+def test_ids_of_any_characters_are_the_library_s(name, spaced):
+    rng = random.Random(5)
+    spaces = [" ", "  ", "\n", "\t", "\r", "\x0b", "\x0c", "\x1c", "\x1f", "\x85", "\xa0", "\u1680", "\u2003", "\u200a", "\u2028", "\u202f", "\u3000", "\ufeff"]
+    some = lambda letters, most: "".join(rng.choice(letters) for _ in range(rng.randint(1, most)))
+
+    def any_character():
+        c = rng.randrange(rng.choice([0x250, 0x3000, 0x110000]))
+        return chr(c) if not 0xD800 <= c <= 0xDFFF else "x"
+
+    kinds = [
+        lambda: some("abcdefghijklmnopqrstuvwxyzABCXYZ", 9),
+        lambda: some("0123456789", 7),
+        lambda: rng.choice(["'s", "'t", "'re", "'ve", "'m", "'ll", "'d", "'S", "'RE", "'", "''"]),
+        lambda: some("!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~", 4),
+        lambda: some("éèüöñçßÀÖØþÿĀıİŒœſẞµªº²½ǅǄ", 5),
+        lambda: "".join(any_character() for _ in range(rng.randint(1, 4))),
+    ]
+    texts = ["".join(rng.choice(kinds)() + (rng.choice(spaces) if rng.random() < 0.3 else " " * rng.randint(0, 1)) for _ in range(rng.randint(0, 9))) for _ in range(4_000)]
+    for base in [*range(0, 0x3400, 64), *range(0xF900, 0x20000, 256)]:
+        block = [chr(c) for c in range(base, base + 64) if not 0xD800 <= c <= 0xDFFF]
+        texts += ["".join(block), " ".join(block), "A" + "b C".join(block) + "z"]
+    encoder = tokens.WordEncoder(vocabulary(name), spaced)
+    want = encoder.tokenizer.encode_batch(texts, add_special_tokens=False)
+    for text, packed, w in zip(texts, tokens.encode_all(encoder, texts), want, strict=True):
+        assert np.frombuffer(packed, f"<u{encoder.width}").tolist() == w.ids, text
+
+
 def test_tables_round_trip(spark, odd, tmp_path):
     path = f"file://{tmp_path}/t"
     manifest = sst.write(odd, path, vocabulary("word_bpe_49k.json"), False, 1)
