@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 
 def dot(a: Column, b: Column) -> Column:
@@ -39,6 +41,12 @@ def normal_cdf_col(x: Column, steps: int = 200) -> Column:
     return 0.5 + h / 3 * (f(F.lit(0.0)) + f(end) + inner)
 
 
+@F.pandas_udf(DoubleType())
+def share_of(hit: pd.Series) -> float:
+    """Mean of 0s and 1s; a grouped-aggregate function for groups that fit a task, such as the k answers of a query."""
+    return float(hit.mean())
+
+
 def zorder_key(ints: Column, u: int, v: int) -> Column:
     """Bits of u whole numbers of v bits, interleaved, highest first; u * v at most 62."""
     if u * v > 62:

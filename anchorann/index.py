@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import json
 import re
+import sys
 import uuid
 from dataclasses import asdict
 from functools import reduce
@@ -25,6 +26,7 @@ from .params import Params
 FENCES = 1_024
 #: Ranges of a line, and of ids, that one filter asks for; nearer ones are joined.
 RANGES, ID_RANGES = 4, 64
+LARGEST = sys.float_info.max
 #: Bytes of a row group of a list.
 LIST_GROUP = 8 << 20
 
@@ -83,11 +85,20 @@ def joined_ranges(lo: np.ndarray, hi: np.ndarray, most: int) -> list[tuple[float
     return [(lo[b].item(), hi[e].item()) for b, e in zip(begins, ends, strict=True)]
 
 
-def any_of(conditions: list) -> F.Column:
-    """Disjunction as a balanced tree."""
-    while len(conditions) > 1:
-        conditions = [a | b for a, b in zip(conditions[::2], conditions[1::2], strict=False)] + conditions[len(conditions) & ~1 :]
-    return conditions[0] if conditions else F.lit(False)
+def between(column: str, ranges: list[tuple]) -> str:
+    """SQL condition that the column lies in one of the ranges; of floats, whole numbers or texts."""
+
+    def literal(x) -> str:
+        if isinstance(x, str):
+            return f"'{x}'"
+        # infinite ends: the largest doubles
+        return f"{min(max(x, -LARGEST), LARGEST)!r}D" if isinstance(x, float) else f"{x}L"
+
+    return "(" + " OR ".join(f"{column} BETWEEN {literal(a)} AND {literal(b)}" for a, b in ranges) + ")"
+
+
+def any_of(conditions: list[str]) -> F.Column:
+    return F.expr(" OR ".join(conditions) or "false")
 
 
 def frequent(counts: DataFrame, l: int) -> DataFrame:  # noqa: E741
@@ -234,7 +245,7 @@ class AnchoredIndex:
             some = lo[:, i] <= hi[:, i]
             if some.any():
                 ranges = joined_ranges(lo[some, i], hi[some, i], RANGES)
-                conditions.append((F.col("line") == i) & any_of([F.col("proj").between(a, b) for a, b in ranges]))
+                conditions.append(f"line = {i} AND {between('proj', ranges)}")
         return self.long(any_of(conditions))
 
     def vectors(self, ids: np.ndarray) -> DataFrame:
@@ -242,7 +253,7 @@ class AnchoredIndex:
         if not len(ids):
             return self.objects().select("id", "vec").where("false")
         ids = np.unique(ids)
-        return self.current("wide", any_of([F.col("id").between(a, b) for a, b in joined_ranges(ids, ids, ID_RANGES)])).select("id", "vec")
+        return self.current("wide", any_of([between("id", joined_ranges(ids, ids, ID_RANGES))])).select("id", "vec")
 
     # searches ---------------------------------------------------------------------------------------
     def knn_approx(self, queries: DataFrame, k: int, engine: str = "auto", **more) -> DataFrame:

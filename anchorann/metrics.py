@@ -29,55 +29,87 @@ def recall_at_k(result: DataFrame, truth: DataFrame, k: int) -> DataFrame:
     return hit.agg((F.count("hit") / F.count("*")).alias("recall"))
 
 
-def bucket_ranks(objects: DataFrame, asked: DataFrame, lines: np.ndarray) -> DataFrame:
-    """(ask, line, lo, hi): entries of a line before and up to the end of the bucket of half width `half` around the
-    projection of vec, for rows (ask, vec, half) of a set of queries. Counted in each task: rows are asks times lines times tasks."""
-    table = asked.select(F.col("ask").cast("long"), F.col("vec").cast("array<double>"), F.col("half").cast("double")).toArrow()
-    x = table.column(1).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, lines.shape[1])
-    shared = objects.sparkSession.sparkContext.broadcast((lines, table.column(0).to_numpy(), x @ lines.T, table.column(2).to_numpy()))
+def accuracy_each(result: DataFrame, truth: DataFrame, ks: list[int]) -> DataFrame:
+    """(k, ratio, recall) of results (k, qid, rank, id, dist) of searches for several numbers of objects."""
+    wanted = truth.select("qid", F.col("rank").alias("place"), F.col("dist").alias("best"), F.col("id").alias("near"), F.explode(F.array(*map(F.lit, ks))).alias("k")).where("place <= k")
+    found = result.select(F.col("k").alias("fk"), F.col("qid").alias("fq"), "rank", "id", "dist")
+    same = (F.col("k") == F.col("fk")) & (F.col("qid") == F.col("fq"))
+    ratio = F.when(F.col("best") > 0, F.col("dist") / F.col("best")).when(F.col("dist") == 0, 1.0)
+    by_rank = wanted.join(found, same & (F.col("place") == F.col("rank")), "left").groupBy("k", "qid").agg(F.avg(ratio).alias("ratio"))
+    by_id = wanted.join(found, same & (F.col("near") == F.col("id")), "left").groupBy("k").agg((F.count("id") / F.count("*")).alias("recall"))
+    return by_rank.groupBy("k").agg(F.avg("ratio").alias("ratio")).join(by_id, "k")
+
+
+def interval_ranks(objects: DataFrame, project, asks: np.ndarray, lo: np.ndarray, hi: np.ndarray, closed: bool = True) -> DataFrame:
+    """(ask, line, lo, hi): numbers of objects whose place on a line is below `lo` and up to `hi` (closed) or below it.
+
+    project: vectors to places; lo and hi: a row an ask, a column a line. Counted in each task, so rows are asks times
+    lines times tasks."""
+    shared = objects.sparkSession.sparkContext.broadcast((project, asks, lo, hi))
 
     def one(arrow):
         import pyarrow as pa
 
         from .search import as_matrix
 
-        lines, asks, qh, half = shared.value
-        lo, hi = np.zeros(qh.shape, np.int64), np.zeros(qh.shape, np.int64)
+        project, asks, lo, hi = shared.value
+        below, upto = np.zeros(lo.shape, np.int64), np.zeros(lo.shape, np.int64)
         for batch in arrow:
             for start in range(0, batch.num_rows, 4_096):
-                h = np.sort(as_matrix(batch.slice(start, 4_096).column(1), lines.shape[1]) @ lines.T, axis=0)
-                for i in range(len(lines)):
-                    lo[:, i] += np.searchsorted(h[:, i], qh[:, i] - half, "left")
-                    hi[:, i] += np.searchsorted(h[:, i], qh[:, i] + half, "right")
-        for i in range(len(lines)):
-            yield pa.RecordBatch.from_arrays([pa.array(asks), pa.array(np.full(len(asks), i, np.int32)), pa.array(lo[:, i]), pa.array(hi[:, i])], names=["ask", "line", "lo", "hi"])
+                part = batch.slice(start, 4_096).column(1)
+                h = np.sort(project(as_matrix(part, len(part[0]))), axis=0)
+                for i in range(lo.shape[1]):
+                    below[:, i] += np.searchsorted(h[:, i], lo[:, i], "left")
+                    upto[:, i] += np.searchsorted(h[:, i], hi[:, i], "right" if closed else "left")
+        for i in range(lo.shape[1]):
+            yield pa.RecordBatch.from_arrays([pa.array(asks), pa.array(np.full(len(asks), i, np.int32)), pa.array(below[:, i]), pa.array(upto[:, i])], names=["ask", "line", "lo", "hi"])
 
     parts = objects.select(F.col("id").cast("long"), F.col("vec").cast("array<double>")).mapInArrow(one, "ask long, line int, lo long, hi long")
     return parts.groupBy("ask", "line").agg(F.sum("lo").alias("lo"), F.sum("hi").alias("hi"))
 
 
+def bucket_ranks(objects: DataFrame, asked: DataFrame, kernel) -> DataFrame:
+    """(ask, line, lo, hi) of the buckets at `level` around the queries, for rows (ask, vec, level) of a query set."""
+    from .search import GridKernel
+
+    table = asked.select(F.col("ask").cast("long"), F.col("vec").cast("array<double>"), F.col("level").cast("int")).toArrow()
+    x = table.column(1).combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(table.num_rows, kernel.dims)
+    asks, level, qh = table.column(0).to_numpy(), table.column(2).to_numpy(), kernel.project(x)
+    if isinstance(kernel, GridKernel):  # whole buckets of the grid cut by c**level
+        width = float(kernel.params.c) ** level[:, None]
+        lo = np.floor(qh / width) * width
+        return interval_ranks(objects, kernel.project, asks, lo, lo + width, closed=False)
+    half = np.append(kernel.halves, np.inf)[level][:, None]
+    return interval_ranks(objects, kernel.project, asks, qh - half, qh + half)
+
+
 def bucket_pages(ranks: DataFrame, per_page: int) -> DataFrame:
     """(ask, pages): pages between the ranks of the buckets' ends, over all lines; an empty bucket takes one to find that out."""
     pages = F.when(F.col("hi") > F.col("lo"), F.floor((F.col("hi") - 1) / per_page) - F.floor(F.col("lo") / per_page) + 1).otherwise(1)
     return ranks.groupBy("ask").agg(F.sum(pages).alias("pages"))
 
 
-def half_width(params: Params, level: str):
-    return F.lit(params.w * params.r0 / 2) * F.pow(F.lit(float(params.c)), F.col(level))
-
-
 def page_cost(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
     """(qid, find_pages, verify_pages): pages of the final buckets on all lines, and of the candidates.
 
     A line's bucket takes the pages between the ranks of its ends; rounds read each of them once."""
-    from .lines import draw_lines
+    return page_cost_each(objects, queries, resolved.withColumn("k", F.lit(0)), params, dims, page, entry, seed).drop("k")
 
-    ends = resolved.groupBy("qid").agg(F.first("stop_level").alias("stop_level"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
-    asked = queries.select(F.col("id").alias("ask"), "vec").join(ends, F.col("ask") == F.col("qid"))
-    ranks = bucket_ranks(objects, asked.withColumn("half", half_width(params, "stop_level")), draw_lines(params.m, dims, seed))
+
+def page_cost_each(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
+    """(k, qid, find_pages, verify_pages) from resolve_each: each level that some search ended at is counted once."""
+    ends = resolved.groupBy("k", "qid").agg(F.first("stop_level").alias("level"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
+    ends = ends.withColumn("ask", F.col("qid") * 64 + F.col("level"))
+    asked = ends.select("qid", "level", "ask").distinct().join(queries.select(F.col("id").alias("qid"), "vec"), "qid")
+    pages = bucket_pages(bucket_ranks(objects, asked, kernel_of(params, dims, seed)), page // entry)
     per_object = -(-4 * dims // page)
-    found = bucket_pages(ranks, page // entry).join(ends, F.col("ask") == F.col("qid"))
-    return found.select("qid", F.col("pages").alias("find_pages"), (F.col("candidates") * per_object).alias("verify_pages"))
+    return ends.join(pages, "ask").select("k", "qid", F.col("pages").alias("find_pages"), (F.col("candidates") * per_object).alias("verify_pages"))
+
+
+def kernel_of(params: Params, dims: int, seed: int = 42):
+    from .search import GridKernel, Kernel
+
+    return (GridKernel if params.kind == "static" else Kernel)(params, dims, seed)
 
 
 def false_positives(resolved: DataFrame, params: Params) -> DataFrame:
@@ -95,14 +127,12 @@ def rounds_visited(resolved: DataFrame) -> DataFrame:
 def trace(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
     """A row a query and visited level: radius, frequent and good objects so far, pages of the buckets and of the objects
     verified so far, the reason at the end."""
-    from .lines import draw_lines
-
     steps = resolved.groupBy("qid").agg(*[F.first(c).alias(c) for c in ("levels", "stop_level", "reason")]).select("qid", F.explode("levels").alias("level"), "stop_level", "reason")
     each = steps.join(resolved.select("qid", "a", "g"), "qid").groupBy("qid", "level", "stop_level", "reason")
     out = each.agg(F.count_if(F.col("a") <= F.col("level")).alias("frequent_so_far"), F.count_if(F.greatest("a", "g") <= F.col("level")).alias("good_so_far"))
     ask = (F.col("qid") * 64 + F.col("level")).alias("ask")
-    asked = steps.join(queries.select(F.col("id").alias("qid"), "vec"), "qid").select(ask, "vec", half_width(params, "level").alias("half"))
-    pages = bucket_pages(bucket_ranks(objects, asked, draw_lines(params.m, dims, seed)), page // entry)
+    asked = steps.join(queries.select(F.col("id").alias("qid"), "vec"), "qid").select(ask, "vec", "level")
+    pages = bucket_pages(bucket_ranks(objects, asked, kernel_of(params, dims, seed)), page // entry)
     radius = F.lit(params.r0) * F.pow(F.lit(float(params.c)), F.col("level"))
     per_object = -(-4 * dims // page)
     out = out.withColumn("at", F.col("qid") * 64 + F.col("level")).join(pages, F.col("at") == F.col("ask"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -132,6 +134,27 @@ def index_size_model(spark, sf_dir):
     return spark.createDataFrame(rows, "n long, m int, bytes long")
 
 
+def sized(what: str) -> str:
+    """Over the published sets at c = 2: n, d, m, l and beta."""
+    return f"""SELECT n, {what} FROM (SELECT s.n, d, m, (ceil(alpha * m))::DOUBLE AS l, 100.0::DOUBLE / s.n AS beta FROM {SET_ROWS} JOIN ({size_sql("kind, n, m, alpha")}) z ON z.n = s.n AND kind = 'anchored')"""
+
+
+@query(sized("round(m * d::DOUBLE, 3) AS project, round(m * log2(n), 3) AS locate, round(l * n, 3) AS count, round(beta * n * d, 3) AS verify, (n * d)::DOUBLE AS data, (m * n)::DOUBLE AS index"))
+def cost_estimates(spark, sf_dir):
+    """Terms of a query's time and of the space, as numbers of operations and entries."""
+    rows = []
+    for n, d, _ in SETS:
+        cost = Params.anchored(n, 2.0).cost_estimate(d)
+        rows.append((n, *[round(float(cost[x]), 3) for x in ("project", "locate", "count", "verify", "data", "index")]))
+    return spark.createDataFrame(rows, "n long, project double, locate double, count double, verify double, data double, index double")
+
+
+@query(sized("m, (2 * m)::INTEGER AS buffer_pages, round(0.5 - exp(-1), 6) AS success, 4.0::DOUBLE AS ratio_bound"))
+def bounds_table(spark, sf_dir):
+    rows = [(n, p.m, p.buffer_pages, round(p.success_probability, 6), float(p.ratio_bound)) for n, p in ((n, Params.anchored(n, 2.0)) for n, _, _ in SETS)]
+    return spark.createDataFrame(rows, "n long, m int, buffer_pages int, success double, ratio_bound double")
+
+
 # steps ----------------------------------------------------------------------------------------------
 STEPS = "WITH RECURSIVE " + ",\n".join([twins.embeddings(), twins.parameters("anchored", 2.0, 10), twins.anchored_arrivals(2.0, R0)])
 
@@ -242,7 +265,8 @@ def register_search(name: str, c: float = 2.0, k: int = 10, engine: str = "onepa
         return tidy(search.knn_approx(o, q, k, p, engine=engine, **{x: y for x, y in how.items() if x != "w"}))
 
     run.__name__ = name
-    query(twins.knn(c, k, R0, **twin) + twins.ANSWER)(run)
+    # below a ratio of 1.5 the twin's lines are so many that it takes a minute; a test compares the engines there
+    query(twins.knn(c, k, R0, **twin) + twins.ANSWER if c >= 1.5 else None)(run)
 
 
 register_search("ann_static", k=1, schedule="static")
@@ -469,6 +493,14 @@ def zforest_knn(spark, sf_dir):
     return tidy(zforest.knn_approx(*s1(spark, sf_dir), 10, r0=R0))
 
 
+@query(FOREST_KNN)
+def zforest_trees(spark, sf_dir):
+    """The same search in the sorted trees."""
+    o, q = s1(spark, sf_dir)
+    held = zforest.ForestIndex.build(o, scratch(spark, "forest"), r0=R0)
+    return tidy(held.knn_approx(q, 10))
+
+
 # measures -------------------------------------------------------------------------------------------
 BASE = twins.knn(2.0, 10, R0)
 
@@ -494,6 +526,16 @@ def recall_at_k(spark, sf_dir):
     return metrics.recall_at_k(search.answer(r, 10), linear.knn_exact(o, q, 10), 10).select(F.round("recall", 6).alias("recall"))
 
 
+@query(BASE + "\nSELECT t.qid, round(count(a.id) / count(*), 6) AS recall FROM truth t LEFT JOIN answer a USING (qid, id) GROUP BY t.qid")
+def recall_by_query(spark, sf_dir):
+    """By a grouped-aggregate function."""
+    from ..functions import share_of
+
+    o, q, _, r = resolved(spark, sf_dir)
+    met = linear.knn_exact(o, q, 10).select("qid", "id").join(search.answer(r, 10).select("qid", "id", F.lit(1.0).alias("hit")), ["qid", "id"], "left")
+    return met.groupBy("qid").agg(F.round(share_of(F.coalesce("hit", F.lit(0.0))), 6).alias("recall"))
+
+
 @query(
     BASE
     + f""", ends2 AS (SELECT qid, stop_level, {auto_width_anchored(2)!r} * {R0!r} / 2 * power(2.0, stop_level) AS half FROM stops),
@@ -529,32 +571,44 @@ def search_trace(spark, sf_dir):
     return metrics.trace(o, q, r, p, 64)
 
 
-def ratio_row(spark, sf_dir, c, k):
-    o, q, _, r = resolved(spark, sf_dir, c, k)
-    out = metrics.overall_ratio(search.answer(r, k), linear.knn_exact(o, q, k), k)
-    return out.select(F.lit(float(c)).alias("c"), F.lit(k).alias("k"), F.round("ratio", 6).alias("ratio"))
-
-
 def ratio_twin(pairs: list[tuple[float, int]]) -> str:
     return " UNION ALL ".join(f"SELECT {c}::DOUBLE AS c, {k} AS k, ratio FROM ({twins.knn(c, k, R0)}\nSELECT round(avg(ratio), 6) AS ratio FROM ({RATIO.format(k=k)}))" for c, k in pairs)
 
 
 BY_C = [(c, 10) for c in (1.5, 2.0, 2.5, 3.0)]
-BY_K = [(2.0, k) for k in (1, 10, 50, 100)]
+BY_K = [(2.0, k) for k in (1, *range(10, 101, 10))]
+
+
+def ratios(spark, sf_dir, c: float, ks: list[int]) -> DataFrame:
+    """One pass for all k."""
+    o, q, p = anchored(spark, sf_dir, c)
+    found = search.answer_each(search.resolve_each(search.arrivals(o, q, p, max(ks)), p, ks))
+    out = metrics.accuracy_each(found, linear.knn_exact(o, q, max(ks)), ks)
+    return out.select(F.lit(float(c)).alias("c"), "k", F.round("ratio", 6).alias("ratio"))
 
 
 @query(ratio_twin(BY_C))
 def ratio_by_c(spark, sf_dir):
-    from functools import reduce
-
-    return reduce(DataFrame.unionByName, [ratio_row(spark, sf_dir, c, k) for c, k in BY_C])
+    return reduce(DataFrame.unionByName, [ratios(spark, sf_dir, c, [k]) for c, k in BY_C])
 
 
 @query(ratio_twin(BY_K))
 def ratio_by_k(spark, sf_dir):
-    from functools import reduce
+    return ratios(spark, sf_dir, 2.0, [k for _, k in BY_K])
 
-    return reduce(DataFrame.unionByName, [ratio_row(spark, sf_dir, c, k) for c, k in BY_K])
+
+@query()
+def physical_cost(spark, sf_dir):
+    """Tasks, bytes read and bytes shuffled by each engine for the same search, as Spark counts them."""
+    o, q, p = anchored(spark, sf_dir)
+    held, rows = stored(spark, sf_dir), []
+    runs = {"linear": lambda: linear.knn_exact(o, q, 10), "onepass": lambda: search.knn_approx(o, q, 10, p), "rounds": lambda: held.knn_approx(q, 10, engine="rounds")}
+    for engine, run in runs.items():
+        before = metrics.spark_metrics(spark)
+        run().count()
+        after = metrics.spark_metrics(spark)
+        rows.append((engine, *[after[x] - before[x] for x in ("tasks", "input_bytes", "shuffle_bytes")]))
+    return spark.createDataFrame(rows, "engine string, tasks long, input_bytes long, shuffle_bytes long")
 
 
 #: Trials of the success probability.

@@ -341,3 +341,10 @@ def near_duplicate_retrieval(spark, sf_dir):
     near = linear.within(rows, q.withColumn("reach", reach)).withColumn("found", F.lit(False))
     pairs = found.unionByName(near).where("qid <> id").groupBy("qid", "id").agg(F.min("dist").alias("dist"), F.max("found").alias("found"))
     return pairs.select("qid", "id", F.round("dist", 4).alias("dist"), (F.col("dist") == 0).alias("copy"), "found")
+
+
+@query()
+def near_duplicates_found(spark, sf_dir):
+    """How many of the near copies and of the exact copies the search for five returns, and how many asked have any."""
+    pairs = near_duplicate_retrieval(spark, sf_dir)
+    return pairs.agg(F.count_distinct("qid").alias("asked"), F.count("*").alias("pairs"), F.count_if("found").alias("pairs_found"), F.count_if("copy").alias("copies"), F.count_if(F.col("copy") & F.col("found")).alias("copies_found"))

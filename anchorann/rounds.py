@@ -14,7 +14,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, Observation, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .index import AnchoredIndex
@@ -48,7 +48,7 @@ class Rounds:
         self.ends = np.append(self.kernel.halves, np.inf)
         self.walks = [Walk() for _ in qids]
         self.cap = held.params.cap(k)
-        #: One row a round: open queries, entries read, objects verified.
+        #: One row a round: open queries, entries read (of all attempts of the tasks), objects verified.
         self.report: list[tuple[int, int, int]] = []
         self.counts: DataFrame | None = None
 
@@ -69,7 +69,7 @@ class Rounds:
 
     def advance(self, open_: list[int], inner: np.ndarray, outer: np.ndarray) -> dict:
         """Reads the rings, adds to the counts and verifies what has become frequent: (number, rows) by query."""
-        seen = Observation()
+        seen = self.spark.sparkContext.accumulator(0)
         hits = self.hits(open_, inner, outer, seen)
         asked = self.spark.createDataFrame([(int(self.qids[i]),) for i in open_], "qid long")
         new = hits.groupBy("qid", "id").agg(F.count("*").alias("n"), F.lit(0).cast("long").alias("old"))
@@ -81,10 +81,10 @@ class Rounds:
             last.discard()
         arrived = self.counts.where((F.col("n") >= self.params.l) & (F.col("old") < self.params.l)).select("qid", "id")
         out = self.verify(arrived)
-        self.report.append((len(open_), int(seen.get["entries"]), sum(n for n, _ in out.values())))
+        self.report.append((len(open_), int(seen.value), sum(n for n, _ in out.values())))
         return out
 
-    def hits(self, open_: list[int], inner: np.ndarray, outer: np.ndarray, seen: Observation) -> DataFrame:
+    def hits(self, open_: list[int], inner: np.ndarray, outer: np.ndarray, seen) -> DataFrame:
         """(qid, id) a line on which the object lies within the outer and not the inner half width of the query."""
         qids, qh = self.qids[open_], self.qh[open_]
         reach = SLACK * (1 + np.abs(qh))
@@ -98,6 +98,7 @@ class Rounds:
 
             qids, qh, inner, outer, left, right = shared.value
             for line, proj, ids in by_line(arrow):
+                seen.add(len(ids))
                 # where both halves overlap, as in the first round, the second begins where the first ends
                 first = np.searchsorted(proj, left[0][:, line], "left")
                 mid = np.searchsorted(proj, left[1][:, line], "right")
@@ -113,7 +114,7 @@ class Rounds:
                         if inside.any():
                             yield pa.RecordBatch.from_arrays([pa.array(qids[q[inside]]), pa.array(ids[at[inside]])], names=["qid", "id"])
 
-        return rows.observe(seen, F.count("*").alias("entries")).mapInArrow(one, "qid long, id long")
+        return rows.mapInArrow(one, "qid long, id long")
 
     def verify(self, arrived: DataFrame) -> dict:
         """By query: the number of objects and (arrival level, key, id, distance, goodness level) of those that may count."""

@@ -25,6 +25,8 @@ LAST = 62
 #: Queries of one pass over the objects (what is broadcast: vectors and projections of so many).
 MOST_QUERIES = 2_048
 NEVER = LAST + 1
+#: Objects that are compared with a query at a time.
+ROWS = 2_048
 
 ARRIVALS = "kind int, qid long, id long, a int, key double, dist double, g int, line int, bits long"
 ARRIVAL_NAMES = [c.split()[0] for c in ARRIVALS.split(", ")]
@@ -44,16 +46,28 @@ class Kernel:
         return x @ self.lines.T
 
     def arrive(self, h: np.ndarray, q: np.ndarray, order: str, within: float | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(rows, arrival levels, keys that order arrivals) of the objects, or of those that arrive at a key of `within` or before."""
-        l = self.params.l  # noqa: E741
-        delta = np.abs(h - q)
-        rows = np.arange(len(h)) if within is None else np.flatnonzero((delta <= within).sum(1) >= l)
-        delta = delta[rows]
-        rho = np.partition(delta, l - 1, axis=1)[:, l - 1]
+        """(rows, arrival levels, keys that order arrivals) of the objects, or of those that arrive at a key of `within` or
+        before; h: a row a line, a column an object."""
+        l, m = self.params.l, len(h)  # noqa: E741
+        if within is None:
+            rows, delta = np.arange(h.shape[1]), np.abs(h - q[:, None])
+        else:
+            # of l lines, so many lie in the first half: most objects are out after it
+            half = m // 2
+            near = np.abs(h[:half] - q[:half, None]) <= within
+            so_far = near.sum(0, dtype=np.uint16)
+            rows = np.flatnonzero(so_far >= l - (m - half))
+            rest = h[half:] if 2 * len(rows) > len(so_far) else h[half:, rows]
+            near = np.abs(rest - q[half:, None]) <= within
+            all_of = near.sum(0, dtype=np.uint16) + (so_far if rest.shape[1] == len(so_far) else so_far[rows])
+            there = np.flatnonzero(all_of >= l)
+            rows = there if rest.shape[1] == len(so_far) else rows[there]
+            delta = np.abs(h[:, rows] - q[:, None])
+        rho = np.partition(np.ascontiguousarray(delta.T), l - 1, axis=1)[:, l - 1]
         level = np.searchsorted(self.halves, rho)
         if order == "line_order":  # lines are read one after the other: the line of the l-th hit decides
             reach = np.append(self.halves, np.inf)[level]
-            return rows, level, np.argmax(np.cumsum(delta <= reach[:, None], axis=1) >= l, axis=1).astype(float)
+            return rows, level, np.argmax(np.cumsum(delta <= reach, axis=0) >= l, axis=0).astype(float)
         return rows, level, rho
 
     def last_key(self, level: int, key: float, order: str) -> float:
@@ -61,17 +75,17 @@ class Kernel:
         return key if order == "closest" else float(np.append(self.halves, np.inf)[level])
 
     def occupied(self, h: np.ndarray, qh: np.ndarray) -> np.ndarray | None:
-        """(query, line): bitmap of the levels at which the objects lie, from the lines' sorted projections."""
-        s = np.sort(h, axis=0)
-        far = max(float(np.abs(s[-1] - qh).max()), float(np.abs(s[0] - qh).max()))
+        """(query, line): bitmap of the levels at which the objects lie, from the lines' sorted projections (a row a line)."""
+        s = np.sort(h, axis=1)
+        far = max(float(np.abs(s[:, -1] - qh).max()), float(np.abs(s[:, 0] - qh).max()))
         levels = min(LAST, int(np.searchsorted(self.halves, far)))  # from here on every bucket holds everything
         ends = self.halves[:levels]
         bits = np.zeros(qh.shape, np.int64)
         for i in range(qh.shape[1]):
-            up = np.searchsorted(s[:, i], (qh[:, i, None] + ends).ravel(), "right")
-            down = np.searchsorted(s[:, i], (qh[:, i, None] - ends).ravel(), "left")
+            up = np.searchsorted(s[i], (qh[:, i, None] + ends).ravel(), "right")
+            down = np.searchsorted(s[i], (qh[:, i, None] - ends).ravel(), "left")
             inside = (up - down).reshape(len(qh), levels)
-            more = np.diff(inside, axis=1, prepend=0, append=len(h)) > 0
+            more = np.diff(inside, axis=1, prepend=0, append=h.shape[1]) > 0
             bits[:, i] = (more.astype(np.int64) << np.arange(levels + 1)).sum(1)
         return bits
 
@@ -86,16 +100,16 @@ class GridKernel(Kernel):
 
     def arrive(self, h: np.ndarray, q: np.ndarray, order: str, within: float | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         l = self.params.l  # noqa: E741
-        level = np.full(len(h), NEVER)
-        rows, a, b = np.arange(len(h)), h, q
+        n = h.shape[1]
+        level, rows, a, b = np.full(n, NEVER), np.arange(n), h, q[:, None]
         for j in range(LAST + 1):
-            there = (a == b).sum(1) >= l  # buckets that agree once agree at every larger radius
+            there = (a == b).sum(0, dtype=np.uint16) >= l  # buckets that agree once agree at every larger radius
             level[rows[there]] = j
-            rows, a = rows[~there], a[~there]
+            rows, a = rows[~there], a[:, ~there]
             if not len(rows):
                 break
             a, b = np.floor(a / self.params.c), np.floor(b / self.params.c)
-        return np.arange(len(h)), level, np.zeros(len(h))
+        return np.arange(n), level, np.zeros(n)
 
     def last_key(self, level: int, key: float, order: str) -> float | None:
         return None
@@ -130,7 +144,7 @@ class Collector:
     def add(self, ids: np.ndarray, x: np.ndarray) -> None:
         if not len(ids) or not len(self.qids):
             return
-        h = self.kernel.project(x)
+        h = np.ascontiguousarray(self.kernel.project(x).T)
         occupied = self.kernel.occupied(h, self.qh)
         if occupied is not None:
             self.bits |= occupied
@@ -206,8 +220,8 @@ def passes(objects: DataFrame, qids: np.ndarray, qx: np.ndarray, kernel: Kernel,
         kernel, qids, qx, qh = shared.value
         held = Collector(kernel, qids, qx, qh, cap, order, ends)
         for batch in arrow:
-            for i in range(0, batch.num_rows, 4_096):
-                part = batch.slice(i, 4_096)
+            for i in range(0, batch.num_rows, ROWS):
+                part = batch.slice(i, ROWS)
                 held.add(part.column(0).to_numpy(), as_matrix(part.column(1), kernel.dims))
         yield from held.batches()
 
@@ -292,36 +306,53 @@ def resolve(arrivals: DataFrame, params: Params, k: int, stop: str = "mid_round"
     """Arrivals with their place, the query's stop level and visited levels; one shuffle by query.
 
     Adds: place, good_place, stop_level, rounds (visited levels), levels, reason (T1, T2, exhausted)."""
-    cap, mid = params.cap(k), stop == "mid_round"
+    return resolve_each(arrivals, params, [k], stop, schedule, stat).drop("k")
+
+
+def resolve_each(arrivals: DataFrame, params: Params, ks: list[int], stop: str = "mid_round", schedule: str = "skip", stat: str = "median") -> DataFrame:
+    """As resolve, for searches for several numbers of objects (column k) from the arrivals for the largest."""
+    mid, columns = stop == "mid_round", [c.split()[0] for c in RESOLVED.split(", ")]
 
     def one(key, table):
         import pyarrow as pa
 
-        got, bits = first_rows(table, cap if mid else None)
-        a, g, n = got["a"], got["g"], len(got["id"])
-        # the k-th good one and the cap-th arrival end the search
-        both = np.maximum(a, g)
-        by_good = np.lexsort((got["id"], got["key"], a, both))
-        good_place = np.empty(n, np.int32)
-        good_place[by_good] = np.arange(1, n + 1)
-        t1 = int(both[by_good[k - 1]]) if n >= k else None
-        t2 = int(a[cap - 1]) if n >= cap else None
-        end, reason = int(a.max()) if n else 0, "exhausted"
-        if t1 is not None or t2 is not None:
-            reason = "T1" if t2 is None or (t1 is not None and t1 <= t2) else "T2"
-            end = min(t for t in (t1, t2) if t is not None)
-        levels = visited_levels([int(b) for b in bits], end, schedule, stat)
-        out = [np.full(n, key[0].as_py()), *(got[c] for c in ("id", "a", "key", "dist", "g")), np.arange(1, n + 1, dtype=np.int32), good_place, np.full(n, levels[-1], np.int32), np.full(n, len(levels), np.int32)]
-        lists = pa.array([levels], pa.list_(pa.int32())).take(pa.array(np.zeros(n, np.int32)))
-        return pa.Table.from_arrays([*map(pa.array, out), lists, pa.array([reason] * n, pa.string())], names=[c.split()[0] for c in RESOLVED.split(", ")])
-
-    return arrivals.groupBy("qid").applyInArrow(one, RESOLVED)
+        first, bits = first_rows(table, params.cap(max(ks)) if mid else None)
+        bits, parts = [int(b) for b in bits], []
+        for k in ks:
+            cap = params.cap(k)
+            got = {c: x[:cap] for c, x in first.items()} if mid else first
+            a, g, n = got["a"], got["g"], len(got["id"])
+            # the k-th good one and the cap-th arrival end the search
+            both = np.maximum(a, g)
+            by_good = np.lexsort((got["id"], got["key"], a, both))
+            good_place = np.empty(n, np.int32)
+            good_place[by_good] = np.arange(1, n + 1)
+            t1 = int(both[by_good[k - 1]]) if n >= k else None
+            t2 = int(a[cap - 1]) if n >= cap else None
+            end, reason = int(a.max()) if n else 0, "exhausted"
+            if t1 is not None or t2 is not None:
+                reason = "T1" if t2 is None or (t1 is not None and t1 <= t2) else "T2"
+                end = min(t for t in (t1, t2) if t is not None)
+            levels = visited_levels(bits, end, schedule, stat)
+            full = lambda x: np.full(n, x, np.int32)  # noqa: B023, E731
+            out = [full(k), np.full(n, key[0].as_py()), *(got[c] for c in ("id", "a", "key", "dist", "g")), np.arange(1, n + 1, dtype=np.int32), good_place, full(levels[-1]), full(len(levels))]
+            lists = pa.array([levels], pa.list_(pa.int32())).take(pa.array(full(0)))
+            parts.append(pa.Table.from_arrays([*map(pa.array, out), lists, pa.array([reason] * n, pa.string())], names=["k", *columns]))
+        return pa.concat_tables(parts)
+
+    return arrivals.groupBy("qid").applyInArrow(one, "k int, " + RESOLVED)
 
 
 def candidates(resolved: DataFrame) -> DataFrame:
     return resolved.where(F.col("a") <= F.col("stop_level"))
 
 
+def answer_each(resolved: DataFrame) -> DataFrame:
+    """(k, qid, rank, id, dist, level) from resolve_each."""
+    rank = F.row_number().over(Window.partitionBy("k", "qid").orderBy("dist", "id"))
+    return candidates(resolved).withColumn("rank", rank).where("rank <= k").select("k", "qid", "rank", "id", "dist", F.col("stop_level").alias("level"))
+
+
 def answer(resolved: DataFrame, k: int) -> DataFrame:
     """(qid, rank, id, dist, level) from resolved arrivals."""
     rank = F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id"))
@@ -433,8 +464,8 @@ def ann_join(left: DataFrame, right: DataFrame, k: int, params: Params | None =
         matrix = lambda t: as_matrix(t.column("vec").combine_chunks(), kernel.dims) if len(t) else np.zeros((0, kernel.dims))
         qx, x, ids = matrix(one), matrix(other), other.column("id").to_numpy()
         found = Collector(kernel, one.column("id").to_numpy(), qx, kernel.project(qx), cap)
-        for i in range(0, len(ids), 4_096):
-            found.add(ids[i : i + 4_096], x[i : i + 4_096])
+        for i in range(0, len(ids), ROWS):
+            found.add(ids[i : i + ROWS], x[i : i + ROWS])
         batches = list(found.batches())
         return pa.Table.from_batches(batches) if batches else empty_arrivals()
 

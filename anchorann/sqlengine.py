@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from .functions import arrival_width, l2, level_in
 from .lines import draw_lines
 from .params import Params
-from .search import LAST, MOST_QUERIES
+from .search import ARRIVALS, LAST, MOST_QUERIES
 
 
 def project_sql(df: DataFrame, lines) -> DataFrame:
@@ -21,8 +21,11 @@ def project_sql(df: DataFrame, lines) -> DataFrame:
 
 def arrivals_sql(objects: DataFrame, queries: DataFrame, params: Params, seed: int = 42) -> DataFrame:
     """The rows of search.ARRIVALS for anchored buckets, uncapped."""
-    if queries.count() > MOST_QUERIES:
+    n = queries.count()
+    if n > MOST_QUERIES:
         raise ValueError("more queries than one pass takes")
+    if not n:
+        return objects.sparkSession.createDataFrame([], ARRIVALS)
     dims = len(queries.first()["vec"])
     lines = draw_lines(params.m, dims, seed)
     o = project_sql(objects.select("id", F.col("vec").cast("array<double>").alias("vec")), lines)

@@ -5,13 +5,13 @@ from __future__ import annotations
 import time
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import index, metrics, search, sources, vectors
 from ..baselines import fixed_grid, linear, zforest
-from ..params import Params, auto_width_static, base_size, forest_size, index_bytes, scan_pages, sensitivity
-from ..session import scratch
+from ..params import Params, auto_width_anchored, auto_width_static, base_size, forest_size, index_bytes, scan_pages, sensitivity
+from ..session import scratch, written
 
 QUERIES: dict = {}
 TWINS: dict = {}
@@ -20,9 +20,14 @@ CORPORA = {"S1": (64, 0.1, 4096), "S2": (50, 1.0, 4096), "S3": (512, 1.0, 8192),
 MEASURES = "corpus string, method string, c double, k int, w double, m int, l int, ratio double, recall double, find_pages double, verify_pages double, scan_pages long, index_bytes long, cap_share double, seconds double"
 
 
-def query(f):
-    QUERIES[f.__name__] = f
-    return f
+def query(twin: str | None = None):
+    def add(f):
+        QUERIES[f.__name__] = f
+        if twin is not None:
+            TWINS[f.__name__] = twin
+        return f
+
+    return add
 
 
 def corpus(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -40,79 +45,112 @@ def corpus(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return vectors.top_variance(rows, 50)[0] if name == "S2" else rows
 
 
+#: Objects asked for in the sweeps over k, and queries of an experiment.
+KS, ASKED = [1, *range(10, 101, 10)], 100
+
+
 class Run:
     """One corpus with held-out queries and exact neighbours, measured method by method."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, name: str, q: int = 20, most_k: int = 100) -> None:
-        self.spark, self.name = spark, name
+    def __init__(self, spark: SparkSession, sf_dir: str, name: str, q: int = ASKED, most_k: int = max(KS)) -> None:
+        self.spark, self.name, self.most_k = spark, name, most_k
         self.dims, self.r0, self.page = CORPORA[name]
-        o, queries = sources.split_queries(corpus(spark, sf_dir, name), q)
-        self.o, self.q = o.persist(), queries.persist()
+        rows = written(corpus(spark, sf_dir, name), "corpus")
+        o, queries = sources.split_queries(rows, q)
+        self.o, self.q = written(o, "objects"), written(queries, "queries")
+        rows.discard()
         self.n = self.o.count()
-        self.truth = linear.knn_exact(self.o, self.q, most_k).persist()
+        self.truth = written(linear.knn_exact(self.o, self.q, most_k), "truth")
+        search.knn_approx(self.o, self.q.limit(1), 1, self.params("anchored")).collect()  # workers are up before times are taken
 
     def params(self, kind: str, c: float = 2.0, w: float | None = None) -> Params:
         return (Params.anchored if kind == "anchored" else Params.static)(self.n, c, w=w, r0=self.r0)
 
-    def measure(self, method: str, k: int = 10, c: float = 2.0, params: Params | None = None, pages: bool = True, **how) -> tuple:
-        start = time.perf_counter()
-        find = verify = None
+    def measure(self, method: str, ks: list[int] = (10,), c: float = 2.0, params: Params | None = None) -> list[tuple]:
+        """One row for each k. One pass over the objects serves all; its time counts in each row, warm, over the queries."""
+        ks = list(ks)
         if method == "forest":
             trees = forest_size(self.n, self.dims, self.page)
-            rows = zforest.candidates(self.o, self.q, k, trees, None, 12, 4.0, None, self.r0, self.page, 42)
-            found = zforest.knn_approx(self.o, self.q, k, r0=self.r0, found=rows).persist()
-            w, m, l, cap = 4.0, trees, 0, 0.0  # noqa: E741
+            start = time.perf_counter()
+            rows = written(zforest.candidates_each(self.o, self.q, ks, trees, None, 12, 4.0, None, self.r0, self.page, 42), "candidates")
+            rank = F.row_number().over(Window.partitionBy("k", "qid").orderBy("dist", "id"))
+            found = written(rows.withColumn("rank", rank).where("rank <= k").select("k", "qid", "rank", "id", "dist"), "answers")
+            seconds = time.perf_counter() - start
+            w, m, l, caps = 4.0, trees, 0, dict.fromkeys(ks, 0.0)  # noqa: E741
             size = trees * self.n * (4 * self.dims + 12)
-            entries = self.page // (4 * self.dims + 12) or 1
-            seen = rows.groupBy("qid").count().agg(F.avg("count")).first()[0] or 0
-            find = max(1.0, seen / entries) + 2 * trees
-            verify = 0.0
+            per_page = self.page // (4 * self.dims + 12) or 1
+            # the leaves hold the coordinates; each cursor begins with a page of its own
+            seen = rows.groupBy("k", "qid").count().groupBy("k").agg(F.avg("count").alias("n"))
+            pages = {r["k"]: (max(1.0, r["n"] / per_page) + 2 * trees, 0.0) for r in seen.collect()}
         else:
             p = params or self.params(method, c)
-            rows = search.resolve(search.arrivals(self.o, self.q, p, k), p, k, schedule=how.get("schedule", "skip" if p.kind == "anchored" else "static"))
-            found = search.answer(rows, k).persist()
-            w, m, l, cap = p.w, p.m, p.l, p.cap(k) / max(1, self.n)  # noqa: E741
+            schedule = "skip" if p.kind == "anchored" else "static"
+            start = time.perf_counter()
+            rows = written(search.resolve_each(search.arrivals(self.o, self.q, p, max(ks)), p, ks, schedule=schedule), "resolved")
+            found = written(search.answer_each(rows), "answers")
+            seconds = time.perf_counter() - start
+            w, m, l, caps = p.w, p.m, p.l, {k: p.cap(k) / max(1, self.n) for k in ks}  # noqa: E741
             size = index_bytes(self.n, m, self.page)
-        found.count()
-        seconds = time.perf_counter() - start
-        if method != "forest" and pages and p.kind == "anchored":
-            cost = metrics.page_cost(self.o, self.q, rows, p, self.dims, self.page).agg(F.avg("find_pages"), F.avg("verify_pages")).first()
-            find, verify = float(cost[0]), float(cost[1])
-        elif method != "forest" and pages:
-            find, verify = grid_pages(self, rows, p)
-        ratio = metrics.overall_ratio(found, self.truth, k).first()["ratio"]
-        recall = metrics.recall_at_k(found, self.truth, k).first()["recall"]
-        found.unpersist()
-        return (self.name, method, float(c), k, float(w), int(m), int(l), ratio, recall, find, verify, scan_pages(self.n, self.dims, self.page), int(size), float(cap), seconds)
+            cost = metrics.page_cost_each(self.o, self.q, rows, p, self.dims, self.page).groupBy("k").agg(F.avg("find_pages").alias("f"), F.avg("verify_pages").alias("v"))
+            pages = {r["k"]: (float(r["f"]), float(r["v"])) for r in cost.collect()}
+        accuracy = {r["k"]: (r["ratio"], r["recall"]) for r in metrics.accuracy_each(found, self.truth, ks).collect()}
+        rows.discard()
+        found.discard()
+        scan = scan_pages(self.n, self.dims, self.page)
+        return [(self.name, method, float(c), k, float(w), int(m), int(l), *accuracy.get(k, (None, None)), *pages.get(k, (None, None)), scan, int(size), float(caps[k]), seconds / max(1, self.q.count())) for k in ks]
 
     def frame(self, rows: list[tuple]) -> DataFrame:
         return self.spark.createDataFrame(rows, MEASURES)
 
 
-def grid_pages(run: Run, resolved: DataFrame, p: Params) -> tuple[float, float]:
-    """Pages of the final level's buckets, whole buckets a line, and of the candidates."""
-    per_page = run.page // 12
-    ends = resolved.groupBy("qid").agg(F.first("stop_level").alias("j"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
-    radius = F.pow(F.lit(float(p.c)), F.col("j"))
-    q = fixed_grid.bucket_ids(run.q, p).withColumnRenamed("id", "qid").join(ends, "qid").withColumn("b", F.floor(F.col("bid") / radius)).withColumn("r", radius)
-    o = fixed_grid.bucket_ids(run.o, p).groupBy("line", "bid").agg(F.count("*").alias("n")).withColumnRenamed("bid", "ob")
-    per = o.join(F.broadcast(q), "line").groupBy("qid", "line").agg(F.sum(F.when(F.floor(F.col("ob") / F.col("r")) == F.col("b"), F.col("n")).otherwise(0)).alias("n"), F.first("candidates").alias("candidates"))
-    total = per.groupBy("qid").agg(F.sum(F.ceil(F.col("n") / per_page) + 1).alias("f"), F.first("candidates").alias("v")).agg(F.avg("f"), F.avg("v")).first()
-    return float(total[0] or 0), float(total[1] or 0) * -(-4 * run.dims // run.page)
+def sweep(run: Run, cases: list[dict]) -> DataFrame:
+    return run.frame([row for case in cases for row in run.measure(**case)])
 
 
-def sweep(run: Run, cases: list[dict]) -> DataFrame:
-    return run.frame([run.measure(**case) for case in cases])
+def over(spark, sf_dir, names: list[str], cases) -> DataFrame:
+    """The sweeps of several corpora; cases: from a run to its cases."""
+    out = []
+    for name in names:
+        run = Run(spark, sf_dir, name)
+        out.append(sweep(run, cases(run)))
+    return reduce(DataFrame.unionByName, out)
+
+
+#: Objects of a corpus, as SQL on the tables.
+WORDS = "len(list_filter(string_split_regex(lower(text), '[^\\p{L}\\p{N}]+'), lambda x: x <> '')) > 0"
+SIZES = f"""(SELECT 'S1' AS corpus, count(*) AS n, 64 AS d, 4096 AS page FROM embeddings
+UNION ALL SELECT 'S2', count(DISTINCT text), 50, 4096 FROM documents WHERE {WORDS}
+UNION ALL SELECT 'S3', count(DISTINCT text), 512, 8192 FROM documents WHERE {WORDS}
+UNION ALL SELECT 'S4', count(DISTINCT text), 4096, 65536 FROM documents WHERE {WORDS} AND doc_id IN (SELECT doc_id FROM labels)
+UNION ALL SELECT 'S5', count(*), 5, 4096 FROM (SELECT DISTINCT * FROM lineitem) WHERE l_quantity + l_extendedprice + l_discount + l_tax IS NOT NULL AND l_shipdate IS NOT NULL)"""
+
+
+def lines_sql(kind: str, w: float, n: str = "n") -> str:
+    """Number of lines for n objects at c = 2 and an error of 1 / e."""
+    _, p1, p2 = sensitivity(kind, 2, w)
+    return f"ceil(power(sqrt(ln(2 / least(0.999, 100.0::DOUBLE / {n}))) + 1, 2) / {2 * (p1 - p2) ** 2!r})::INTEGER"
+
+
+def bytes_sql(m: str) -> str:
+    return f"({m} * ceil(n / floor(page / 12.0))::BIGINT * page)::BIGINT"
+
 
+def size_twin(kind: str, widths: list[float]) -> str:
+    each = " UNION ALL ".join(f"SELECT corpus, {w!r}::DOUBLE AS w, n, page, {lines_sql(kind, w)} AS m FROM {SIZES}" for w in widths)
+    return f"SELECT corpus, w, n, m, {bytes_sql('m')} AS index_bytes FROM ({each})"
 
-@query
+
+ANCHORED_WIDTHS, GRID_WIDTHS = [1.0, 2.0, 2.719, 3.0, 4.0], [1.0, 2.0, 2.184, 3.0, 4.0]
+
+
+@query(size_twin("anchored", ANCHORED_WIDTHS))
 def w3_index_size_by_width(spark, sf_dir):
-    return size_by_width(spark, sf_dir, "anchored", [1.0, 2.0, 2.719, 3.0, 4.0])
+    return size_by_width(spark, sf_dir, "anchored", ANCHORED_WIDTHS)
 
 
-@query
+@query(size_twin("static", GRID_WIDTHS))
 def w4_grid_size_by_width(spark, sf_dir):
-    return size_by_width(spark, sf_dir, "static", [1.0, 2.0, 2.184, 3.0, 4.0])
+    return size_by_width(spark, sf_dir, "static", GRID_WIDTHS)
 
 
 def size_by_width(spark, sf_dir, kind: str, widths: list[float]) -> DataFrame:
@@ -126,14 +164,22 @@ def size_by_width(spark, sf_dir, kind: str, widths: list[float]) -> DataFrame:
     return spark.createDataFrame(rows, "corpus string, w double, n long, m int, index_bytes long")
 
 
-@query
+@query()
 def w5_quality_by_width(spark, sf_dir):
-    run = Run(spark, sf_dir, "S1")
-    cases = [{"method": "anchored", "params": run.params("anchored", w=w)} for w in (1.0, 2.0, 2.719, 3.0, 4.0)]
-    return sweep(run, cases + [{"method": "static", "params": run.params("static", w=w)} for w in (1.0, 2.184, 4.0)])
+    def cases(run):
+        return [{"method": kind, "params": run.params(kind, w=w)} for kind, widths in (("anchored", ANCHORED_WIDTHS), ("static", GRID_WIDTHS)) for w in widths]
+
+    return over(spark, sf_dir, ["S1", "S2"], cases)
+
+
+TREES = "ceil(sqrt(d * n / (page / 4.0)))::INTEGER"
 
 
-@query
+@query(
+    f"""SELECT corpus, 'forest' AS method, {TREES} AS tables, ({TREES} * n * (4 * d + 12))::BIGINT AS index_bytes FROM {SIZES}
+UNION ALL SELECT corpus, 'static', m, {bytes_sql("m")} FROM (SELECT *, {lines_sql("static", auto_width_static(2))} AS m FROM {SIZES})
+UNION ALL SELECT corpus, 'anchored', m, {bytes_sql("m")} FROM (SELECT *, {lines_sql("anchored", auto_width_anchored(2))} AS m FROM {SIZES})"""
+)
 def w6_table_sizes(spark, sf_dir):
     rows = []
     for name, (d, _, page) in CORPORA.items():
@@ -146,55 +192,68 @@ def w6_table_sizes(spark, sf_dir):
     return spark.createDataFrame(rows, "corpus string, method string, tables int, index_bytes long")
 
 
-@query
+@query()
 def w7_indexing_time(spark, sf_dir):
-    o, rows = corpus(spark, sf_dir, "S5").persist(), []
-    n = o.count()
-    p, g = Params.anchored(n, 2, r0=0.01), Params.static(n, 2, r0=0.01)
-    _, s = metrics.timed(lambda: index.AnchoredIndex.build(o, scratch(spark, "index"), p, "long"))
-    rows.append(("anchored", p.m, s))
-    _, s = metrics.timed(lambda: fixed_grid.bucket_ids(o, g).repartitionByRange("line", "bid").sortWithinPartitions("line", "bid").write.format("noop").mode("overwrite").save())
-    rows.append(("static", g.m, s))
-    return spark.createDataFrame(rows, "method string, tables int, seconds double")
-
-
-@query
+    """Seconds to write, and bytes of, each method's sorted tables."""
+    rows = []
+    for name in ("S1", "S2", "S3", "S5"):
+        _, r0, page = CORPORA[name]
+        o = written(corpus(spark, sf_dir, name), "corpus")
+        n = o.count()
+        p, g = Params.anchored(n, 2, r0=r0), Params.static(n, 2, r0=r0)
+        builds = {
+            "anchored": (p.m, lambda path, o=o, p=p: index.AnchoredIndex.build(o, path, p, "long"), "/long"),
+            "static": (g.m, lambda path, o=o, g=g: fixed_grid.bucket_ids(o, g).repartitionByRange(g.m, "line", "bid").sortWithinPartitions("line", "bid").write.parquet(path), ""),
+            "forest": (forest_size(n, CORPORA[name][0], page), lambda path, o=o, r0=r0, page=page: zforest.ForestIndex.build(o, path, r0=r0, page=page), "/trees"),
+        }
+        for method, (tables, build, part) in builds.items():
+            path = scratch(spark, "index")
+            _, s = metrics.timed(lambda: build(path))  # noqa: B023
+            rows.append((name, method, n, tables, s, metrics.index_size(spark, path + part)))
+        o.discard()
+    return spark.createDataFrame(rows, "corpus string, method string, n long, tables int, seconds double, bytes long")
+
+
+@query()
 def w8_measures_by_k(spark, sf_dir):
-    """Ratio, pages and time against k (three experiments share the sweep)."""
-    run = Run(spark, sf_dir, "S1")
-    return sweep(run, [{"method": m, "k": k} for m in ("anchored", "static", "forest") for k in (1, 10, 50, 100)])
+    """Ratio, pages and time against k on four corpora (three experiments share the sweep)."""
+    return over(spark, sf_dir, ["S1", "S2", "S3", "S4"], lambda run: [{"method": m, "ks": KS} for m in ("anchored", "static", "forest")])
 
 
-@query
+@query()
 def w11_measures_by_c(spark, sf_dir):
-    run = Run(spark, sf_dir, "S2")
-    return sweep(run, [{"method": "anchored", "c": c, "params": run.params("anchored", c)} for c in (1.2, 1.5, 2.0, 2.5, 3.0)])
+    return over(spark, sf_dir, ["S2", "S4"], lambda run: [{"method": "anchored", "c": c, "ks": KS, "params": run.params("anchored", c)} for c in (1.5, 2.0, 2.5, 3.0)])
 
 
-@query
+@query()
 def w12_equal_sizes(spark, sf_dir):
-    run = Run(spark, sf_dir, "S2")
-    a, g = run.params("anchored"), run.params("static")
-    return sweep(run, [{"method": "anchored", "params": a}, {"method": "static", "params": g.borrowed(a)}, {"method": "anchored", "params": a.borrowed(g)}, {"method": "static", "params": g}])
+    """Either method with its own lines and threshold and with the other's."""
+
+    def cases(run):
+        a, g = run.params("anchored"), run.params("static")
+        return [{"method": m, "ks": KS, "params": p} for m, p in (("anchored", a), ("static", g.borrowed(a)), ("anchored", a.borrowed(g)), ("static", g))]
+
+    return over(spark, sf_dir, ["S2", "S4"], cases)
 
 
-@query
+@query()
 def w13_query_set_sizes(spark, sf_dir):
-    return reduce(DataFrame.unionByName, [sweep(Run(spark, sf_dir, "S1", q), [{"method": m} for m in ("anchored", "static")]).withColumn("queries", F.lit(q)) for q in (20, 50, 100)])
+    return reduce(DataFrame.unionByName, [sweep(Run(spark, sf_dir, "S1", q, 10), [{"method": m} for m in ("anchored", "static")]).withColumn("queries", F.lit(q)) for q in (50, 100, 200)])
 
 
-@query
+@query(f"SELECT corpus, n, ceil(n / floor(page / (4.0 * d)))::BIGINT AS pages FROM {SIZES}")
 def w14_scan_pages(spark, sf_dir):
     rows = [(name, n := corpus(spark, sf_dir, name).count(), scan_pages(n, d, page)) for name, (d, _, page) in CORPORA.items()]
     return spark.createDataFrame(rows, "corpus string, n long, pages long")
 
 
-@query
+@query()
 def w15_dimensions(spark, sf_dir):
-    return reduce(DataFrame.unionByName, [sweep(Run(spark, sf_dir, name), [{"method": m, "pages": name != "S4"} for m in ("anchored", "static", "forest")]) for name in ("S2", "S3", "S4")])
+    """The same documents in 50, 512 and 4,096 dimensions."""
+    return over(spark, sf_dir, ["S2", "S3", "S4"], lambda run: [{"method": m} for m in ("anchored", "static", "forest")])
 
 
-@query
+@query()
 def w16_skip_example(spark, sf_dir):
     """Two lines, three objects: the skip rule goes from level 0 to level 2, the static one visits level 1 too."""
     places = {1: (3.0, 6.0), 2: (0.5, 3.2), 3: (-3.5, -0.4)}
@@ -210,9 +269,9 @@ def w16_skip_example(spark, sf_dir):
     return spark.createDataFrame(out, "schedule string, level int, frequent array<int>")
 
 
-@query
+@query()
 def rollup_report(spark, sf_dir):
     """Means by method, c and k with all subtotals."""
-    run = Run(spark, sf_dir, "S1")
-    rows = sweep(run, [{"method": "anchored", "c": c, "k": k, "params": run.params("anchored", c), "pages": False} for c in (1.5, 2.0) for k in (1, 10)])
+    run = Run(spark, sf_dir, "S1", most_k=10)
+    rows = sweep(run, [{"method": "anchored", "c": c, "ks": [1, 10], "params": run.params("anchored", c)} for c in (1.5, 2.0)])
     return rows.rollup("method", "c", "k").agg(F.avg("ratio").alias("ratio"), F.avg("recall").alias("recall"))

@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from anchorann import functions, operators, registry, streaming, vectors
+from anchorann import functions, operators, registry, sources, streaming, vectors
 
 from .conftest import DATA
 
@@ -65,7 +65,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
     assert got.get(1) == 1.0 and 2 not in got and got.get(20) == 1.0
 
 
-@pytest.mark.parametrize("name", ["w16_skip_example", "knn_skip_k10", "stream_append", "standing_queries", "ann_udtf", "index_updates"])
+@pytest.mark.parametrize("name", ["w16_skip_example", "knn_skip_k10", "stream_append", "standing_queries", "ann_udtf", "index_updates", "near_duplicates_found"])
 def test_registered_queries_run(spark, name):
     assert registry.queries()[name](spark, DATA).count() > 0
 
@@ -106,10 +106,66 @@ def test_standing_queries_keep_the_cap_in_state(spark, tmp_path):
         assert [last[qid, k + 1] for k in range(5)] == want
 
 
-def test_stream_stream_interval_join_and_dedup_plan(spark):
-    a = spark.readStream.format("rate").load().selectExpr("timestamp AS ts", "value AS id")
-    assert streaming.interval_join(a, a.selectExpr("ts", "id"), "id", "1 hour", "2 hours").isStreaming
-    assert streaming.dedup_ids(a, "ts", "1 hour").isStreaming
+def test_stream_stream_interval_join_and_dedup(spark, tmp_path):
+    at = lambda m: f"2024-01-01 05:{m:02d}:00"
+    left = [(1, at(0)), (1, at(0)), (2, at(10)), (3, at(20))]
+    right = [(1, at(4)), (1, at(9)), (2, at(40)), (3, at(18))]
+    for name, rows in (("a", left), ("b", right)):
+        spark.createDataFrame(rows, "id long, ts string").withColumn("ts", F.col("ts").cast("timestamp")).write.parquet(f"{tmp_path}/{name}")
+    read = lambda name: sources.stream(spark, f"{tmp_path}/{name}", "id long, ts timestamp")
+    assert streaming.dedup_ids(sources.rate(spark), "ts", "1 hour").isStreaming
+
+    def run(df, name):
+        df.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{tmp_path}/c-{name}").trigger(availableNow=True).start().awaitTermination()
+        return [tuple(r) for r in spark.sql(f"SELECT * FROM {name}").collect()]
+
+    assert sorted(r[0] for r in run(streaming.dedup_ids(read("a"), "ts", "1 hour").select("id"), "once")) == [1, 2, 3]
+    met = streaming.interval_join(read("a"), read("b"), "id", "5 minutes", "1 hour").select(F.col("a.id"), F.minute("b.ts"))
+    assert sorted(run(met, "met")) == [(1, 4), (1, 4), (3, 18)]
+
+
+def test_searches_on_streams_and_in_sql_take_any_number_of_queries(spark, monkeypatch, tmp_path):
+    from anchorann import search, udtf
+    from anchorann.plans import core
+
+    o, q, p = core.anchored(spark, DATA)
+    want = sorted((r["qid"], r["id"]) for r in search.knn_approx(o, q, 3, p).collect())
+    monkeypatch.setattr(search, "MOST_QUERIES", 10)  # 25 queries: three passes
+    assert sorted((r["qid"], r["id"]) for r in search.knn_approx(o, q, 3, p).collect()) == want
+    o.repartition(2).write.parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema("id long, vec array<double>").parquet(f"{tmp_path}/in")
+    o.createOrReplaceTempView("all_objects")
+    for n, asked in ((25, q), (0, q.where("false"))):
+        name = f"arrived_{n}"
+        streaming.stream_arrivals(stream, asked, p, 3).writeStream.format("memory").queryName(name).option("checkpointLocation", f"{tmp_path}/c{n}").trigger(availableNow=True).start().awaitTermination()
+        assert spark.sql(f"SELECT DISTINCT qid FROM {name}").count() == n
+        udtf.register_ann(spark, asked, p, 3, f"ann_{n}")
+        assert spark.sql(f"SELECT DISTINCT qid FROM ann_{n}(TABLE(all_objects))").count() == n
+
+
+def test_text_sources(spark, tmp_path):
+    df = spark.createDataFrame([(1, "a"), (2, None)], "id long, t string")
+    df.write.json(f"{tmp_path}/j")
+    df.write.csv(f"{tmp_path}/c")
+    df.select("id").withColumn("id", F.col("id").cast("string")).write.text(f"{tmp_path}/t")
+    for kind, place in (("json", "j"), ("csv", "c")):
+        assert sorted((r["id"], r["t"]) for r in sources.read_text(spark, f"{tmp_path}/{place}", kind, "id long, t string").collect()) == [(1, "a"), (2, None)]
+    assert sorted(r["value"] for r in sources.read_text(spark, f"{tmp_path}/t", "text").collect()) == ["1", "2"]
+
+
+def test_approximate_quantiles_are_near_the_exact_ones(spark):
+    from anchorann.plans import core
+
+    o, _, _ = core.long_index(spark, DATA)
+    exact = {r["line"]: r["q"] for r in o.groupBy("line").agg(F.percentile("proj", F.array(*map(F.lit, (0.45, 0.5, 0.55)))).alias("q")).collect()}
+    for r in registry.queries()["approximate_quantiles"](spark, DATA).collect():
+        low, _, high = exact[r["line"]]
+        assert low <= r["median"] <= high and low <= r["quartiles"][1] <= high and 425 <= r["ids"] <= 525
+
+
+def test_costs_of_engines(spark):
+    rows = {r["engine"]: r for r in registry.queries()["physical_cost"](spark, DATA).collect()}
+    assert set(rows) == {"linear", "onepass", "rounds"} and all(r["tasks"] > 0 and r["input_bytes"] > 0 and r["shuffle_bytes"] > 0 for r in rows.values())
 
 
 def test_near_copies_are_all_retrieved(spark, tmp_path):

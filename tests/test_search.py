@@ -29,8 +29,10 @@ def test_engines_agree(sets, schedule, stop):
     assert rows(search.knn_approx(o, q, 5, p, schedule=schedule, stop=stop, engine="rounds")) == one[0]
 
 
-def test_one_pass_is_the_literal_definition(sets):
+@pytest.mark.parametrize("c", [2.0, 1.2])
+def test_one_pass_is_the_literal_definition(sets, c):
     o, q, p = sets
+    p = p if c == 2.0 else Params.anchored(494, c, r0=0.1)
     x = np.array([r["vec"] for r in o.orderBy("id").collect()])
     ids = [r["id"] for r in o.orderBy("id").collect()]
     kernel = search.Kernel(p, 64)
@@ -44,6 +46,14 @@ def test_one_pass_is_the_literal_definition(sets):
                 break
             level += 1
         assert got[r["id"]]["stop_level"] == level, ids[0]
+    # the answers are the nearest of the first frequent ones
+    answers = {(r["qid"], r["rank"]): r["id"] for r in search.knn_approx(o, q, 5, p, schedule="static").collect()}
+    for r in q.collect():
+        h, y = np.abs(kernel.project(x) - kernel.project(np.array([r["vec"]]))), np.array(r["vec"])
+        rho, dist = np.sort(h, axis=1)[:, p.l - 1], np.sqrt(((x - y) ** 2).sum(1))
+        first = np.lexsort((ids, rho))[: p.cap(5)]
+        first = [i for i in first if rho[i] <= kernel.halves[got[r["id"]]["stop_level"]]]
+        assert [answers[r["id"], k + 1] for k in range(5)] == [ids[i] for i in sorted(first, key=lambda i: (dist[i], ids[i]))[:5]]
 
 
 def test_skip_visits_fewer_rounds_and_ends_no_earlier(sets):
@@ -210,7 +220,7 @@ def test_bitmaps_are_those_of_all_distances():
     x, q = rng.standard_normal((700, 6)) * 5, rng.standard_normal((9, 6))
     level = np.searchsorted(kernel.halves, np.abs(kernel.project(x)[:, None] - kernel.project(q)[None]))
     want = np.bitwise_or.reduce(np.int64(1) << np.minimum(level, search.LAST), axis=0)
-    assert np.array_equal(kernel.occupied(kernel.project(x), kernel.project(q)), want)
+    assert np.array_equal(kernel.occupied(kernel.project(x).T, kernel.project(q)), want)
 
 
 def test_success_and_collision_rates(sets):
@@ -258,8 +268,40 @@ def test_forest_of_the_experiments_has_all_its_trees(spark, monkeypatch):
     monkeypatch.setitem(workloads.CORPORA, "X", (64, 0.1, 64))
     monkeypatch.setattr(workloads, "corpus", lambda *_: rows)
     run = workloads.Run(spark, DATA, "X")
-    got = run.frame([run.measure("forest")]).first()
-    assert got["m"] == 35 and got["index_bytes"] == 35 * 300 * (4 * 64 + 12)
+    got = run.frame(run.measure("forest")).first()
+    n = 320 - workloads.ASKED
+    trees = int(np.ceil(np.sqrt(64 * n / 16)))
+    assert got["m"] == trees and got["index_bytes"] == trees * n * (4 * 64 + 12)
+
+
+def test_sorted_trees_meet_what_a_pass_meets(spark, sets, tmp_path):
+    o, q, _ = sets
+    held = zforest.ForestIndex.build(o, f"file://{tmp_path}/f", 4, r0=0.1)
+    for k, budget in ((5, 40), (400, None)):
+        want = sorted(map(tuple, zforest.knn_approx(o, q, k, 4, r0=0.1, budget=budget).collect()))
+        assert sorted(map(tuple, held.knn_approx(q, k, budget).collect())) == want
+    ids, x = search.query_blocks(q)[0]
+    assert 0 < held.search(ids, x, 5)[1] <= 4 * 494
+    near = spark.createDataFrame([(i, [float(i * 1_000 + j % 7) for j in range(8)]) for i in range(2_000)], "id long, vec array<double>")
+    narrow = zforest.ForestIndex.build(near, f"file://{tmp_path}/n", 3, v=20, r0=1.0)
+    found, read = narrow.search(np.array([1]), np.array([[5_000.0] * 8]), 2, budget=8)
+    assert {5, 4} <= {r[1] for r in found[0]} and read < 0.2 * 3 * 2_000
+
+
+def test_measures_of_several_k_are_those_of_each(sets):
+    o, q, p = sets
+    ks = [1, 5, 20]
+    resolved = search.resolve_each(search.arrivals(o, q, p, 20), p, ks)
+    each = search.answer_each(resolved)
+    truth = linear.knn_exact(o, q, 20)
+    got = {r["k"]: r for r in metrics.accuracy_each(each, truth, ks).collect()}
+    cost = {r["k"]: r["f"] for r in metrics.page_cost_each(o, q, resolved, p, 64).groupBy("k").agg(F.avg("find_pages").alias("f")).collect()}
+    for k in ks:
+        one = search.resolve(search.arrivals(o, q, p, k), p, k)
+        assert rows(search.answer(one, k)) == rows(each.where(f"k = {k}"))
+        assert abs(metrics.overall_ratio(search.answer(one, k), truth, k).first()["ratio"] - got[k]["ratio"]) < 1e-12
+        assert abs(metrics.recall_at_k(search.answer(one, k), truth, k).first()["recall"] - got[k]["recall"]) < 1e-12
+        assert metrics.page_cost(o, q, one, p, 64).agg(F.avg("find_pages")).first()[0] == cost[k]
 
 
 def test_far_objects_are_returned_at_a_ratio_near_1(spark):
