@@ -215,9 +215,11 @@ def timed(run) -> tuple[object, float]:
 
 
 def spark_metrics(spark) -> dict[str, int]:
-    """Tasks, input and shuffle bytes of all stages so far."""
+    """Tasks, input and shuffle bytes of all stages so far that the session still knows."""
     out = {"tasks": 0, "input_bytes": 0, "shuffle_bytes": 0}
-    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
+    sc = spark.sparkContext
+    none = sc._jvm.java.util.ArrayList()
+    stages = sc._jsc.sc().statusStore().stageList(none, False, False, sc._gateway.new_array(sc._jvm.double, 0), none)
     for i in range(stages.size()):
         s = stages.apply(i)
         out["tasks"] += s.numCompleteTasks()
