@@ -50,6 +50,17 @@ def meet(left: DataFrame, right: DataFrame, on, how: str = "inner") -> DataFrame
     return left.join(right.hint("merge"), on, how)
 
 
+#: Rows, of a few numbers each, up to which a side is broadcast.
+BROADCAST_ROWS = 100_000
+
+
+def meet_few(left: DataFrame, few: DataFrame, on, how: str = "inner") -> DataFrame:
+    """A join with a written table that is usually small: broadcast behind a check of its size, so that hot keys of the left
+    are not gathered; merged beyond it."""
+    small = few.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    return left.join(F.broadcast(few) if small else few.hint("merge"), on, how)
+
+
 def word_count(text: Column) -> Column:
     """Number of words; 0 for null."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")

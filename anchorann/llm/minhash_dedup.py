@@ -29,7 +29,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialise, meet
+from .common import discard, materialise, meet, meet_few
 from .components import components
 
 CODES, CHUNKS, RADIUS = 32, 8, 15
@@ -314,7 +314,7 @@ def place_classes(classes: DataFrame, found: DataFrame, star: DataFrame) -> Data
     # one row in BLOCK classes at most: homes of a single slot need no join partner
     sizes = now.groupBy("home").agg(F.ceil(F.count("*") / BLOCK).alias("slots")).where("slots > 1")
     slots = F.coalesce("slots", F.lit(1).cast("long"))
-    return now.join(sizes, "home", "left").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), slots).alias("slot"))
+    return meet_few(now, materialise(sizes, "home-sizes"), "home", "left").select("id", "n", "codes", "component", "home", F.pmod(F.xxhash64("id"), slots).alias("slot"))
 
 
 def together(rows: DataFrame, keys: list[str], n: int, size: int) -> DataFrame:
