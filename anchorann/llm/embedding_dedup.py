@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialise
+from .common import discard, materialise, meet_few
 from .components import components
 
 #: Rows that the codebooks are fitted on, at most.
@@ -142,7 +142,7 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.98, target_recall: float
     # a full cell is dealt out: points in blocks, those who come in runs, each run to each block
     share = lambda n, most: F.ceil(n / most).cast("int")
     sizes = visits.groupBy("label", "cell").agg(share(F.count(F.when(F.col("home"), 1)), BLOCK).alias("blocks"), share(F.count("*"), 8 * BLOCK).alias("runs")).where("blocks > 0")
-    dealt = visits.join(sizes, ["label", "cell"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("run", F.pmod(F.xxhash64("id"), F.col("runs")).cast("int"))
+    dealt = meet_few(visits, materialise(sizes, "cell-sizes"), ["label", "cell"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("run", F.pmod(F.xxhash64("id"), F.col("runs")).cast("int"))
     points = dealt.where("home").withColumn("run", F.explode(F.sequence(F.lit(0), F.col("runs") - 1))).withColumn("point", F.lit(True))
     comers = dealt.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("point", F.lit(False))
     met = points.unionByName(comers).select("label", "cell", "run", "block", "point", "home", "id", "copies", "x")
