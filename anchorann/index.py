@@ -148,9 +148,10 @@ class AnchoredIndex:
         return {m[2]: int(m[1]) for m in (re.fullmatch(r"(\d{9})-(.*)", name) for name in found) if m}
 
     def number(self, name: str, folder: str) -> int:
-        """The number of a new part; a part of that name keeps its own, so that it replaces itself."""
-        known = {f: self.parts(f) for f in ("wide", "tombstones")}
-        return known[folder].get(name) or 1 + max([0, *(n for f in known.values() for n in f.values())])
+        """The number of a new part; a part of that name keeps its own, so that it replaces itself, even one half written."""
+        known = {f: self.parts(f) for f in ("wide", "long", "tombstones")}
+        own = [known[f][name] for f in ("wide", "long") if name in known[f]] if folder == "wide" else [n for m, n in known[folder].items() if m == name]
+        return own[0] if own else 1 + max([0, *(n for f in known.values() for n in f.values())])
 
     def read(self, folder: str, parts: dict[str, int]) -> DataFrame:
         return self.spark.read.parquet(*[f"{self.path}/{folder}/{n:09d}-{name}" for name, n in parts.items()])

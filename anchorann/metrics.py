@@ -99,7 +99,7 @@ def page_cost(objects: DataFrame, queries: DataFrame, resolved: DataFrame, param
 def page_cost_each(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: Params, dims: int, page: int = 4096, entry: int = 12, seed: int = 42) -> DataFrame:
     """(k, qid, find_pages, verify_pages) from resolve_each: each level that some search ended at is counted once."""
     ends = resolved.groupBy("k", "qid").agg(F.first("stop_level").alias("level"), F.count_if(F.col("a") <= F.col("stop_level")).alias("candidates"))
-    ends = ends.withColumn("ask", F.col("qid") * 64 + F.col("level"))
+    ends = ends.withColumn("ask", F.xxhash64("qid", "level"))
     asked = ends.select("qid", "level", "ask").distinct().join(queries.select(F.col("id").alias("qid"), "vec"), "qid")
     pages = bucket_pages(bucket_ranks(objects, asked, kernel_of(params, dims, seed)), page // entry)
     per_object = -(-4 * dims // page)
@@ -130,12 +130,12 @@ def trace(objects: DataFrame, queries: DataFrame, resolved: DataFrame, params: P
     steps = resolved.groupBy("qid").agg(*[F.first(c).alias(c) for c in ("levels", "stop_level", "reason")]).select("qid", F.explode("levels").alias("level"), "stop_level", "reason")
     each = steps.join(resolved.select("qid", "a", "g"), "qid").groupBy("qid", "level", "stop_level", "reason")
     out = each.agg(F.count_if(F.col("a") <= F.col("level")).alias("frequent_so_far"), F.count_if(F.greatest("a", "g") <= F.col("level")).alias("good_so_far"))
-    ask = (F.col("qid") * 64 + F.col("level")).alias("ask")
+    ask = F.xxhash64("qid", "level").alias("ask")
     asked = steps.join(queries.select(F.col("id").alias("qid"), "vec"), "qid").select(ask, "vec", "level")
     pages = bucket_pages(bucket_ranks(objects, asked, kernel_of(params, dims, seed)), page // entry)
     radius = F.lit(params.r0) * F.pow(F.lit(float(params.c)), F.col("level"))
     per_object = -(-4 * dims // page)
-    out = out.withColumn("at", F.col("qid") * 64 + F.col("level")).join(pages, F.col("at") == F.col("ask"))
+    out = out.withColumn("at", F.xxhash64("qid", "level")).join(pages, F.col("at") == F.col("ask"))
     reason = F.when(F.col("level") == F.col("stop_level"), F.col("reason")).alias("stop_reason")
     return out.select("qid", "level", radius.alias("R"), "frequent_so_far", "good_so_far", F.col("pages").alias("pages_find"), (F.col("frequent_so_far") * per_object).alias("pages_verify"), reason)
 
@@ -214,17 +214,20 @@ def timed(run) -> tuple[object, float]:
     return out, time.perf_counter() - start
 
 
-def spark_metrics(spark) -> dict[str, int]:
-    """Tasks, input and shuffle bytes of all stages so far that the session still knows."""
-    out = {"tasks": 0, "input_bytes": 0, "shuffle_bytes": 0}
+def spark_metrics(spark, after: int = -1) -> dict[str, int]:
+    """Tasks, input and shuffle bytes of the stages after that number, and the last stage's number. Spark forgets stages
+    beyond spark.ui.retainedStages, so a run should be measured by itself."""
+    out = {"tasks": 0, "input_bytes": 0, "shuffle_bytes": 0, "last": after}
     sc = spark.sparkContext
     none = sc._jvm.java.util.ArrayList()
     stages = sc._jsc.sc().statusStore().stageList(none, False, False, sc._gateway.new_array(sc._jvm.double, 0), none)
     for i in range(stages.size()):
         s = stages.apply(i)
-        out["tasks"] += s.numCompleteTasks()
-        out["input_bytes"] += s.inputBytes()
-        out["shuffle_bytes"] += s.shuffleWriteBytes()
+        if s.stageId() > after:
+            out["tasks"] += s.numCompleteTasks()
+            out["input_bytes"] += s.inputBytes()
+            out["shuffle_bytes"] += s.shuffleWriteBytes()
+            out["last"] = max(out["last"], s.stageId())
     return out
 
 

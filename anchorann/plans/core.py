@@ -604,10 +604,10 @@ def physical_cost(spark, sf_dir):
     held, rows = stored(spark, sf_dir), []
     runs = {"linear": lambda: linear.knn_exact(o, q, 10), "onepass": lambda: search.knn_approx(o, q, 10, p), "rounds": lambda: held.knn_approx(q, 10, engine="rounds")}
     for engine, run in runs.items():
-        before = metrics.spark_metrics(spark)
+        before = metrics.spark_metrics(spark)["last"]
         run().count()
-        after = metrics.spark_metrics(spark)
-        rows.append((engine, *[after[x] - before[x] for x in ("tasks", "input_bytes", "shuffle_bytes")]))
+        cost = metrics.spark_metrics(spark, before)
+        rows.append((engine, *[cost[x] for x in ("tasks", "input_bytes", "shuffle_bytes")]))
     return spark.createDataFrame(rows, "engine string, tasks long, input_bytes long, shuffle_bytes long")
 
 

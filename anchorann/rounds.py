@@ -71,10 +71,9 @@ class Rounds:
         """Reads the rings, adds to the counts and verifies what has become frequent: (number, rows) by query."""
         seen = self.spark.sparkContext.accumulator(0)
         hits = self.hits(open_, inner, outer, seen)
-        asked = self.spark.createDataFrame([(int(self.qids[i]),) for i in open_], "qid long")
         new = hits.groupBy("qid", "id").agg(F.count("*").alias("n"), F.lit(0).cast("long").alias("old"))
         if self.counts is not None:
-            old = self.counts.join(F.broadcast(asked), "qid", "left_semi")  # MOST_QUERIES rows
+            old = self.counts.where(F.col("qid").isin([int(self.qids[i]) for i in open_]))  # MOST_QUERIES at most
             new = new.unionByName(old.select("qid", "id", "n", F.col("n").alias("old"))).groupBy("qid", "id").agg(F.sum("n").alias("n"), F.sum("old").alias("old"))
         last, self.counts = self.counts, written(new, "round-counts")
         if last is not None:

@@ -26,7 +26,8 @@ def test_engines_agree(sets, schedule, stop):
     o, q, p = sets
     one = [rows(search.knn_approx(o, q, 5, p, schedule=schedule, stop=stop, engine=e)) for e in ("onepass", "sql")]
     assert one[0] == one[1]
-    assert rows(search.knn_approx(o, q, 5, p, schedule=schedule, stop=stop, engine="rounds")) == one[0]
+    few = Params.anchored(494, 3.0, r0=0.05)  # fewer lists
+    assert rows(search.knn_approx(o, q, 5, few, schedule=schedule, stop=stop, engine="rounds")) == rows(search.knn_approx(o, q, 5, few, schedule=schedule, stop=stop))
 
 
 @pytest.mark.parametrize("c", [2.0, 1.2])
@@ -135,7 +136,8 @@ def test_baselines(sets):
 
 
 def test_index_updates_and_statistics(spark, sets, tmp_path):
-    o, q, p = sets
+    o, q, _ = sets
+    p = Params.anchored(494, 3.0, r0=0.05)
     for layout in ("long", "wide"):
         held = index.AnchoredIndex.build(o.where("id % 2 = 0"), f"file://{tmp_path}/{layout}", p, layout)
         held.append(o.where("id % 2 = 1"), "x")
