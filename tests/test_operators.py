@@ -90,7 +90,7 @@ def test_standing_queries_keep_the_cap_in_state(spark, tmp_path):
     from anchorann.plans import core
 
     o, q, p = core.anchored(spark, DATA)
-    q = q.where("id < 2")
+    q = q.where("id IN (0, 20)")
     o.repartition(2).write.parquet(f"{tmp_path}/in")
     stream = spark.readStream.schema("id long, vec array<double>").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
     writer = streaming.standing_knn(stream, q, 5, p).writeStream.format("memory").queryName("standing_top").outputMode("update")
@@ -100,7 +100,7 @@ def test_standing_queries_keep_the_cap_in_state(spark, tmp_path):
     from anchorann import search
 
     found = search.arrivals(o, q, p, 5).where("kind = 0").collect()
-    for qid in (0, 1):
+    for qid in (0, 20):
         first = sorted((r for r in found if r["qid"] == qid), key=lambda r: (r["a"], r["key"], r["id"]))[: p.cap(5)]
         want = [r["id"] for r in sorted(first, key=lambda r: (r["dist"], r["id"]))[:5]]
         assert [last[qid, k + 1] for k in range(5)] == want
