@@ -27,6 +27,8 @@ FENCES = 1_024
 #: Ranges of a line, and of ids, that one filter asks for; nearer ones are joined.
 RANGES, ID_RANGES = 4, 64
 LARGEST = sys.float_info.max
+#: Comparisons of numbers that cost as much as a row shuffled.
+SHUFFLED = 20
 #: Bytes of a row group of a list.
 LIST_GROUP = 8 << 20
 
@@ -296,11 +298,15 @@ class AnchoredIndex:
         return self.bucket_shares(queries, [radius])[0]
 
     def choose_engine(self, queries: DataFrame, k: int = 1) -> str:
-        """rounds if the lists' buckets of the level at which as many objects as the cap lie in one, and of the next, take
-        fewer bytes than the vectors; else one pass over the vectors. A search can't end with emptier buckets."""
+        """rounds if the buckets that a search can't do without hold so small a share of the lists that counting their entries
+        is cheaper than a pass over the vectors: those of the level at which as many objects as the cap lie in one, and of the next.
+
+        An entry that is counted for a query is a row shuffled; in a pass it is one of the comparisons of numbers, SHUFFLED
+        times as many of which cost as much; the pass also reads the vectors."""
         if self.manifest["layout"] != "long":
             return "onepass"
         p = self.params
         shares = self.bucket_shares(queries, [p.r0 * p.c**j for j in range(64)])
         level = next((j for j, s in enumerate(shares) if s * self.manifest["n"] >= p.cap(k)), 63)
-        return "rounds" if shares[min(63, level + 1)] * p.m * 12 < 8 * self.manifest["dims"] else "onepass"
+        counted = queries.count() * p.m
+        return "rounds" if shares[min(63, level + 1)] * counted * SHUFFLED < counted + self.manifest["dims"] else "onepass"

@@ -1,3 +1,5 @@
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -178,7 +180,13 @@ def test_lists_are_read_by_ranges(spark, tmp_path, capsys):
     assert "Or(" in capsys.readouterr().out
     shares = held.bucket_shares(q, [0.05, 5.0, 1e6])
     assert shares[0] < shares[1] < shares[2] == 1.0
-    assert held.choose_engine(q, 1) in ("rounds", "onepass")
+    # where the cap of candidates lies in narrow buckets, rounds; where it is a large part of all, or all share one, a pass
+    assert held.choose_engine(q, 1) == "onepass"
+    held.params = replace(p, beta=0.002)
+    assert held.choose_engine(q, 1) == "rounds"
+    held.params = replace(p, beta=0.002, r0=1e5)
+    assert held.choose_engine(q, 1) == "onepass"
+    held.params = p
     # each round reads its rings alone: all of them together are the last bucket
     (done,) = rounds.rounds(held, q.where("id = -2"), 3, "static")
     h = np.abs(done.kernel.project(x) - done.qh)
