@@ -86,6 +86,22 @@ def test_twins_agree(spark):
         assert sorted(map(tuple, df.select(*names).collect())) == sorted(want), name
 
 
+@pytest.mark.parametrize("name", ["arrival_width", "collision_counts", "frequent_objects", "fixed_grid_counts"])
+def test_pairs_are_met_without_a_shuffle(spark, monkeypatch, name):
+    """Any number of queries, and no row a line and pair in an exchange: a join of lines would not fit the disk."""
+    from anchorann import search
+    from anchorann.session import explain_plan
+
+    duckdb = pytest.importorskip("duckdb")
+    monkeypatch.setattr(search, "MOST_QUERIES", 10)  # 25 queries: three passes
+    df = registry.queries()[name](spark, DATA)
+    assert "Exchange" not in explain_plan(df) and "Join" not in explain_plan(df)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{DATA}/embeddings.parquet'")
+    want = con.execute(registry.oracle_sql()[name]).fetchall()
+    assert sorted(map(tuple, df.select(*[d[0] for d in con.description]).collect())) == sorted(want)
+
+
 def test_standing_queries_keep_the_cap_in_state(spark, tmp_path):
     from anchorann.plans import core
 
