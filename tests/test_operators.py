@@ -86,6 +86,29 @@ def test_twins_agree(spark):
         assert sorted(map(tuple, df.select(*names).collect())) == sorted(want), name
 
 
+TABLES = ["auto_width", "base_size_table", "bounds_table", "collision_curve", "collision_gap", "cost_estimates", "forest_size_table", "index_size_model", "scan_pages_table", "threshold_table"]
+
+
+@pytest.mark.parametrize("name", [*TABLES, "w16_skip_example"])
+def test_parameters_come_from_a_table(spark, name):
+    from anchorann import metrics
+
+    duckdb = pytest.importorskip("duckdb")
+    before = metrics.spark_metrics(spark)["last"]
+    df = registry.queries()[name](spark, DATA)
+    got = df.collect()
+    assert metrics.spark_metrics(spark, before)["input_bytes"] > 50_000
+    if name == "w16_skip_example":
+        levels = {s: [r["level"] for r in got if r["schedule"] == s] for s in ("static", "skip")}
+        assert len(levels["skip"]) < len(levels["static"]) and set(levels["skip"]) <= set(range(63))
+        return
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{DATA}/embeddings.parquet'")
+    want = con.execute(registry.oracle_sql()[name]).fetchall()
+    names = [d[0] for d in con.description]
+    assert len(want) >= 5 and sorted(map(tuple, df.select(*names).collect())) == sorted(want)
+
+
 @pytest.mark.parametrize("name", ["arrival_width", "collision_counts", "frequent_objects", "fixed_grid_counts"])
 def test_pairs_are_met_without_a_shuffle(spark, monkeypatch, name):
     """Any number of queries, and no row a line and pair in an exchange: a join of lines would not fit the disk."""
