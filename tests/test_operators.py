@@ -1,7 +1,8 @@
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
-from anchorann import functions, operators, registry, sources, streaming, vectors
+from anchorann import functions, operators, registry, session, sources, streaming, vectors
 
 from .conftest import DATA
 
@@ -45,6 +46,25 @@ def test_vectorisers(spark):
     assert [r["vec"] for r in vectors.integerize(rows, 10).orderBy("id").collect()] == [[0.0, 5.0], [10.0, 5.0]]
 
 
+def test_text_vectors_come_in_small_batches(spark, monkeypatch):
+    monkeypatch.setattr(vectors, "AT_ONCE", 3 * 64 * 8)
+    docs = spark.createDataFrame([(i % 20, f"Ein Wort, ein {i} \u00c9t\u00e9") for i in range(30)] + [(98, None), (99, ".")], "id long, t string")
+    want = {(r["id"], r["bucket"]): r["n"] for r in vectors.hashed_counts(docs, "id", "t", 64).collect()}
+    got = {(r["id"], j): x for r in vectors.hashed_text(docs, "id", "t", 64).collect() for j, x in enumerate(r["vec"]) if x}
+    assert got == want
+    wide = session.written(vectors.hashed_text(docs, "id", "t", 64), "vectors", 3)
+    groups = [pq.ParquetFile(f.removeprefix("file://")).metadata for f in wide.inputFiles()]
+    assert max(m.row_group(i).num_rows for m in groups for i in range(m.num_row_groups)) <= 3
+    wide.discard()
+
+
+def test_variances_are_those_of_spark(spark):
+    rows = spark.createDataFrame([(i, [float((i * j) % 7) if (i + j) % 5 else None for j in range(12)]) for i in range(40)], "id long, vec array<double>")
+    each = rows.select(F.posexplode("vec").alias("j", "x")).groupBy("j").agg(F.round(F.var_samp("x"), 9).alias("v")).orderBy(F.desc("v"), "j")
+    for keep in (1, 4, 12):
+        assert vectors.top_variance_dims(rows, keep) == sorted(r["j"] for r in each.limit(keep).collect())
+
+
 def test_late_rows_are_dropped(spark, tmp_path):
     at = lambda h: f"2024-01-01 {h:02d}:00:00"
     for i, hours in enumerate([[1], [20], [2, 21], [23]]):
