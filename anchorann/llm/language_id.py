@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .tokens import relieve
+
 UNKNOWN = "und"
 TOP = 300
 LONGEST = 4
@@ -103,6 +105,7 @@ def learn(texts: DataFrame, id_col: str, text_col: str, lang_col: str, sample: i
         import numpy as np
         import pyarrow as pa
 
+        relieve()
         held: dict[str, list] = {}
         for batch in arrow:
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -132,6 +135,7 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], id_col: str = "doc_
         import numpy as np
         import pyarrow as pa
 
+        relieve()
         # all profiles as one list sorted by n-gram: where an n-gram's entries begin, their languages and ranks
         grams_of = np.concatenate([np.asarray(profiles[x], np.int64) for x in langs]) if langs else np.zeros(0, np.int64)
         lang_of = np.repeat(np.arange(len(langs)), [len(profiles[x]) for x in langs])
@@ -143,7 +147,7 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], id_col: str = "doc_
             for i in range(0, batch.num_rows, 1_000):
                 part = batch.slice(i, 1_000)
                 preds, scores = [], []
-                for text in part.column(part.num_columns - 1).to_pylist():
+                for text in part.column(at_text).to_pylist():
                     own = profile(*counted(text)).astype(np.int64) if text and langs else ()
                     if len(own):
                         at = np.minimum(np.searchsorted(codes, own), len(codes) - 1)
@@ -159,11 +163,13 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], id_col: str = "doc_
                     else:
                         preds.append(UNKNOWN)
                         scores.append(0.0)
-                columns = [part.column(c) for c in range(part.num_columns - 1)]
+                columns = [part.column(c) for c in range(len(names))]
                 yield pa.RecordBatch.from_arrays([*columns, pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=[*names, "lang_pred", "score"])
 
     kept = docs.select(*(keep or [id_col]))
     names = list(kept.columns)
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema)
-    rows = docs.select(*[F.col(c) for c in names], F.col(text_col).alias("__text"))
+    # a text that is kept serves for the count too: twice in a batch, it takes twice the memory
+    at_text = names.index(text_col) if text_col in names else len(names)
+    rows = docs.select(*[F.col(c) for c in names], *[F.col(text_col).alias("__text")] * (at_text == len(names)))
     return rows.mapInArrow(one, f"{kinds}, lang_pred string, score double")

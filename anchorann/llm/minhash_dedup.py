@@ -31,6 +31,7 @@ from pyspark.sql import functions as F
 
 from .common import discard, materialise, meet, meet_few
 from .components import components
+from .tokens import relieve
 
 CODES, CHUNKS, RADIUS = 32, 8, 15
 #: Pairs that share an entry are looked at up to this distance.
@@ -231,6 +232,7 @@ def describe(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFra
         import numpy as np
         import pyarrow as pa
 
+        relieve()
         factors, shifts = multipliers()
         for batch in arrow:
             for i in range(0, batch.num_rows, 500):

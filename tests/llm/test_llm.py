@@ -435,6 +435,18 @@ def test_languages_against_brute_force(spark, docs, odd):
         assert got == Counter((r["text"], lang, round(score, 9)) for r, (lang, score) in zip(rows, want, strict=True))
 
 
+def test_a_kept_text_is_sent_once(docs):
+    plan = lambda keep: language_id.predict(docs, {"x": [1]}, keep=keep)._jdf.queryExecution().optimizedPlan().toString()
+    assert "__text" not in plan(["doc_id", "text"]) and "__text" in plan(["doc_id"])
+
+
+def test_other_stages_drop_what_encoding_left_in_a_worker():
+    encoder = tokens.encoder_of(vocabulary("byte_bpe_50k.json"), True)
+    assert list(encoder.encode(["one word"])) and tokens._ENCODERS
+    tokens.relieve()
+    assert not tokens._ENCODERS
+
+
 def test_a_dirty_language_column_is_learned_from(spark, docs, monkeypatch):
     noise = spark.range(300).select((F.col("id") + 10_000).alias("doc_id"), F.concat(F.lit("noise "), F.col("id")).alias("text"), F.concat(F.lit("x"), F.col("id")).alias("lang"))
     dirty = docs.select("doc_id", "text", "lang").unionByName(noise)
