@@ -224,7 +224,7 @@ def knn_event_profiles(spark, sf_dir):
     day = (F.col("window.start").cast("double") / 86_400).cast("long")
     rows = written(rows.select((F.col("user_id") * 100_000 + day).alias("id"), "vec"), "profiles")
     o, q = sources.split_every(rows)
-    return core.tidy(search.knn_approx(o, q, 10, r0=0.1))
+    return core.tidy(search.knn_repeated(o, q, 10, r0=0.1))
 
 
 @query()
